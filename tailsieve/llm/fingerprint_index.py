@@ -144,13 +144,14 @@ def _strip(window: int):
             covered[window:] -= open_[:-window] if len(open_) > window else 0
             gone = covered > 0
             kept = ~gone
-            texts, removed = [], np.zeros(len(counts), np.int64)
+            texts, removed, was = [], np.zeros(len(counts), np.int64), batch.column("text").to_pylist()
             raw = data.tobytes()
             for i, (f, n) in enumerate(zip(first.tolist(), counts.tolist())):
                 k = np.flatnonzero(kept[f : f + n]) + f
                 removed[i] = n - len(k)
                 texts.append(b" ".join([raw[s:e] for s, e in zip(starts[k].tolist(), ends[k].tolist())]).decode())
-            yield pa.record_batch([batch.column("row"), pa.array(counts), pa.array(removed), pa.array(texts, pa.string())], ["row", "n_words", "n_removed", "kept_text"])
+            now = [b if r else a for a, b, r in zip(was, texts, removed.tolist())]
+            yield pa.record_batch([batch.column("row"), pa.array(now, pa.string()), pa.array(counts), pa.array(removed), pa.array(texts, pa.string())], ["row", "text", "n_words", "n_removed", "kept_text"])
 
     return run
 
@@ -224,7 +225,9 @@ class FingerprintIndex:
 
 
 def substring_dedup(docs: DataFrame, bytes_in: float, batches: int = 2, window: int = WINDOW) -> DataFrame:
-    """docs (doc_id, text, any further columns) with n_words, n_removed and kept_text.
+    """docs (doc_id, any further columns) with text, n_words, n_removed and kept_text.
+
+    text is the input's where nothing was removed, else kept_text: the kept words joined by a space.
 
     Removed is each word covered by a window of `window` words that also starts earlier:
     at a smaller doc_id, or the same document and an earlier start. Windows are judged on
@@ -253,8 +256,8 @@ def substring_dedup(docs: DataFrame, bytes_in: float, batches: int = 2, window:
     joined = docs.select(F.col("doc_id").cast("long").alias("id"), row, F.col("text").cast("string").alias("text")).join(flagged.withColumnRenamed("doc_id", "id"), "id", "left")
     joined = joined.select("row", "text", F.coalesce("pos", F.array().cast("array<int>")).alias("pos"))
     kind = joined.schema["row"].dataType.simpleString()
-    out = joined.mapInArrow(_strip(window), f"row {kind}, n_words long, n_removed long, kept_text string")
-    return out.select("row.*", "n_words", "n_removed", "kept_text")
+    out = joined.mapInArrow(_strip(window), f"row {kind}, text string, n_words long, n_removed long, kept_text string")
+    return out.select("row.*", "text", "n_words", "n_removed", "kept_text")
 
 
 def op3_substring_dedup(spark, sf_dir: str) -> DataFrame:

@@ -16,7 +16,7 @@ import struct
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tailsieve.llm.common import documents, saved
+from tailsieve.llm.common import chunks, documents, saved
 
 # Fixed values of the format: kbit/s by index for MPEG-1 layer III, Hz by index for MPEG-1,
 # samples of a layer III frame, bytes of side information of a mono frame.
@@ -154,7 +154,7 @@ def parse(data: bytes) -> dict:
 def _store(batches):
     import pyarrow as pa
 
-    for batch in batches:
+    for batch in chunks(batches):
         texts = batch.column("text").to_pylist()
         media, sizes = [], []
         for x in texts:
@@ -172,7 +172,7 @@ def _read(batches):
     import pyarrow as pa
 
     names = ["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "duration_us", "frames", "seek_offsets", "bad_crc", "skipped", "feature"]
-    for batch in batches:
+    for batch in chunks(batches, "media"):
         rows = []
         for doc, n, media in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).to_pylist()):
             m = parse(media)

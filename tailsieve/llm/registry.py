@@ -7,10 +7,15 @@ from importlib import import_module
 #: query name -> module; the module's function has the query's name, SQL its DuckDB text if there is one.
 OPERATORS = {
     "op1_mpeg_audio": "mpeg_audio",
+    "op2_language_id": "language_id",
     "op3_substring_dedup": "fingerprint_index",
+    "op4_backoff_scores": "backoff",
+    "op5_mixing": "mixing",
+    "op6_minhash": "minhash",
     "op7_orc_tokens": "orc_tokens",
     "op8_jaccard_join": "jaccard_join",
     "op9_byte_bpe": "byte_bpe",
+    "op10_toxicity": "toxicity",
 }
 
 
