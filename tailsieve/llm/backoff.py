@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 from tailsieve.llm.common import documents, partitions, release, saved
 
 ORDER, ALPHA, MIN_COUNT = 2, 0.4, 2
-BLOCK_BYTES = 12e6
+BLOCK_BYTES = 8e6
 
 
 def _groups(batches, key: str):

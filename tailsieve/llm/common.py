@@ -3,8 +3,8 @@
 from __future__ import annotations
 
 import gc
-import os
 import tempfile
+import time
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 #: The separators of all word contracts, as a pattern for Java and RE2 alike.
 WORD = r"[^\x20\x09-\x0D]+"
 #: Bytes of text that a Python kernel looks at in one go.
-CHUNK_BYTES = 8 << 20
+CHUNK_BYTES = 4 << 20
 
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -44,8 +44,10 @@ def saved(df: DataFrame, name: str, by: list[str] | None = None) -> DataFrame:
 
 def release(spark: SparkSession) -> None:
     """Lets Spark's cleaner remove shuffle files of finished steps before the next one needs the disk."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
+    for _ in range(2):  # the cleaner works behind the collector
+        gc.collect()
+        spark.sparkContext._jvm.System.gc()
+        time.sleep(0.6)
 
 
 def partitions(spark: SparkSession, bytes_in: float, per: float = 24e6) -> int:
@@ -74,8 +76,3 @@ def chunks(batches, column: str = "text", most: int = CHUNK_BYTES):
             to = max(at + 1, int(np.searchsorted(size, before + most, side="right")))
             yield batch.slice(at, to - at)
             at, before = to, int(size[to - 1])
-
-
-def worker_path() -> str:
-    """Where this package lies; workers that share the file system may need it on their path."""
-    return os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__))))

@@ -78,14 +78,23 @@ def _table(which: int, n: int) -> tuple[np.ndarray, np.ndarray]:
     return _powers[which]
 
 
-def span_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, which: int = 0) -> np.ndarray:
-    """A 64-bit hash of each span of bytes, from one prefix sum over the whole buffer."""
-    power, inverse = _table(which, len(data) + 1)
-    total = np.zeros(len(data) + 1, U)
-    np.cumsum((data.astype(U) + U(1)) * power[: len(data)], out=total[1:])
-    h = (total[ends] - total[starts]) * inverse[starts]
-    h += (ends - starts).astype(U) * U(_BASE[1 - which])
-    return mix(h)
+def span_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, which: int = 0, step: int = 1 << 19) -> np.ndarray:
+    """A 64-bit hash of each span of bytes (ascending starts), from prefix sums over slices of about step bytes."""
+    out, i = np.empty(len(starts), U), 0
+    while i < len(starts):
+        base = int(starts[i])
+        j = max(i + 1, int(np.searchsorted(starts, base + step)))
+        to = int(ends[i:j].max())
+        power, inverse = _table(which, to - base + 1)
+        total = np.zeros(to - base + 1, U)
+        part = data[base:to].astype(U)
+        part += U(1)
+        part *= power[: to - base]
+        np.cumsum(part, out=total[1:])
+        out[i:j] = (total[ends[i:j] - base] - total[starts[i:j] - base]) * inverse[starts[i:j] - base]
+        i = j
+    out += (ends - starts).astype(U) * U(_BASE[1 - which])
+    return mix(out)
 
 
 def rolling(h: np.ndarray, k: int, salt: int = 0) -> np.ndarray:
