@@ -46,7 +46,8 @@ def _emit(names, kinds, cols, step: int = 100_000):
 
 
 def _nominate(window: int, shingle: int):
-    """Per task each distinct anchor once (repeat: it occurs again in this task), other occurrences as kind 1."""
+    """Per task each distinct anchor once (again: it occurs again in this task); its other occurrences have
+    their own keys (kind 1, the anchor in hash), so that a frequent anchor fills no bucket."""
 
     def run(batches):
         import numpy as np
@@ -72,8 +73,10 @@ def _nominate(window: int, shingle: int):
         h, doc, pos = h[order], doc[order], pos[order]
         new = np.concatenate((np.ones(min(1, len(h)), bool), h[1:] != h[:-1]))
         again = np.bincount(np.cumsum(new) - 1)[np.cumsum(new) - 1] > 1 if len(h) else new
-        names, kinds = ["kind", "hash", "doc_id", "pos", "again"], [pa.int32(), pa.int64(), pa.int64(), pa.int32(), pa.bool_()]
-        yield from _emit(names, kinds, [np.where(new, 0, 1).astype(np.int32), K.signed(h), doc, pos, again])
+        names, kinds = ["key", "hash", "doc_id", "pos", "again"], [pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.bool_()]
+        spread = K.mix(h ^ (doc.astype(K.U) * K.U(0xD6E8FEB86659FD93) + pos.astype(K.U)))
+        key = K.signed(np.where(new, h, spread))
+        yield from _emit(names, kinds, [key, np.ma.masked_array(K.signed(h), new), doc, pos, again])
 
     return run
 
@@ -116,8 +119,18 @@ def _verify(window: int, shingle: int):
         head = np.maximum.accumulate(np.where(later, 0, np.arange(len(a))))
         repeat = later & (doc == doc[head]) & (pos == pos[head]) & (fresh == fresh[head])  # a repeated row isn't earlier than itself
         a, b, fresh, doc, pos, later = (x[~repeat] for x in (a, b, fresh, doc, pos, later))
-        keep = ~later | fresh  # what repeats inside the history needs no flag
-        yield from _emit(["kind", "a", "b", "fresh", "doc_id", "pos"], [pa.int32(), pa.int64(), pa.int64(), pa.bool_(), pa.int64(), pa.int32()], [x[keep] for x in (later.astype(np.int32), K.signed(a), K.signed(b), fresh, doc, pos)])
+        names, kinds = ["a", "b", "fresh", "doc_id", "pos", "starts"], [pa.int64(), pa.int64(), pa.bool_(), pa.int64(), pa.int32(), pa.list_(pa.int32())]
+        # what repeats in this task is flagged here, an array per document; what repeats inside the history needs no flag
+        doc2, pos2 = doc[later & fresh], pos[later & fresh]
+        order = np.argsort(doc2, kind="stable")
+        doc2, pos2 = doc2[order], pos2[order]
+        ids, at = np.unique(doc2, return_index=True)
+        starts = pa.ListArray.from_arrays(pa.array(np.concatenate((at, [len(doc2)])), pa.int32()), pa.array(pos2, pa.int32()))
+        n = len(ids)
+        if n:
+            yield pa.record_batch([pa.array(K.signed(K.mix(ids.astype(K.U)))), pa.array(ids), pa.array(np.ones(n, bool)), pa.array(ids), pa.array(np.full(n, -1, np.int32)), starts], schema=pa.schema(list(zip(names, kinds))))
+        for x in _emit(names[:-1], kinds[:-1], [x[~later] for x in (K.signed(a), K.signed(b), fresh, doc, pos)]):
+            yield pa.record_batch([*x.columns, pa.nulls(len(x), kinds[-1])], names)
 
     return run
 
@@ -166,57 +179,47 @@ class FingerprintIndex:
     def __init__(self, spark: SparkSession, bytes_in: float, window: int = WINDOW, shingle: int = SHINGLE, most_runs: int = 4):
         self.spark, self.window, self.shingle, self.most_runs = spark, window, shingle, most_runs
         self.buckets = partitions(spark, bytes_in)
-        self.runs: list[tuple[DataFrame, DataFrame]] = []
+        self.runs: list[DataFrame] = []
         self.history: DataFrame | None = None
 
     def _sorted_run(self, keys: DataFrame) -> DataFrame:
         path = scratch(self.spark, "run")
         name = "run_" + path[-32:]
-        keys.repartition(self.buckets, "hash").write.bucketBy(self.buckets, "hash").sortBy("hash").option("path", path).saveAsTable(name)
+        keys.repartition(self.buckets, "key").write.bucketBy(self.buckets, "key").sortBy("key").option("path", path).option("compression", "zstd").saveAsTable(name)
         return self.spark.table(name)
 
     def compact(self) -> None:
-        """Merges all runs into one; a repeat across runs is marked as such."""
-        keys = self.runs[0][0]
-        rest = self.runs[0][1]
-        for k, r in self.runs[1:]:
-            keys, rest = keys.union(k), rest.union(r)
-        self.runs = [(self._sorted_run(keys), rest)]
+        """Merges all runs into one sorted run."""
+        merged = self.runs[0]
+        for r in self.runs[1:]:
+            merged = merged.union(r)
+        self.runs = [self._sorted_run(merged)]
 
     def add_batch(self, docs: DataFrame) -> DataFrame:
         """(doc_id, pos): starts of windows of docs (doc_id, text) whose words start earlier too; adds docs to the index."""
-        made = saved(docs.mapInArrow(_nominate(self.window, self.shingle), "kind int, hash long, doc_id long, pos int, again boolean"), "anchors", by=["kind"])
-        rest = made.where("kind = 1").select("hash", "doc_id", "pos")
-        run = self._sorted_run(made.where("kind = 0").select("hash", "doc_id", "pos", "again"))
-        old = [k.select("hash", "doc_id", "pos", F.lit(False).alias("fresh"), "again") for k, _ in self.runs]
-        both = run.select("hash", "doc_id", "pos", F.lit(True).alias("fresh"), "again")
-        for k in old:
-            both = both.union(k)
-        per = Window.partitionBy("hash")
+        run = self._sorted_run(docs.mapInArrow(_nominate(self.window, self.shingle), "key long, hash long, doc_id long, pos int, again boolean"))
+        first = F.col("hash").isNull()
+        both = run.where(first).select("key", "doc_id", "pos", F.lit(True).alias("fresh"), "again")
+        for r in self.runs:
+            both = both.union(r.where(first).select("key", "doc_id", "pos", F.lit(False).alias("fresh"), "again"))
+        per = Window.partitionBy("key")
         seen = both.withColumn("n", F.count("*").over(per)).withColumn("new", F.max("fresh").over(per))
-        hit = seen.where("new and (n > 1 or again)").select("hash", "doc_id", "pos", "fresh")
-        if old:
+        hit = seen.where("new and (n > 1 or again)").select("key", "doc_id", "pos", "fresh")
+        if self.runs:
             hit = saved(hit, "hits")
-            wanted = hit.where("not fresh").select("hash").distinct()
-            more = None
-            for _, r in self.runs:
-                more = r if more is None else more.union(r)
-            hit = hit.select("doc_id", "pos", "fresh").union(more.join(wanted, "hash", "left_semi").select("doc_id", "pos", F.lit(False)))
-        else:
-            hit = hit.select("doc_id", "pos", "fresh")
-        hit = hit.union(rest.select("doc_id", "pos", F.lit(True)))
+            wanted = hit.where("not fresh").select(F.col("key").alias("hash")).distinct()
+            for r in self.runs:
+                hit = hit.union(r.where(~first).join(wanted, "hash", "left_semi").select("key", "doc_id", "pos", F.lit(False)))
+        hit = hit.union(run.where(~first).select("key", "doc_id", "pos", F.lit(True)))
         places = saved(hit.groupBy("doc_id").agg(F.collect_list("pos").alias("pos"), F.max("fresh").alias("fresh")), "places")
         release(self.spark)
         texts = docs if self.history is None else self.history.union(docs)
-        windows = texts.join(places, "doc_id").select("doc_id", "text", "pos", "fresh").mapInArrow(_verify(self.window, self.shingle), "kind int, a long, b long, fresh boolean, doc_id long, pos int")
-        windows = saved(windows, "windows", by=["kind"])
-        release(self.spark)
-        order = F.struct("fresh", "doc_id", "pos")
-        first = F.min(order).over(Window.partitionBy("a", "b"))
-        flagged = windows.where("kind = 0").withColumn("o", order).withColumn("first", first).where("fresh and o <> first").select("doc_id", "pos")
-        flagged = flagged.union(windows.where("kind = 1").select("doc_id", "pos"))
-        flagged = saved(flagged.groupBy("doc_id").agg(F.collect_list("pos").alias("pos")), "flagged")
-        self.runs.append((run, rest))
+        windows = texts.join(places, "doc_id").select("doc_id", "text", "pos", "fresh").mapInArrow(_verify(self.window, self.shingle), "a long, b long, fresh boolean, doc_id long, pos int, starts array<int>")
+        # rank, not row_number: a repeated row isn't earlier than itself
+        place = F.rank().over(Window.partitionBy("a", "b").orderBy("fresh", "doc_id", "pos"))
+        flagged = windows.withColumn("place", place).where("fresh and (place > 1 or starts is not null)").select("doc_id", F.coalesce("starts", F.array("pos")).alias("pos"))
+        flagged = saved(flagged.groupBy("doc_id").agg(F.flatten(F.collect_list("pos")).alias("pos")), "flagged")
+        self.runs.append(run)
         self.history = texts
         if len(self.runs) > self.most_runs:
             self.compact()
