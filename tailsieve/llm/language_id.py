@@ -56,14 +56,24 @@ def symbols(texts: list[str], order: int = ORDER) -> tuple[np.ndarray, np.ndarra
     return out, out_row, n_letters
 
 
-def gram_hashes(cp: np.ndarray, k: int) -> np.ndarray:
-    """h[i]: hash of the k symbols that end at i (garbage for i < k - 1)."""
-    h = np.zeros(len(cp), np.uint64)
-    x = (cp.astype(np.uint64) + np.uint64(1)) * np.uint64(0xD1342543DE82EF95)
+def _codes(cp: np.ndarray) -> np.ndarray:
+    x = cp.astype(np.uint64)
+    x += np.uint64(1)
+    x *= np.uint64(0xD1342543DE82EF95)
     x ^= x >> np.uint64(29)
+    return x
+
+
+def gram_hashes(cp: np.ndarray, k: int, at: np.ndarray | None = None) -> np.ndarray:
+    """Hash of the k symbols that end at each place (all places; garbage for the first k - 1)."""
+    return _hashes(_codes(cp), k, np.arange(len(cp)) if at is None else at)
+
+
+def _hashes(codes: np.ndarray, k: int, at: np.ndarray) -> np.ndarray:
+    h = np.zeros(len(at), np.uint64)
     for j in range(k - 1, -1, -1):
         h *= _BASE
-        h[j:] += x[: len(cp) - j]
+        h += codes[np.maximum(at - j, 0)] if j else codes[at]
     return h ^ (h >> np.uint64(31))
 
 
@@ -78,28 +88,53 @@ class Model:
     floor: float = 0.0
     limit: np.ndarray | None = None  # rejection: intercept per language
     sharp: float = 50.0
+    first: dict = field(default_factory=dict)
+
+    def __getstate__(self):
+        return {**self.__dict__, "first": {}}
 
     @staticmethod
-    def _find(keys: np.ndarray, h: np.ndarray) -> np.ndarray:
-        """Place of each hash in a sorted array, or -1."""
+    def _find(keys: np.ndarray, h: np.ndarray, first: np.ndarray | None = None) -> np.ndarray:
+        """Place of each hash in a sorted array, or -1; first: where the keys of each value of the top bits begin."""
         if not len(keys):
             return np.full(len(h), -1)
-        at = np.searchsorted(keys, h)
-        at[at == len(keys)] = 0
+        if first is None:
+            at = np.searchsorted(keys, h)
+        else:
+            shift = np.uint64(64 - (len(first).bit_length() - 1))
+            at = first[(h >> shift).astype(np.int64)].astype(np.int64)
+            small = np.flatnonzero(keys[np.minimum(at, len(keys) - 1)] < h)
+            while len(small):
+                at[small] += 1
+                small = small[at[small] < len(keys)]
+                small = small[keys[at[small]] < h[small]]
+        at[at >= len(keys)] = 0
         return np.where(keys[at] == h, at, -1)
 
-    def log_probs(self, cp: np.ndarray, at: np.ndarray) -> np.ndarray:
+    def index(self) -> None:
+        """Directories over the top bits of the hash arrays, about two values for a key."""
+        for keys in (self.grams, self.contexts):
+            for k in keys:
+                bits = max(4, int(len(k)).bit_length() + 1)
+                self.first[id(k)] = np.searchsorted(k, np.arange(1 << bits, dtype=np.uint64) << np.uint64(64 - bits)).astype(np.int32)
+
+    def log_probs(self, codes: np.ndarray, at: np.ndarray) -> np.ndarray:
         """log p of the symbols at these places under each language, [places, languages]."""
-        out = np.zeros((len(at), len(self.langs)), np.float32)
-        todo = np.arange(len(at))
+        out, todo = None, np.arange(len(at))
         for k in range(self.order, 0, -1):
-            found = self._find(self.grams[k - 1], gram_hashes(cp, k)[at[todo]])
+            keys = self.grams[k - 1]
+            found = self._find(keys, _hashes(codes, k, at[todo]), self.first.get(id(keys)))
             hit = found >= 0
-            out[todo[hit]] += self.logp[k - 1][found[hit]]
+            if out is None:
+                out = self.logp[k - 1][np.maximum(found, 0)]
+                out[~hit] = 0
+            else:
+                out[todo[hit]] += self.logp[k - 1][found[hit]]
             todo = todo[~hit]
             if not len(todo):
                 return out
-            context = np.zeros(len(todo), np.int64) if k == 1 else self._find(self.contexts[k - 1], gram_hashes(cp, k - 1)[at[todo] - 1])
+            keys = self.contexts[k - 1]
+            context = np.zeros(len(todo), np.int64) if k == 1 else self._find(keys, _hashes(codes, k - 1, at[todo] - 1), self.first.get(id(keys)))
             known = context >= 0
             out[todo[known]] += self.logw[k - 1][context[known]]
         out[todo] += self.floor
@@ -107,19 +142,25 @@ class Model:
 
     def entropies(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Cross-entropy per symbol [texts, languages], symbols and letters per text."""
+        if not self.first:
+            self.index()
         cp, row, letters = symbols(texts, self.order)
-        pad = np.ones(len(cp), bool)
-        first = np.concatenate(([True], row[1:] != row[:-1])) if len(row) else np.zeros(0, bool)
-        place = np.arange(len(cp)) - np.flatnonzero(first)[row] if len(row) else np.zeros(0, np.int64)
-        pad = place < self.order - 1
-        at = np.flatnonzero(~pad)
-        n = np.bincount(row[at], minlength=len(texts))
         total = np.zeros((len(texts), len(self.langs)))
-        for i in range(0, len(at), 1 << 20):
-            part = at[i : i + (1 << 20)]
-            lp = self.log_probs(cp, part)
-            for j in range(len(self.langs)):
-                total[:, j] += np.bincount(row[part], lp[:, j], len(texts))
+        if not len(cp):
+            return total, np.zeros(len(texts), np.int64), letters
+        size = np.bincount(row, minlength=len(texts))
+        skip = np.zeros(len(cp), bool)
+        head = np.cumsum(size) - size
+        for j in range(self.order - 1):
+            skip[head + j] = True
+        at = np.flatnonzero(~skip)
+        n = size - (self.order - 1)
+        codes = _codes(cp)
+        for i in range(0, len(at), 1 << 18):
+            part = at[i : i + (1 << 18)]
+            own = row[part]
+            cut = np.concatenate(([0], np.flatnonzero(own[1:] != own[:-1]) + 1))
+            total[own[cut]] += np.add.reduceat(self.log_probs(codes, part), cut, axis=0, dtype=np.float64)
         return -total / np.maximum(n, 1)[:, None], n, letters
 
     def predict(self, texts: list[str]):
