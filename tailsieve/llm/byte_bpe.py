@@ -10,6 +10,7 @@ or inside the window (see join()). Decoding concatenates bytes up the same tree.
 from __future__ import annotations
 
 import base64
+from functools import lru_cache
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -145,6 +146,12 @@ class Codec:
         return decode_tree(ids, self.table)
 
 
+@lru_cache(1)
+def codec_of(path: str, pat: str) -> Codec:
+    """One per Python worker, so that tasks share what it remembers."""
+    return Codec(path, pat)
+
+
 def _run(path: str, pat: str):
     def run(batches):
         import hashlib
@@ -152,7 +159,9 @@ def _run(path: str, pat: str):
         import numpy as np
         import pyarrow as pa
 
-        codec = Codec(path, pat)
+        from tailsieve.llm import byte_bpe
+
+        codec = byte_bpe.codec_of(path, pat)
         for batch in chunks(batches):
             n, ids_sha, text_sha = [], [], []
             for text in batch.column("text").to_pylist():
@@ -169,7 +178,9 @@ def _ids(path: str, pat: str):
     def run(batches):
         import pyarrow as pa
 
-        codec = Codec(path, pat)
+        from tailsieve.llm import byte_bpe
+
+        codec = byte_bpe.codec_of(path, pat)
         for batch in chunks(batches):
             yield pa.record_batch([batch.column("doc_id"), pa.array([codec.encode(x or "") for x in batch.column("text").to_pylist()], pa.list_(pa.int32()))], ["doc_id", "ids"])
 
@@ -180,7 +191,9 @@ def _texts(path: str, pat: str):
     def run(batches):
         import pyarrow as pa
 
-        codec = Codec(path, pat)
+        from tailsieve.llm import byte_bpe
+
+        codec = byte_bpe.codec_of(path, pat)
         for batch in batches:
             yield pa.record_batch([batch.column("doc_id"), pa.array([codec.decode(x or []) for x in batch.column("ids").to_pylist()], pa.binary())], ["doc_id", "bytes"])
 
