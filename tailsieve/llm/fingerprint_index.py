@@ -207,7 +207,7 @@ class FingerprintIndex:
         hit = seen.where("new and (n > 1 or again)").select("key", "doc_id", "pos", "fresh")
         if self.runs:
             hit = saved(hit, "hits")
-            wanted = hit.where("not fresh").select(F.col("key").alias("hash")).distinct()
+            wanted = hit.where("not fresh").select(F.col("key").alias("hash"))  # with repeats: a plain semi join can be split
             for r in self.runs:
                 hit = hit.union(r.where(~first).join(wanted, "hash", "left_semi").select("key", "doc_id", "pos", F.lit(False)))
         hit = hit.union(run.where(~first).select("key", "doc_id", "pos", F.lit(True)))
