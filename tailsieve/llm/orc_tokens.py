@@ -2,14 +2,18 @@
 
 from __future__ import annotations
 
+from array import array
+from functools import lru_cache
+from unicodedata import is_normalized
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from tailsieve.llm.common import chunks, documents, partitions, scratch
 
 END = 1
-#: Distinct words whose ids a Python worker remembers.
-MEMORY = 400_000
+#: Distinct pieces whose ids a Python worker remembers.
+MEMORY = 500_000
 
 
 def tokenizer_path() -> str:
@@ -18,39 +22,78 @@ def tokenizer_path() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
-def _encode(path: str, end: int):
-    """Ids of sorted documents with the ids before them in this task.
+# Fixed value: the vocabulary's own pre-tokenizer pattern.
+PIECES = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+#: Texts with these are left whole to the library: special tokens, letters whose lower case
+#: depends on their place or has marks, separators on which pattern engines differ.
+ODD = r"<\||[\u0130\u03a3\x1c-\x1f]"
+
 
-    The vocabulary's pre-tokenizer never joins what ASCII white space parts, so each
-    stretch between white space is encoded once by the library and remembered.
+class Encoder:
+    """Ids of texts by the library. Pieces between which its merges never reach are encoded once and remembered.
+
+    That holds for texts in normal form NFC without the odd cases above; all others are given
+    to the library whole.
     """
 
+    def __init__(self, path: str):
+        import regex
+        from tokenizers import Tokenizer
+
+        self.tok = Tokenizer.from_file(path)
+        self.find, self.odd = regex.compile(PIECES).findall, regex.compile(ODD).search
+        self.last = {i for t, i in self.tok.get_vocab().items() if t.endswith("</w>")}
+        self.known: dict[str, bytes] = {}
+
+    def learn(self, pieces: list[str]) -> None:
+        """Encodes pieces side by side; a token with the end-of-word mark ends each."""
+        for i in range(0, len(pieces), 1000):
+            some = pieces[i : i + 1000]
+            out, now = [], []
+            for x in self.tok.encode(" ".join(some), add_special_tokens=False).ids:
+                now.append(x)
+                if x in self.last:
+                    out.append(now)
+                    now = []
+            if len(out) != len(some) or now:
+                out = [self.tok.encode(x, add_special_tokens=False).ids for x in some]
+            self.known.update((x, array("I", ids).tobytes()) for x, ids in zip(some, out))
+
+    def encode(self, texts: list[str]) -> list[bytes]:
+        """Little-endian 32-bit ids of each text."""
+        pieces = [self.find(x.lower()) if is_normalized("NFC", x) and not self.odd(x) else None for x in texts]
+        if len(self.known) > MEMORY:
+            self.known.clear()
+        self.learn(list(set().union(*(p for p in pieces if p)) - self.known.keys()))
+        get = self.known.__getitem__
+        return [b"".join(map(get, p)) if p is not None else array("I", self.tok.encode(x, add_special_tokens=False).ids).tobytes() for p, x in zip(pieces, texts)]
+
+
+@lru_cache(1)
+def encoder(path: str) -> Encoder:
+    """One per Python worker, so that tasks share what it remembers."""
+    return Encoder(path)
+
+
+def _encode(path: str, end: int):
+    """Ids of sorted documents with the ids before them in this task."""
+
     def run(batches):
         import numpy as np
         import pyarrow as pa
         from pyspark import TaskContext
-        from tokenizers import Tokenizer
 
-        tok = Tokenizer.from_file(path)
-        known: dict[bytes, list[int]] = {}
-        part, before = TaskContext.get().partitionId(), 0
-        for batch in chunks(batches):
-            texts = [(x or "").encode().split() for x in batch.column("text").to_pylist()]
-            if len(known) > MEMORY:
-                known.clear()
-            new = list(set().union(*texts) - known.keys())
-            known.update(zip(new, (e.ids for e in tok.encode_batch([w.decode() for w in new], add_special_tokens=False))))
-            flat, n = [], []
-            for words in texts:
-                size = len(flat)
-                for w in words:
-                    flat += known[w]
-                flat.append(end)
-                n.append(len(flat) - size)
-            n = np.array(n, np.int64)
+        from tailsieve.llm import orc_tokens
+
+        enc = orc_tokens.encoder(path)
+        part, before, stop = TaskContext.get().partitionId(), 0, array("I", [end]).tobytes()
+        for batch in chunks(batches, most=2 << 20):
+            ids = enc.encode([x or "" for x in batch.column("text").to_pylist()])
+            n = np.array([len(x) // 4 + 1 for x in ids], np.int64)
+            flat = np.frombuffer(b"".join([y for x in ids for y in (x, stop)]), np.int32)
             offsets = np.concatenate(([0], np.cumsum(n)))
-            ids = pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(flat, pa.int32()))
-            yield pa.record_batch([batch.column("doc_id"), pa.array(np.full(len(n), part, np.int32)), pa.array(before + offsets[:-1]), ids], ["doc_id", "part", "start_in_part", "ids"])
+            out = pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(flat))
+            yield pa.record_batch([batch.column("doc_id"), pa.array(np.full(len(n), part, np.int32)), pa.array(before + offsets[:-1]), out], ["doc_id", "part", "start_in_part", "ids"])
             before += int(offsets[-1])
 
     return run
