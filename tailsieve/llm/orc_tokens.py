@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from tailsieve.llm.common import chunks, documents, partitions, scratch
 
 END = 1
-#: Distinct pieces whose ids a Python worker remembers.
+#: Distinct pieces, and distinct words, whose ids a Python worker remembers.
 MEMORY = 500_000
 
 
@@ -44,6 +44,7 @@ class Encoder:
         self.find, self.odd = regex.compile(PIECES).findall, regex.compile(ODD).search
         self.last = {i for t, i in self.tok.get_vocab().items() if t.endswith("</w>")}
         self.known: dict[str, bytes] = {}
+        self.words: dict[bytes, bytes] = {}
 
     def learn(self, pieces: list[str]) -> None:
         """Encodes pieces side by side; a token with the end-of-word mark ends each."""
@@ -60,13 +61,22 @@ class Encoder:
             self.known.update((x, array("I", ids).tobytes()) for x, ids in zip(some, out))
 
     def encode(self, texts: list[str]) -> list[bytes]:
-        """Little-endian 32-bit ids of each text."""
-        pieces = [self.find(x.lower()) if is_normalized("NFC", x) and not self.odd(x) else None for x in texts]
+        """Little-endian 32-bit ids of each text.
+
+        Stretches between white space are looked up first, the pieces of new ones second.
+        """
+        words = [x.lower().encode().split() if is_normalized("NFC", x) and not self.odd(x) else None for x in texts]
+        if len(self.words) > MEMORY:
+            self.words.clear()
         if len(self.known) > MEMORY:
             self.known.clear()
-        self.learn(list(set().union(*(p for p in pieces if p)) - self.known.keys()))
+        new = [(w, self.find(w.decode())) for w in set().union(*(w for w in words if w)) - self.words.keys()]
+        self.learn(list({p for _, ps in new for p in ps} - self.known.keys()))
         get = self.known.__getitem__
-        return [b"".join(map(get, p)) if p is not None else array("I", self.tok.encode(x, add_special_tokens=False).ids).tobytes() for p, x in zip(pieces, texts)]
+        for w, ps in new:
+            self.words[w] = b"".join(map(get, ps))
+        get = self.words.__getitem__
+        return [b"".join(map(get, w)) if w is not None else array("I", self.tok.encode(x, add_special_tokens=False).ids).tobytes() for w, x in zip(words, texts)]
 
 
 @lru_cache(1)
