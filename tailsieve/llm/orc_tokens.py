@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from array import array
 from functools import lru_cache
+from itertools import accumulate
 from unicodedata import is_normalized
 
 from pyspark.sql import DataFrame, SparkSession
@@ -12,8 +13,8 @@ from pyspark.sql import functions as F
 from tailsieve.llm.common import chunks, documents, partitions, scratch
 
 END = 1
-#: Distinct pieces, and distinct words, whose ids a Python worker remembers.
-MEMORY = 500_000
+#: Distinct words whose ids a Python worker remembers, in each of two generations.
+MEMORY = 350_000
 
 
 def tokenizer_path() -> str:
@@ -26,57 +27,81 @@ def tokenizer_path() -> str:
 PIECES = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 #: Texts with these are left whole to the library: special tokens, letters whose lower case
 #: depends on their place or has marks, separators on which pattern engines differ.
-ODD = r"<\||[\u0130\u03a3\x1c-\x1f]"
+ODD = ("<|", "\u0130", "\u03a3", "\x1c", "\x1d", "\x1e", "\x1f")
 
 
 class Encoder:
-    """Ids of texts by the library. Pieces between which its merges never reach are encoded once and remembered.
+    """Ids of texts by the library. Words between which its merges never reach are encoded once and remembered.
 
     That holds for texts in normal form NFC without the odd cases above; all others are given
     to the library whole.
     """
 
     def __init__(self, path: str):
+        import numpy as np
         import regex
         from tokenizers import Tokenizer
 
         self.tok = Tokenizer.from_file(path)
-        self.find, self.odd = regex.compile(PIECES).findall, regex.compile(ODD).search
-        self.last = {i for t, i in self.tok.get_vocab().items() if t.endswith("</w>")}
+        self.find = regex.compile(PIECES).findall
+        self.joined = regex.compile(r"[.,](?<!\p{L}[.,])(?=\s)").search
+        vocab = self.tok.get_vocab()
+        self.last = np.zeros(max(vocab.values()) + 1, bool)
+        self.last[[i for t, i in vocab.items() if t.endswith("</w>")]] = True
         self.known: dict[str, bytes] = {}
-        self.words: dict[bytes, bytes] = {}
-
-    def learn(self, pieces: list[str]) -> None:
-        """Encodes pieces side by side; a token with the end-of-word mark ends each."""
-        for i in range(0, len(pieces), 1000):
-            some = pieces[i : i + 1000]
-            out, now = [], []
-            for x in self.tok.encode(" ".join(some), add_special_tokens=False).ids:
-                now.append(x)
-                if x in self.last:
-                    out.append(now)
-                    now = []
-            if len(out) != len(some) or now:
-                out = [self.tok.encode(x, add_special_tokens=False).ids for x in some]
-            self.known.update((x, array("I", ids).tobytes()) for x, ids in zip(some, out))
+        self.old: dict[str, bytes] = {}
+
+    def learn(self, words: list[str]) -> None:
+        """Encodes words side by side; a token with the end-of-word mark ends each piece of one."""
+        plain = [w for w in words if w.isalpha()]  # one piece each
+        for i in range(0, len(plain), 1000):
+            some = plain[i : i + 1000]
+            self._learn(some, " ".join(some), range(1, len(some) + 1))
+        mixed = [w for w in words if not w.isalpha()]
+        for i in range(0, len(mixed), 1000):
+            some = mixed[i : i + 1000]
+            pieces = [self.find(w) for w in some]
+            self._learn(some, " ".join([x for p in pieces for x in p]), list(accumulate(map(len, pieces))))
+
+    def _learn(self, words: list[str], text: str, upto) -> None:
+        import numpy as np
+
+        ids = np.array(self.tok.encode_batch_fast([text], add_special_tokens=False)[0].ids, np.uint32)
+        ends = np.flatnonzero(self.last[ids]) + 1 if len(ids) else np.zeros(0, np.int64)
+        if len(ends) != (upto[-1] if len(upto) else 0) or len(ends) and ends[-1] != len(ids):
+            self.known.update((w, self.whole(w)) for w in words)
+            return
+        cut = np.concatenate(([0], 4 * ends))[np.array([0, *upto])].tolist()
+        raw = ids.tobytes()
+        self.known.update(zip(words, [raw[a:b] for a, b in zip(cut, cut[1:])]))
+
+    def whole(self, text: str) -> bytes:
+        return array("I", self.tok.encode(text, add_special_tokens=False).ids).tobytes()
+
+    def words(self, text: str) -> list[str] | None:
+        """Stretches between white space, with a full stop or comma behind a letter set apart; None for odd texts."""
+        if not is_normalized("NFC", text) or any(x in text for x in ODD):
+            return None
+        low = text.lower()
+        if not self.joined(low):  # no other sign stands before a stop or comma at the end of a word
+            low = low.replace(", ", " , ").replace(". ", " . ").replace(".\n", " .\n")
+        return low.split()
 
     def encode(self, texts: list[str]) -> list[bytes]:
-        """Little-endian 32-bit ids of each text.
-
-        Stretches between white space are looked up first, the pieces of new ones second.
-        """
-        words = [x.lower().encode().split() if is_normalized("NFC", x) and not self.odd(x) else None for x in texts]
-        if len(self.words) > MEMORY:
-            self.words.clear()
-        if len(self.known) > MEMORY:
-            self.known.clear()
-        new = [(w, self.find(w.decode())) for w in set().union(*(w for w in words if w)) - self.words.keys()]
-        self.learn(list({p for _, ps in new for p in ps} - self.known.keys()))
-        get = self.known.__getitem__
-        for w, ps in new:
-            self.words[w] = b"".join(map(get, ps))
-        get = self.words.__getitem__
-        return [b"".join(map(get, w)) if w is not None else array("I", self.tok.encode(x, add_special_tokens=False).ids).tobytes() for w, x in zip(words, texts)]
+        """Little-endian 32-bit ids of each text."""
+        words = [self.words(x) for x in texts]
+        if len(self.known) > MEMORY:  # two generations: what is still in use moves on
+            self.known, self.old = {}, self.known
+        known, old = self.known, self.old
+        new = []
+        for w in set().union(*(w for w in words if w)) - known.keys():
+            if w in old:
+                known[w] = old[w]
+            else:
+                new.append(w)
+        self.learn(new)
+        get = known.__getitem__
+        return [b"".join(map(get, w)) if w is not None else self.whole(x) for w, x in zip(words, texts)]
 
 
 @lru_cache(1)
