@@ -18,7 +18,7 @@ from tailsieve.llm.common import chunks, documents, release, saved
 from tailsieve.llm.graph import components
 
 #: Documents per side of one verification task.
-TILE = 1000
+TILE = 2000
 #: N-grams of the global order counted at a time in a verification task.
 FRAGMENT = 4096
 
@@ -91,7 +91,7 @@ def _sketch(k: int, num: int, den: int):
         of, fragments = _classes(num, den)
         classes: dict[tuple, int] = {}
         rows = {x: [] for x in ("doc", "n", "fp", "fp2")}
-        sig_parts, sig_docs = [], []
+        sig_parts, sig_docs, sig_class = [], [], []
         names = ["kind", "key", "key2", "doc", "n"]
         kinds = [pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int64()]
 
@@ -128,6 +128,7 @@ def _sketch(k: int, num: int, den: int):
                         sig = sig[full]
                     sig_parts.append(sig)
                     sig_docs.append(np.full(len(sig), len(rows["doc"]) - 1))
+                    sig_class.append(np.full(len(sig), c))
         doc, n, fp, fp2 = (np.array([-1 if x is None else x for x in rows[c]], np.int64) for c in ("doc", "n", "fp", "fp2"))
         known = np.array([x is not None for x in rows["doc"]], bool)
         rep = np.array([classes.get((a, b), d) for a, b, d in zip(rows["fp"], rows["fp2"], doc.tolist())], np.int64)
@@ -143,16 +144,16 @@ def _sketch(k: int, num: int, den: int):
                 yield pa.record_batch([pa.array([4], kinds[0]), pa.array([0], kinds[1]), pa.array([0], kinds[2]), pa.array([None], kinds[3]), pa.array([int(n[at])], kinds[4])], names)
         if not sig_parts:
             return
-        sig, owner = np.concatenate(sig_parts), rep[np.concatenate(sig_docs)]
-        sig_parts.clear(), sig_docs.clear()
+        sig, owner, layer = np.concatenate(sig_parts), rep[np.concatenate(sig_docs)], np.concatenate(sig_class)
+        sig_parts.clear(), sig_docs.clear(), sig_class.clear()
         order = np.lexsort((owner, sig))
-        sig, owner = sig[order], owner[order]
+        sig, owner, layer = sig[order], owner[order], layer[order]
         new = np.concatenate(([True], sig[1:] != sig[:-1]))
         least = owner[np.flatnonzero(new)[np.cumsum(new) - 1]]
-        yield from table(1, K.signed(sig[new]), np.zeros(new.sum(), np.int64), owner[new], np.zeros(new.sum(), np.int64))
+        yield from table(1, K.signed(sig[new]), np.zeros(new.sum(), np.int64), owner[new], layer[new])
         edge = ~new & (least != owner)
-        pair = np.unique(np.stack([owner[edge], least[edge]], 1), axis=0)
-        yield from table(3, pair[:, 0], pair[:, 1], pair[:, 0], np.zeros(len(pair), np.int64))
+        pair = np.unique(np.stack([owner[edge], least[edge], layer[edge]], 1), axis=0)
+        yield from table(3, pair[:, 0], pair[:, 1], pair[:, 0], pair[:, 2])
 
     return run
 
@@ -263,13 +264,15 @@ def jaccard_components(docs: DataFrame, k: int = 3, num: int = 90, den: int = 10
     to_class = made.where("kind = 0").select(F.col("doc").alias("local"), "key", "m").distinct()
     member = made.where("kind = 2").select("doc", "n", "key", F.col("key2").alias("local")).join(to_class, ["local", "key"], "left").select("doc", "n", F.coalesce("m", "doc").alias("rep"))
     member = saved(member, "member")
-    edges = made.where("kind = 1").select(F.col("doc").alias("u"), F.col("m").alias("v")).union(made.where("kind = 3").select(F.col("doc").alias("u"), F.col("key2").alias("v")))
+    # a node is a set at one size class: what only other sizes share joins no two of them
+    node = lambda doc: F.struct(F.col("n").cast("int").alias("layer"), F.col(doc).alias("doc"))
+    edges = made.where("kind = 1").select(node("doc").alias("u"), node("m").alias("v")).union(made.where("kind = 3").select(node("doc").alias("u"), node("key2").alias("v")))
     block = components(edges)
     # only representatives are compared; a block with one of them has no pair
     reps = member.where("n > 0").select("doc", "rep").distinct()
-    inside = block.join(reps, block["id"] == reps["doc"]).select("comp", F.col("rep").alias("doc_id")).distinct()
+    inside = block.join(reps, block["id.doc"] == reps["doc"]).select("comp", F.col("rep").alias("doc_id")).distinct()
     size = inside.groupBy("comp").agg(F.count("*").alias("b")).where("b > 1")
-    inside = saved(inside.join(size, "comp").select("doc_id", F.col("comp").alias("block"), F.ceil(F.col("b") / TILE).cast("int").alias("tiles")), "blocks")
+    inside = saved(inside.join(size, "comp").select("doc_id", F.xxhash64("comp").alias("block"), F.ceil(F.col("b") / TILE).cast("int").alias("tiles")), "blocks")
     few = inside.count() <= 1_000_000  # 20 MB at most; beyond, both sides are shuffled
     text = docs.join(F.broadcast(inside) if few else inside, "doc_id")
     sets = text.mapInArrow(_blobs(k), "doc_id long, block long, tiles int, n long, set binary")
