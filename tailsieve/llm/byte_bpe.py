@@ -10,6 +10,7 @@ or inside the window (see join()). Decoding concatenates bytes up the same tree.
 from __future__ import annotations
 
 import base64
+from array import array
 from functools import lru_cache
 
 from pyspark.sql import DataFrame
@@ -20,7 +21,7 @@ from tailsieve.llm.common import chunks, documents
 #: Bytes below which a piece is encoded in one go.
 LEAF = 32
 #: Distinct pieces whose ids a Python worker remembers.
-MEMORY = 400_000
+MEMORY = 250_000
 
 
 def ranks_path() -> str:
@@ -127,20 +128,24 @@ class Codec:
         for token, i in self.ranks.items():
             self.table[i] = token
         self.find = regex.compile(pat).findall
-        self.known: dict[str, list[int]] = {}
+        self.known: dict[str, bytes] = {}
 
-    def encode(self, text: str) -> list[int]:
-        known, ids = self.known, []
+    def packed(self, text: str) -> bytes:
+        """Ids as little-endian unsigned 32-bit integers."""
+        known, out = self.known, []
         if len(known) > MEMORY:
             known.clear()
         for piece in self.find(text):
             got = known.get(piece)
             if got is None:
-                got = [self.ranks[t] for t in encode_piece(piece.encode(), self.ranks)]
+                got = array("I", [self.ranks[t] for t in encode_piece(piece.encode(), self.ranks)]).tobytes()
                 if len(piece) <= 64:
                     known[piece] = got
-            ids += got
-        return ids
+            out.append(got)
+        return b"".join(out)
+
+    def encode(self, text: str) -> list[int]:
+        return array("I", self.packed(text)).tolist()
 
     def decode(self, ids: list[int]) -> bytes:
         return decode_tree(ids, self.table)
@@ -156,7 +161,6 @@ def _run(path: str, pat: str):
     def run(batches):
         import hashlib
 
-        import numpy as np
         import pyarrow as pa
 
         from tailsieve.llm import byte_bpe
@@ -165,10 +169,10 @@ def _run(path: str, pat: str):
         for batch in chunks(batches):
             n, ids_sha, text_sha = [], [], []
             for text in batch.column("text").to_pylist():
-                ids = codec.encode(text or "")
-                n.append(len(ids))
-                ids_sha.append(hashlib.sha256(np.array(ids, "<u4").tobytes()).hexdigest())
-                text_sha.append(hashlib.sha256(codec.decode(ids)).hexdigest())
+                raw = codec.packed(text or "")
+                n.append(len(raw) // 4)
+                ids_sha.append(hashlib.sha256(raw).hexdigest())
+                text_sha.append(hashlib.sha256(codec.decode(array("I", raw).tolist())).hexdigest())
             yield pa.record_batch([batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(ids_sha, pa.string()), pa.array(text_sha, pa.string())], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
     return run
@@ -176,13 +180,17 @@ def _run(path: str, pat: str):
 
 def _ids(path: str, pat: str):
     def run(batches):
+        import numpy as np
         import pyarrow as pa
 
         from tailsieve.llm import byte_bpe
 
         codec = byte_bpe.codec_of(path, pat)
         for batch in chunks(batches):
-            yield pa.record_batch([batch.column("doc_id"), pa.array([codec.encode(x or "") for x in batch.column("text").to_pylist()], pa.list_(pa.int32()))], ["doc_id", "ids"])
+            raw = [codec.packed(x or "") for x in batch.column("text").to_pylist()]
+            cut = np.concatenate(([0], np.cumsum([len(x) // 4 for x in raw])))
+            ids = pa.ListArray.from_arrays(pa.array(cut, pa.int32()), pa.array(np.frombuffer(b"".join(raw), np.int32)))
+            yield pa.record_batch([batch.column("doc_id"), ids], ["doc_id", "ids"])
 
     return run
 
