@@ -20,7 +20,7 @@ from tailsieve.llm.graph import components
 #: Documents per side of one verification task.
 TILE = 2000
 #: N-grams of the global order counted at a time in a verification task.
-FRAGMENT = 4096
+FRAGMENT = 1 << 16
 
 
 def _size_class(n: int, num: int, den: int) -> int:
@@ -186,13 +186,31 @@ def _links(sets: list, sizes, left, right, num: int, den: int):
     shared = np.bincount(gram) > 1
     keep = shared[gram]
     gram, row = (np.cumsum(shared) - 1)[gram[keep]], row[keep]
-    both = np.zeros((g, g), np.float32)
-    # partial overlaps, fragment by fragment of the global order, summed per pair
-    for f in range(0, int(gram[-1]) + 1 if len(gram) else 0, FRAGMENT):
-        a, b = np.searchsorted(gram, (f, f + FRAGMENT))
-        x = np.zeros((g, int(gram[b - 1]) - f + 1), np.float32)
-        x[row[a:b], gram[a:b] - f] = 1
-        both += x @ x.T
+    both = np.zeros(g * g, np.float32)
+    df = np.bincount(gram) if len(gram) else np.zeros(0, np.int64)
+    first = np.cumsum(df) - df
+    # partial overlaps, fragment by fragment of the global order, summed per pair: frequent
+    # n-grams by a matrix product, the others pair by pair
+    for f in range(0, len(df), FRAGMENT):
+        part = np.arange(f, min(f + FRAGMENT, len(df)))
+        for d in np.unique(df[part]).tolist():
+            some = part[df[part] == d]
+            if d > max(8, g // 10):
+                break
+            i, j = np.triu_indices(d, 1)
+            for at in range(0, len(some), step := max(1, (1 << 20) // len(i))):
+                rows = row[first[some[at : at + step], None] + np.arange(d)]
+                np.add.at(both, (rows[:, i] * g + rows[:, j]).ravel(), 1)
+        often = part[df[part] > max(8, g // 10)]
+        for at in range(0, len(often), 2048):
+            some = often[at : at + 2048]
+            x = np.zeros((g, len(some)), np.float32)
+            n = df[some]
+            place = np.repeat(first[some] - (np.cumsum(n) - n), n) + np.arange(n.sum())
+            x[row[place], np.repeat(np.arange(len(some)), n)] = 1
+            both.reshape(g, g)[:] += np.triu(x @ x.T, 1)
+    both = both.reshape(g, g)
+    both = both + both.T
     total = sizes[:, None] + sizes[None, :]
     link = both.astype(np.int64) * (den + num) >= num * total
     link &= (left[:, None] & right[None, :]) | (right[:, None] & left[None, :])
