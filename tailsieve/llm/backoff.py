@@ -12,7 +12,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tailsieve.llm.common import documents, partitions, release, saved
+from tailsieve.llm.common import documents, partitions, release, saved, trim
 
 ORDER, ALPHA, MIN_COUNT = 2, 0.4, 2
 BLOCK_BYTES = 8e6
@@ -38,6 +38,8 @@ def _groups(batches, key: str):
             at = to
     if held:
         yield now, pa.Table.from_batches(held).combine_chunks()
+        held.clear()
+    trim()
 
 
 def _grams(texts, order: int):

@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 #: The separators of all word contracts, as a pattern for Java and RE2 alike.
 WORD = r"[^\x20\x09-\x0D]+"
 #: Bytes of text that a Python kernel looks at in one go.
-CHUNK_BYTES = 4 << 20
+CHUNK_BYTES = 2 << 20
 
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -60,6 +60,18 @@ def held_out(doc_id: str = "doc_id"):
     return F.crc32(F.coalesce(F.col(doc_id).cast("string"), F.lit("")).cast("binary")) % 3 == 1
 
 
+def trim() -> None:
+    """Gives freed memory back to the system, as Python workers live on for other stages."""
+    import ctypes
+
+    import pyarrow as pa
+
+    pa.default_memory_pool().release_unused()
+    libc = ctypes.CDLL(None)
+    if hasattr(libc, "malloc_trim"):
+        libc.malloc_trim(0)
+
+
 def chunks(batches, column: str = "text", most: int = CHUNK_BYTES):
     """Slices of Arrow batches with at most `most` bytes of text each, or one row."""
     import numpy as np
@@ -76,3 +88,4 @@ def chunks(batches, column: str = "text", most: int = CHUNK_BYTES):
             to = max(at + 1, int(np.searchsorted(size, before + most, side="right")))
             yield batch.slice(at, to - at)
             at, before = to, int(size[to - 1])
+    trim()

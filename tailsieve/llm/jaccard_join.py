@@ -14,7 +14,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from tailsieve.llm.common import chunks, documents, release, saved
+from tailsieve.llm.common import chunks, documents, release, saved, trim
 from tailsieve.llm.graph import components
 
 #: Documents per side of one verification task.
@@ -23,16 +23,6 @@ TILE = 2000
 FRAGMENT = 1 << 16
 
 
-def _size_class(n: int, num: int, den: int) -> int:
-    """Classes so wide that a set's partners lie in its own class or the next."""
-    c, low = 0, 1
-    while True:
-        high = low * den // num + 1
-        if n < high:
-            return c
-        c, low = c + 1, high
-
-
 def _classes(num: int, den: int):
     """class of a size, and the fragments for pairs whose smaller set is in a class."""
     bounds = [1]
@@ -127,8 +117,8 @@ def _sketch(k: int, num: int, den: int):
                     if np.count_nonzero(~full) < 2:
                         sig = sig[full]
                     sig_parts.append(sig)
-                    sig_docs.append(np.full(len(sig), len(rows["doc"]) - 1))
-                    sig_class.append(np.full(len(sig), c))
+                    sig_docs.append(np.full(len(sig), len(rows["doc"]) - 1, np.int32))
+                    sig_class.append(np.full(len(sig), c, np.int16))
         doc, n, fp, fp2 = (np.array([-1 if x is None else x for x in rows[c]], np.int64) for c in ("doc", "n", "fp", "fp2"))
         known = np.array([x is not None for x in rows["doc"]], bool)
         rep = np.array([classes.get((a, b), d) for a, b, d in zip(rows["fp"], rows["fp2"], doc.tolist())], np.int64)
@@ -144,14 +134,18 @@ def _sketch(k: int, num: int, den: int):
                 yield pa.record_batch([pa.array([4], kinds[0]), pa.array([0], kinds[1]), pa.array([0], kinds[2]), pa.array([None], kinds[3]), pa.array([int(n[at])], kinds[4])], names)
         if not sig_parts:
             return
-        sig, owner, layer = np.concatenate(sig_parts), rep[np.concatenate(sig_docs)], np.concatenate(sig_class)
-        sig_parts.clear(), sig_docs.clear(), sig_class.clear()
-        order = np.lexsort((owner, sig))
-        sig, owner, layer = sig[order], owner[order], layer[order]
+        sig = np.concatenate(sig_parts)
+        sig_parts.clear()
+        order = np.argsort(sig, kind="stable")
+        sig = sig[order]
+        owner, layer = rep[np.concatenate(sig_docs)][order], np.concatenate(sig_class)[order]
+        sig_docs.clear(), sig_class.clear()
         new = np.concatenate(([True], sig[1:] != sig[:-1]))
-        least = owner[np.flatnonzero(new)[np.cumsum(new) - 1]]
-        yield from table(1, K.signed(sig[new]), np.zeros(new.sum(), np.int64), owner[new], layer[new])
-        edge = ~new & (least != owner)
+        start = np.flatnonzero(new)
+        least = np.minimum.reduceat(owner, start)
+        yield from table(1, K.signed(sig[start]), np.zeros(len(start), np.int64), least, layer[start].astype(np.int64))
+        least = np.repeat(least, np.diff(np.append(start, len(sig))))
+        edge = least != owner
         pair = np.unique(np.stack([owner[edge], least[edge], layer[edge]], 1), axis=0)
         yield from table(3, pair[:, 0], pair[:, 1], pair[:, 0], pair[:, 2])
 
@@ -255,6 +249,8 @@ def _verify(num: int, den: int):
                 rows.append(tuple(row))
         if len(rows) > 1:
             yield solve(rows)
+        rows.clear()
+        trim()
 
     return run
 

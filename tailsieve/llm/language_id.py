@@ -256,7 +256,7 @@ def _label(shared):
         import pyarrow as pa
 
         model = shared.value
-        for batch in chunks(batches):
+        for batch in chunks(batches, most=1 << 20):
             lang, score, entropy, rejected = model.predict([x or "" for x in batch.column("text").to_pylist()])
             yield pa.record_batch([batch.column("row"), pa.array(lang, pa.string()), pa.array(score), pa.array(entropy), pa.array(rejected)], ["row", "lang_pred", "score", "entropy", "rejected"])
 
