@@ -1,12 +1,13 @@
 """N-gram Jaccard join by vertical partitioning.
 
-The global order of n-grams is the order of their 64-bit hashes. It is cut into
-fragments twice. First to find candidates: two sets of about the same size that are
-alike enough differ in at most D n-grams, so of D + 2 fragments at least two hold the
-same n-grams in both, and one of them is not empty unless two fragments are empty in
-both; equal fragments are found by one shuffle of fragment hashes. Then to verify:
-within each block of candidates the overlaps are counted fragment by fragment and
-summed per pair, which decides the link exactly.
+The global order of n-grams is by frequency, then by 64-bit hash. It is cut into
+fragments twice. To find candidates, ranges of hashes are the fragments: each counts
+for its part of every set the n-grams that other sets have too, and the partial counts
+are summed per document. A set can only be linked if at least num / den of its n-grams
+are shared; the few sets left are ordered by frequency, and two that are linked have an
+n-gram in common among the rarest ones (n less the least overlap, plus one). To verify,
+the overlaps of the sets of one block of candidates are counted fragment by fragment
+and summed per pair, which decides the link exactly.
 """
 
 from __future__ import annotations
@@ -14,37 +15,20 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from tailsieve.llm.common import chunks, documents, release, saved, trim
+from tailsieve.llm.common import chunks, documents, partitions, release, saved, trim
 from tailsieve.llm.graph import components
 
 #: Documents per side of one verification task.
 TILE = 2000
 #: N-grams of the global order counted at a time in a verification task.
 FRAGMENT = 1 << 16
+#: N-grams of a fragment of the candidate search, about; the number of fragments grows with the input.
+RANGE = 2 << 20
+#: N-grams, and documents, that a map task resolves among themselves before it sends them out.
+SLICE, SLICE_DOCS = 2 << 20, 1 << 16
 
-
-def _classes(num: int, den: int):
-    """class of a size, and the fragments for pairs whose smaller set is in a class."""
-    bounds = [1]
-
-    def grow(n: int) -> None:
-        while bounds[-1] <= n:
-            bounds.append(bounds[-1] * den // num + 1)
-
-    def of(n: int) -> int:
-        import bisect
-
-        grow(n)
-        return bisect.bisect_right(bounds, n) - 1
-
-    def fragments(c: int) -> int:
-        while len(bounds) <= c + 1:
-            bounds.append(bounds[-1] * den // num + 1)
-        u = bounds[c + 1] - 1
-        differ = (u + u * den // num) * (den - num) // (den + num)
-        return 0 if not differ else differ + 2
-
-    return of, fragments
+FIELDS = {"kind": "int", "key": "long", "key2": "long", "doc": "long", "n": "long", "at": "binary", "len": "binary", "low": "binary"}
+SCHEMA = ", ".join(f"{k} {v}" for k, v in FIELDS.items())
 
 
 def _sets(batch, k: int):
@@ -69,85 +53,179 @@ def _sets(batch, k: int):
         at += n
 
 
-def _sketch(k: int, num: int, den: int):
-    """Per task: class keys and fragment hashes, each once, with local repeats resolved on the spot."""
+def _table(kind: int, **columns):
+    """A batch of the rows that the candidate search passes around; absent columns are null."""
+    import pyarrow as pa
+
+    types = {"int": pa.int32(), "long": pa.int64(), "binary": pa.binary()}
+    size = len(next(iter(columns.values())))
+    columns["kind"] = [kind] * size
+    return pa.record_batch([pa.array(columns[c], types[t]) if c in columns else pa.nulls(size, types[t]) for c, t in FIELDS.items()], list(FIELDS))
+
+
+def _slice(sets: list, docs: list, name: int, fragments: int):
+    """Rows of one slice: a head (kind 5: documents, sizes, n-grams shared inside) and a part for each fragment (kind 1).
+
+    A part has the low halves of the hashes that occur once in the slice, by document
+    (`at` and `len`: places of documents and their numbers of hashes; `low`); those that
+    occur more often follow once, without a document.
+    """
+    import numpy as np
+
+    from tailsieve.llm import kernels as K
+
+    sizes = np.array([len(x) for x in sets], np.int64)
+    h, row = np.concatenate(sets), np.repeat(np.arange(len(sets), dtype=np.uint16), sizes)
+    order = np.argsort(h)
+    equal = h[order[1:]] == h[order[:-1]]
+    again = np.concatenate(([False], equal))
+    many = again.copy()
+    many[:-1] |= equal
+    inside = np.bincount(row[order[many]], minlength=len(sets))
+    yield _table(5, key=[name], key2=[name % fragments], at=[np.array(docs, np.int64).tobytes()], len=[sizes.tobytes()], low=[inside.tobytes()])
+    once = np.ones(len(h), bool)
+    once[order[many]] = False
+    repeated = h[order[many & ~again]]
+    bucket = lambda x: ((x >> K.U(32)) * K.U(fragments) >> K.U(32)).astype(np.uint16 if fragments <= 1 << 16 else np.int64)
+    h, row = h[once], row[once]
+    part = bucket(h)
+    order = np.argsort(part, kind="stable")
+    low, row, part = h[order].astype(np.uint32), row[order], part[order]
+    runs = np.flatnonzero(np.concatenate(([True], (row[1:] != row[:-1]) | (part[1:] != part[:-1]))) if len(row) else np.zeros(0, bool))
+    length = np.diff(np.append(runs, len(row))).astype(np.uint32)
+    place, owner = row[runs], part[runs]
+    extra, extra_part = repeated.astype(np.uint32), bucket(repeated)
+    used = np.union1d(owner, extra_part)
+    cut = lambda of: zip(np.searchsorted(of, used), np.searchsorted(of, used, "right"))
+    at = [place[a:b].tobytes() for a, b in cut(owner)]
+    lens = [length[a:b].tobytes() for a, b in cut(owner)]
+    lows = [low[a:b].tobytes() + extra[c:d].tobytes() for (a, b), (c, d) in zip(cut(part), cut(extra_part))]
+    yield _table(1, key=[name] * len(used), key2=used.astype(np.int64), at=at, len=lens, low=lows)
+
+
+def _sketch(k: int, fragments: int):
+    """Documents with their sets' fingerprints, and the n-grams of each set, equal sets of a task once."""
 
     def run(batches):
         import numpy as np
-        import pyarrow as pa
+        from pyspark import TaskContext
 
         from tailsieve.llm import kernels as K
 
-        of, fragments = _classes(num, den)
+        name = TaskContext.get().partitionId() << 24
         classes: dict[tuple, int] = {}
-        rows = {x: [] for x in ("doc", "n", "fp", "fp2")}
-        sig_parts, sig_docs, sig_class = [], [], []
-        names = ["kind", "key", "key2", "doc", "n"]
-        kinds = [pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int64()]
-
-        def table(kind, key, key2, doc, n):
-            size = len(doc)
-            cols = [np.full(size, kind, np.int32), key, key2, doc, n]
-            for at in range(0, size, 100_000):
-                yield pa.record_batch([pa.array(c[at : at + 100_000], t) for c, t in zip(cols, kinds)], names)
-
+        sets, docs, held = [], [], 0
         for batch in chunks(batches):
+            rows = []
             for doc, s in zip(batch.column("doc_id").to_pylist(), _sets(batch, k)):
-                n = len(s)
                 spread = K.mix(s ^ K.U(0x2545F4914F6CDD1D))
-                run_sum = np.zeros(n + 1, K.U)
-                np.cumsum(spread, out=run_sum[1:])
-                fp = int(run_sum[-1].astype(np.int64))
+                n = len(s)
+                fp = int(np.add.reduce(spread, dtype=K.U).astype(np.int64))
                 fp2 = int(np.add.reduce(K.mix(spread), dtype=K.U).astype(np.int64)) if n else doc or 0
-                rows["doc"].append(doc), rows["n"].append(n), rows["fp"].append(fp), rows["fp2"].append(fp2)
-                if not n or doc is None:
-                    continue
-                if (fp, fp2) in classes:
-                    classes[fp, fp2] = min(doc, classes[fp, fp2])
+                rows.append((doc, n, fp, fp2))
+                if not n or doc is None or (fp, fp2) in classes:
                     continue
                 classes[fp, fp2] = doc
-                own = of(n)
-                for c in (own, own - 1):
-                    if c < 0 or not (m := fragments(c)):
-                        continue
-                    cut = np.searchsorted((s >> K.U(32)) * K.U(m) >> K.U(32), np.arange(m + 1, dtype=K.U))
-                    part = run_sum[cut[1:]] - run_sum[cut[:-1]]
-                    full = cut[1:] > cut[:-1]
-                    sig = K.mix(part + np.arange(1, m + 1, dtype=K.U) * K.U(0xD6E8FEB86659FD93) + K.U(c + 1))
-                    if np.count_nonzero(~full) < 2:
-                        sig = sig[full]
-                    sig_parts.append(sig)
-                    sig_docs.append(np.full(len(sig), len(rows["doc"]) - 1, np.int32))
-                    sig_class.append(np.full(len(sig), c, np.int16))
-        doc, n, fp, fp2 = (np.array([-1 if x is None else x for x in rows[c]], np.int64) for c in ("doc", "n", "fp", "fp2"))
-        known = np.array([x is not None for x in rows["doc"]], bool)
-        rep = np.array([classes.get((a, b), d) for a, b, d in zip(rows["fp"], rows["fp2"], doc.tolist())], np.int64)
-        # kind 0: one row per set and task; kind 2: every document with the local representative of its set
-        head = known & (rep == doc)
-        if head.any():
-            first = np.unique(np.stack([fp[head], fp2[head], doc[head], n[head]], 1), axis=0)
-            yield from table(0, first[:, 0], first[:, 1], first[:, 2], first[:, 3])
-        yield from table(2, fp[known], rep[known], doc[known], n[known])
-        if (~known).any():
-            lone = ~known
-            for at in np.flatnonzero(lone):
-                yield pa.record_batch([pa.array([4], kinds[0]), pa.array([0], kinds[1]), pa.array([0], kinds[2]), pa.array([None], kinds[3]), pa.array([int(n[at])], kinds[4])], names)
-        if not sig_parts:
-            return
-        sig = np.concatenate(sig_parts)
-        sig_parts.clear()
-        order = np.argsort(sig, kind="stable")
-        sig = sig[order]
-        owner, layer = rep[np.concatenate(sig_docs)][order], np.concatenate(sig_class)[order]
-        sig_docs.clear(), sig_class.clear()
-        new = np.concatenate(([True], sig[1:] != sig[:-1]))
-        start = np.flatnonzero(new)
-        least = np.minimum.reduceat(owner, start)
-        yield from table(1, K.signed(sig[start]), np.zeros(len(start), np.int64), least, layer[start].astype(np.int64))
-        least = np.repeat(least, np.diff(np.append(start, len(sig))))
-        edge = least != owner
-        pair = np.unique(np.stack([owner[edge], least[edge], layer[edge]], 1), axis=0)
-        yield from table(3, pair[:, 0], pair[:, 1], pair[:, 0], pair[:, 2])
+                sets.append(s), docs.append(doc)
+                held += n
+                if held >= SLICE or len(docs) == SLICE_DOCS:
+                    yield from _slice(sets, docs, name, fragments)
+                    sets, docs, held, name = [], [], 0, name + 1
+            known = [r for r in rows if r[0] is not None]
+            # kind 2: a document with its set; kind 4: a row without an id
+            if known:
+                doc, n, fp, fp2 = (list(x) for x in zip(*known))
+                yield _table(2, key=fp, key2=fp2, doc=doc, n=n)
+            if lone := [r[1] for r in rows if r[0] is None]:
+                yield _table(4, key2=list(range(len(lone))), n=lone)
+        if sets:
+            yield from _slice(sets, docs, name, fragments)
+
+    return run
+
+
+def _shared(batches):
+    """Kind 1 rows sorted by fragment become kind 6: for each slice and document the n-grams that others have too."""
+    import numpy as np
+    import pyarrow as pa
+
+    def solve(rows):
+        low = [np.frombuffer(r["low"], np.uint32) for r in rows]
+        both = np.sort(np.concatenate(low))
+        many = np.unique(both[1:][both[1:] == both[:-1]])
+        counts = []
+        for r, x in zip(rows, low):
+            length = np.frombuffer(r["len"], np.uint32).astype(np.int64)
+            x = x[: length.sum()]
+            hit = np.zeros(len(x) + 1, np.int64)
+            if len(many):
+                at = np.minimum(np.searchsorted(many, x), len(many) - 1)
+                np.cumsum(many[at] == x, out=hit[1:])
+            end = np.cumsum(length)
+            counts.append((hit[end] - hit[end - length]).astype(np.uint32).tobytes())
+        return _table(6, key=[r["key"] for r in rows], at=[r["at"] for r in rows], len=counts)
+
+    now, rows = None, []
+    for batch in batches:
+        kind = batch.column("kind").to_numpy()
+        other = kind != 1
+        if other.any():
+            yield batch.filter(pa.array(other))
+        for r in batch.filter(pa.array(~other)).select(["key", "key2", "at", "len", "low"]).to_pylist():
+            if r["key2"] != now:
+                if rows:
+                    yield solve(rows)
+                now, rows = r["key2"], []
+            rows.append(r)
+    if rows:
+        yield solve(rows)
+    rows.clear()
+    trim()
+
+
+def _survivors(num: int, den: int):
+    """Rows of slices (kinds 5 and 6, sorted by slice): documents with enough n-grams that other sets have too."""
+
+    def run(batches):
+        import numpy as np
+        import pyarrow as pa
+
+        def solve(doc, n, count):
+            some = count * den >= num * n
+            return pa.record_batch([pa.array(doc[some])], ["doc_id"])
+
+        now = doc = n = count = None
+        for batch in batches:
+            for kind, key, at, length, low in zip(*(batch.column(c).to_pylist() for c in ("kind", "key", "at", "len", "low"))):
+                if key != now:
+                    if now is not None:
+                        yield solve(doc, n, count)
+                    now, doc, n, count = key, *(np.frombuffer(x, np.int64) for x in (at, length, low))
+                    count = count.copy()
+                else:
+                    count[np.frombuffer(at, np.uint16)] += np.frombuffer(length, np.uint32)
+        if now is not None:
+            yield solve(doc, n, count)
+
+    return run
+
+
+def _grams(k: int):
+    """(doc_id, n, gram) for each n-gram of each set."""
+
+    def run(batches):
+        import numpy as np
+        import pyarrow as pa
+
+        from tailsieve.llm import kernels as K
+
+        for batch in chunks(batches):
+            sets = list(_sets(batch, k))
+            n = np.array([len(s) for s in sets], np.int64)
+            doc = np.repeat(batch.column("doc_id").to_numpy(zero_copy_only=False), n)
+            gram, size = K.signed(np.concatenate(sets)), np.repeat(n, n)
+            for at in range(0, len(gram), 100_000):
+                yield pa.record_batch([pa.array(x[at : at + 100_000]) for x in (doc, size, gram)], ["doc_id", "n", "gram"])
 
     return run
 
@@ -255,6 +333,11 @@ def _verify(num: int, den: int):
     return run
 
 
+def _texts(docs: DataFrame, some: DataFrame) -> DataFrame:
+    """The documents with ids in some (saved); 20 MB of ids at most are broadcast, beyond, both sides are shuffled."""
+    return docs.join(F.broadcast(some) if some.count() <= 1_000_000 else some, "doc_id")
+
+
 def jaccard_components(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100) -> DataFrame:
     """(doc_id, n_shingles, component_id) for each row of docs (doc_id, text).
 
@@ -267,28 +350,38 @@ def jaccard_components(docs: DataFrame, k: int = 3, num: int = 90, den: int = 10
     """
     spark = docs.sparkSession
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    rows = docs.mapInArrow(_sketch(k, num, den), "kind int, key long, key2 long, doc long, n long")
-    key2 = F.when(F.col("kind") == 2, F.col("doc")).otherwise(F.col("key2"))
-    key2_kept = F.col("key2")
-    least = F.min("doc").over(Window.partitionBy("kind", "key", "k2"))
-    made = rows.withColumn("k2", key2).withColumn("m", least).where("kind <> 1 or m <> doc").select("kind", "key", key2_kept, "doc", "n", "m")
-    made = saved(made, "sketch", by=["kind"])
+    chars = docs.agg(F.sum(F.length("text"))).first()[0] or 0
+    fragments = int(chars // 6 // RANGE + 1)
+    rows = docs.mapInArrow(_sketch(k, fragments), SCHEMA)
+    dealt = F.when(F.col("kind") == 2, F.pmod(F.xxhash64("doc"), F.lit(1 << 20))).otherwise(F.col("key2"))
+    rows = rows.repartition(partitions(spark, chars / 6 * 4.5), dealt).sortWithinPartitions("kind", "key2")
+    made = saved(rows.mapInArrow(_shared, SCHEMA), "sketch", by=["kind"])
     release(spark)
-    # distinct: a local representative can stand for its set once only
-    to_class = made.where("kind = 0").select(F.col("doc").alias("local"), "key", "m").distinct()
-    member = made.where("kind = 2").select("doc", "n", "key", F.col("key2").alias("local")).join(to_class, ["local", "key"], "left").select("doc", "n", F.coalesce("m", "doc").alias("rep"))
+    # the least id stands for all documents with its set
+    class_of = made.where("kind = 2 and n > 0").groupBy("key", "key2").agg(F.min("doc").alias("m"))
+    member = made.where("kind = 2").select("doc", "n", "key", "key2").join(class_of, ["key", "key2"], "left").select("doc", "n", F.coalesce("m", "doc").alias("rep"))
     member = saved(member, "member")
-    # a node is a set at one size class: what only other sizes share joins no two of them
-    node = lambda doc: F.struct(F.col("n").cast("int").alias("layer"), F.col(doc).alias("doc"))
-    edges = made.where("kind = 1").select(node("doc").alias("u"), node("m").alias("v")).union(made.where("kind = 3").select(node("doc").alias("u"), node("key2").alias("v")))
-    block = components(edges)
-    # only representatives are compared; a block with one of them has no pair
-    reps = member.where("n > 0").select("doc", "rep").distinct()
-    inside = block.join(reps, block["id.doc"] == reps["doc"]).select("comp", F.col("rep").alias("doc_id")).distinct()
+    by_slice = made.where("kind in (5, 6)").select("kind", "key", "at", "len", "low").repartition("key").sortWithinPartitions("key", "kind")
+    alive = by_slice.mapInArrow(_survivors(num, den), "doc_id long")
+    # a task's own representative of a set that has a smaller id elsewhere leads to that one
+    alive = saved(alive.join(member, F.col("doc_id") == F.col("doc")).select(F.col("rep").alias("doc_id")).distinct(), "alive")
+    grams = _texts(docs, alive).mapInArrow(_grams(k), "doc_id long, n long, gram long")
+    grams = saved(grams, "grams")
+    often = grams.groupBy("gram").agg(F.count("*").alias("df")).where("df > 1")
+    least = F.ceil(F.col("n") * num / den).cast("long")
+    # n-grams of one set only come first in the order: they shorten what is left of the prefix
+    shared = grams.join(often, "gram")
+    # (rows that repeat an id and a size share a partition, which only makes the prefix longer)
+    place = F.row_number().over(Window.partitionBy("doc_id", "n").orderBy("df", "gram"))
+    alone = F.col("n") - F.count("*").over(Window.partitionBy("doc_id", "n"))
+    prefix = shared.select("doc_id", "gram", (place + alone).alias("place"), least.alias("least"), "n").where("place <= n - least + 1")
+    prefix = saved(prefix.select("doc_id", "gram"), "prefix")
+    star = prefix.groupBy("gram").agg(F.min("doc_id").alias("m"), F.count("*").alias("c")).where("c > 1")
+    block = components(prefix.join(star, "gram").select(F.col("doc_id").alias("u"), F.col("m").alias("v")))
+    inside = block.select("comp", F.col("id").alias("doc_id"))
     size = inside.groupBy("comp").agg(F.count("*").alias("b")).where("b > 1")
     inside = saved(inside.join(size, "comp").select("doc_id", F.xxhash64("comp").alias("block"), F.ceil(F.col("b") / TILE).cast("int").alias("tiles")), "blocks")
-    few = inside.count() <= 1_000_000  # 20 MB at most; beyond, both sides are shuffled
-    text = docs.join(F.broadcast(inside) if few else inside, "doc_id")
+    text = _texts(docs, inside)
     sets = text.mapInArrow(_blobs(k), "doc_id long, block long, tiles int, n long, set binary")
     t = F.pmod(F.xxhash64("doc_id"), F.col("tiles")).cast("int")
     tiled = sets.withColumn("t", t).withColumn("o", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1)))
