@@ -136,6 +136,67 @@ def test_jaccard_join(docs, empty):
     assert jaccard_join.jaccard_components(empty).count() == 0
 
 
+def brute_components(rows, k, num, den):
+    """(n, smallest reachable id) of each id by comparing all pairs of sets."""
+
+    def grams(t):
+        w = words("".join(c.lower() if "A" <= c <= "Z" else c for c in t or ""))
+        return frozenset(tuple(w[i : i + k]) for i in range(max(1, len(w) - k + 1))) if w else frozenset()
+
+    s = sorted((i, grams(t)) for i, t in rows)
+    comp = {i: i for i, _ in s}
+
+    def find(i):
+        while comp[i] != i:
+            i = comp[i]
+        return i
+
+    for at, (i, a) in enumerate(s):
+        for j, b in s[at + 1 :]:
+            if a and b and len(a) * den >= num * len(b) and len(b) * den >= num * len(a):
+                both = len(a & b)
+                if den * both >= num * (len(a) + len(b) - both):
+                    x, y = find(i), find(j)
+                    comp[max(x, y)] = min(x, y)
+    return {i: (len(a), find(i)) for i, a in s}
+
+
+def test_jaccard_join_of_near_copies_with_shared_passages(spark, monkeypatch):
+    passage = sentence(40)
+    rows = []
+    for family in range(12):
+        base = sentence(R.choice((4, 6, 25, 120))).split()
+        for copy in range(R.choice((1, 3, 9))):
+            w = list(base)
+            for _ in range(R.randrange(1 + len(w) // 8)):
+                w[R.randrange(len(w))] = f"edit{R.randrange(50)}"
+            rows.append((len(rows) + 5, " ".join(w) + (" " + passage if family % 2 else "")))
+    rows += [(500 + i, passage) for i in range(3)] + [(600, None), (601, " ")]
+    monkeypatch.setattr(jaccard_join, "RANGE", 1 << 10)
+    for k, num in ((5, 80), (3, 90), (1, 50)):
+        df = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
+        got = {r.doc_id: (r.n_shingles, r.component_id) for r in jaccard_join.jaccard_components(df, k=k, num=num).collect()}
+        assert got == brute_components(rows, k, num, 100)
+
+
+def test_jaccard_join_of_a_whole_table(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in jaccard_join.jaccard_components(docs, k=5, num=80).collect()}
+    assert got == brute_components([tuple(r) for r in docs.collect()], 5, 80, 100)
+
+
+def test_a_slice_counts_what_it_shares():
+    import numpy as np
+
+    a, b, c = (np.array(x, np.uint64) << np.uint64(40) for x in ([1, 2, 3], [3, 4], [5]))
+    parts = list(jaccard_join._slice([a, b, c], [10, 11, 12], 7, 4))
+    head, part = parts[0].to_pylist()[0], parts[1].to_pylist()
+    assert np.frombuffer(head["at"], np.int64).tolist() == [10, 11, 12]
+    assert np.frombuffer(head["low"], np.int64).tolist() == [1, 1, 0]  # the third gram occurs twice
+    assert sum(np.frombuffer(r["len"], np.uint32).sum() for r in part) == 4
+    assert sum(len(r["low"]) // 4 for r in part) == 5
+
+
 def test_links_of_many_sets():
     import numpy as np
 
