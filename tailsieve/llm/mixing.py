@@ -17,7 +17,11 @@ from tailsieve.llm.common import WORD, documents, saved
 
 WEIGHTS = (5, 2, 1)
 SHARE, CAP = 1.5, 2.0
-NEWTON_STEPS, FILLS = 40, 3
+NEWTON_STEPS = 40
+#: Documents a source that the SQL below fills up with; mix() has no such bound.
+FILLS = 3
+#: Parts in which documents of one size are ranked before the best of all parts are.
+RANK_PARTS = 64
 #: Sources up to which the table of sources is broadcast (some 20 MB); beyond it is joined.
 MOST_BROADCAST = 100_000
 
@@ -47,6 +51,32 @@ def source_targets(sources: DataFrame, weights=WEIGHTS, share: float = SHARE, ca
     return s.select("source", "source_size", F.least("most", F.col("w") * F.coalesce(level, F.lit(float("inf")))).alias("target"))
 
 
+def fill(docs: DataFrame) -> DataFrame:
+    """The rows of docs (source, doc_id, size, gap) that fill each source's gap: the largest that fits, by smallest id, until none fits.
+
+    Sizes are taken in falling order, as many documents of each as fit. Only of a size that is
+    not taken whole, at most one per halving of the gap, documents are ranked: first in parts
+    by hash of the id, then the best of all parts.
+    """
+    classes = docs.groupBy("source", "size").agg(F.count("*").alias("n"), F.first("gap").alias("gap"))
+    lists = classes.groupBy("source").agg(F.first("gap").alias("gap"), F.sort_array(F.collect_list(F.struct("size", "n")), asc=False).alias("sizes"))
+    start = F.struct(F.col("gap").alias("gap"), F.array().cast("array<struct<size: bigint, n: bigint, m: bigint>>").alias("picks"))
+
+    def take(state, c):
+        m = F.least(c["n"], F.floor(state["gap"] / c["size"]))
+        picks = F.when(m > 0, F.concat(state["picks"], F.array(F.struct(c["size"].alias("size"), c["n"].alias("n"), m.alias("m"))))).otherwise(state["picks"])
+        return F.struct((state["gap"] - m * c["size"]).alias("gap"), picks.alias("picks"))
+
+    picks = lists.select("source", F.explode(F.aggregate("sizes", start, take)["picks"]).alias("p"))
+    picks = saved(picks.select(F.col("source").alias("_s"), F.col("p.size").alias("_z"), "p.n", "p.m"), "picks")
+    small = picks.count() <= MOST_BROADCAST
+    found = docs.join(F.broadcast(picks) if small else picks, (F.col("size") == F.col("_z")) & F.col("source").eqNullSafe(F.col("_s")))
+    part = F.pmod(F.xxhash64("doc_id"), F.lit(RANK_PARTS))
+    ranked = found.where("m < n").withColumn("k", F.row_number().over(Window.partitionBy("source", "size", part).orderBy("doc_id"))).where("k <= m")
+    ranked = ranked.withColumn("k", F.row_number().over(Window.partitionBy("source", "size").orderBy("doc_id"))).where("k <= m")
+    return found.where("m = n").select("source", "doc_id").unionByName(ranked.select("source", "doc_id"))
+
+
 def mix(docs: DataFrame, weights=WEIGHTS, share: float = SHARE, cap: float = CAP) -> DataFrame:
     """docs with size, source_size, target, rate, copies and taken (copies * size).
 
@@ -91,21 +121,20 @@ def mix(docs: DataFrame, weights=WEIGHTS, share: float = SHARE, cap: float = CAP
     running = F.col("done") + F.sum("size").over(Window.partitionBy("source").orderBy("u", "doc_id"))
     last = inside.withColumn("upto", running).where("upto <= rest").groupBy("source").agg(F.max(F.struct("u", "doc_id")).alias("until"), F.max("upto").alias("upto"))
     t = last.select(F.col("source").alias("_s"), "until", "upto")
-    cut = state.join(t, F.col("source").eqNullSafe(F.col("_s")), "left").select("source", "cell", "until", (F.col("rest") - F.coalesce("upto", "done")).alias("gap"), F.array().cast("array<long>").alias("fill"))
+    cut = state.join(t, F.col("source").eqNullSafe(F.col("_s")), "left").select("source", "cell", "until", (F.col("rest") - F.coalesce("upto", "done")).alias("gap"))
     cut = saved(cut, "cut")
     prefix = (level2 < F.col("cell")) | ((level2 == F.col("cell")) & F.coalesce(F.struct("u", "doc_id") <= F.col("until"), F.lit(False)))
-    # what is still open goes to the largest documents that fit
-    for _ in range(FILLS):
-        rest = with_source(sized.where("doc_id is not null"), cut, "cell", "until", "gap", "fill").where(~prefix & (F.col("size") > 0) & (F.col("size") <= F.col("gap")) & ~F.array_contains("fill", F.col("doc_id").cast("long")))
-        best = rest.groupBy("source").agg(F.max(F.struct("size", (-F.col("doc_id").cast("long")).alias("d"))).alias("b"))
-        t = best.select(F.col("source").alias("_s"), "b")
-        cut = cut.join(t, F.col("source").eqNullSafe(F.col("_s")), "left")
-        cut = cut.select("source", "cell", "until", (F.col("gap") - F.coalesce("b.size", F.lit(0))).alias("gap"), F.when(F.col("b").isNull(), F.col("fill")).otherwise(F.concat("fill", F.array(-F.col("b.d")))).alias("fill"))
-        cut = saved(cut, "cut")
-    table = cut.join(sources.select(F.col("source").alias("_s"), "source_size", "target", "rate", "base"), F.col("source").eqNullSafe(F.col("_s"))).drop("_s")
+    # what is still open goes to the largest documents that fit, until none does; rows of one id go together
+    open_docs = with_source(sized.where("doc_id is not null"), cut, "cell", "until", "gap").where(~prefix)
+    open_docs = open_docs.groupBy("source", "doc_id").agg(F.sum("size").alias("size"), F.first("gap").alias("gap"))
+    open_docs = saved(open_docs.where("size > 0 and size <= gap").select("source", "doc_id", "size", "gap"), "open")
+    ids = saved(fill(open_docs), "fill").select(F.col("source").alias("_s"), F.col("doc_id").alias("_d"), F.lit(True).alias("filled"))
+    few = ids.count() <= MOST_BROADCAST
+    table = cut.join(sources.select(F.col("source").alias("_s"), "source_size", "target", "rate", "base"), F.col("source").eqNullSafe(F.col("_s"))).drop("_s", "gap")
     rows = docs.select(*keep).withColumn("size", size).withColumn("u", u)
-    out = with_source(rows, saved(table, "mix"), "source_size", "target", "rate", "base", "cell", "until", "fill")
-    extra = prefix | F.coalesce(F.array_contains("fill", F.col("doc_id").cast("long")), F.lit(False))
+    out = with_source(rows, saved(table, "mix"), "source_size", "target", "rate", "base", "cell", "until")
+    out = out.join(F.broadcast(ids) if few else ids, (F.col("doc_id") == F.col("_d")) & F.col("source").eqNullSafe(F.col("_s")), "left")
+    extra = prefix | F.coalesce("filled", F.lit(False))
     out = out.withColumn("copies", (F.col("base") + extra.cast("long")).cast("long"))
     return out.select(*keep, "size", "source_size", "target", "rate", "copies", (F.col("copies") * F.col("size")).alias("taken"))
 

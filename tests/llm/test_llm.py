@@ -241,6 +241,38 @@ def test_mixing(docs, empty):
     assert mixing.mix(empty).count() == 0
 
 
+def test_mixing_fills_until_nothing_fits(spark):
+    """A long document that does not fit must not keep the short ones behind it out; equal sizes and null sources included."""
+    sizes = [1500] + [7] * 150 + [3] * 40 + [11] * 9
+    rows = [(i, " ".join(["w"] * n), None if i % 2 else "s") for i, n in enumerate(sizes)]
+    # even ids: the long document, 1500 of about 2100 words, wanted 0.6 times; odd ids: short ones only
+    d = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    out = mixing.mix(d, weights=(1,), share=0.6, cap=2.0).collect()
+    assert {r.doc_id for r in out} == set(range(len(sizes)))
+    for s in ("s", None):
+        mine = [r for r in out if r.source == s]
+        base = min(r.copies for r in mine)
+        gap = mine[0].target - sum(r.taken for r in mine)
+        assert -0.01 <= gap and not [r for r in mine if r.copies == base and 0 < r.size <= gap - 0.01]
+        assert max(r.copies for r in mine) <= base + 1
+
+
+def test_fill_equals_one_by_one(spark):
+    rand = random.Random(3)
+    rows = [(s, i * 2 + (s == "b"), rand.choice([1, 2, 5, 9, 40, 333]), g) for s, g in (("a", 512.001), ("b", 77.001), (None, 3.5)) for i in range(60)]
+    rows += [("hot", 10_000 + i, 4, 4 * 70 + 1.001) for i in range(500)]
+    got = mixing.fill(spark.createDataFrame(rows, "source string, doc_id long, size long, gap double").where("size <= gap")).collect()
+    want = []
+    for s in ("a", "b", None, "hot"):
+        left, gap = [(z, -i) for t, i, z, _ in rows if t == s], next(g for t, _, _, g in rows if t == s)
+        while fits := [x for x in left if x[0] <= gap]:
+            best = max(fits)
+            left.remove(best)
+            gap -= best[0]
+            want.append((s, -best[1]))
+    assert sorted(map(str, map(tuple, got))) == sorted(map(str, want)) and len(got) > 80
+
+
 def test_minhash(docs, empty):
     rows = {r.doc_id: r for r in minhash.fingerprints(docs, 1e4).collect()}
     t = [x or "" for x in TEXTS]
