@@ -1,6 +1,6 @@
 """Stupid-backoff scores computed relationally over count tables partitioned by hash.
 
-Documents are dealt to blocks. A block explodes its n-grams of each order, and sends
+Documents are dealt to blocks. A block explodes its n-grams, one order at a time, and sends
 each distinct one once, with its count, to the hash bucket it belongs to; rows hold the
 sorted n-grams of one block and bucket as an array, packed. A bucket sums the counts of
 all blocks (its part of the count table) and joins them to the same rows, which go back
@@ -15,6 +15,8 @@ from pyspark.sql import functions as F
 from tailsieve.llm.common import documents, partitions, release, saved, trim
 
 ORDER, ALPHA, MIN_COUNT = 2, 0.4, 2
+#: What op4 runs with: trigrams, and no n-gram is struck from the tables.
+OP4_ORDER, OP4_MIN_COUNT = 3, 1
 BLOCK_BYTES = 8e6
 
 
@@ -80,7 +82,7 @@ def unpack(blob: bytes):
     return np.cumsum(np.concatenate((head, wide.view("<u8").ravel())))
 
 
-def _count(order: int, buckets: int):
+def _count(k: int, buckets: int):
     def run(batches):
         import zlib
 
@@ -91,15 +93,12 @@ def _count(order: int, buckets: int):
 
         names = ["blk", "ord", "bucket", "grams", "counts"]
         for blk, t in _groups(batches, "blk"):
-            grams, _ = _grams(t.column("text"), order)
-            for k, (_, h) in enumerate(grams, 1):
-                if not len(h):
-                    continue
-                keys, n = np.unique(h, return_counts=True)
-                cut = np.searchsorted((keys >> K.U(32)) * K.U(buckets) >> K.U(32), np.arange(buckets + 1, dtype=K.U))
-                for b in np.flatnonzero(np.diff(cut)).tolist():
-                    part = slice(cut[b], cut[b + 1])
-                    yield pa.record_batch([pa.array([blk], pa.int64()), pa.array([k], pa.int32()), pa.array([b], pa.int32()), pa.array([pack(keys[part])], pa.binary()), pa.array([zlib.compress(n[part].astype("<u4").tobytes(), 1)], pa.binary())], names)
+            h = _grams(t.column("text"), k)[0][-1][1]
+            keys, n = np.unique(h, return_counts=True)
+            cut = np.searchsorted((keys >> K.U(32)) * K.U(buckets) >> K.U(32), np.arange(buckets + 1, dtype=K.U))
+            for b in np.flatnonzero(np.diff(cut)).tolist():
+                part = slice(cut[b], cut[b + 1])
+                yield pa.record_batch([pa.array([blk], pa.int64()), pa.array([k], pa.int32()), pa.array([b], pa.int32()), pa.array([pack(keys[part])], pa.binary()), pa.array([zlib.compress(n[part].astype("<u4").tobytes(), 1)], pa.binary())], names)
 
     return run
 
@@ -180,10 +179,13 @@ def backoff_scores(docs: DataFrame, bytes_in: float, order: int = ORDER, alpha:
     buckets = partitions(spark, bytes_in, 16e6)
     rows = docs.select(F.pmod(F.xxhash64(F.col("doc_id").cast("long")), F.lit(blocks)).alias("blk"), F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     by_block = rows.select("blk", "text").repartition(blocks, "blk").sortWithinPartitions("blk")
-    counted = by_block.mapInArrow(_count(order, buckets), "blk long, ord int, bucket int, grams binary, counts binary")
-    cells = counted.withColumn("cell", F.col("ord") * buckets + F.col("bucket")).repartition(buckets, "cell").sortWithinPartitions("cell")
-    totals = saved(cells.mapInArrow(_total(min_count), "blk long, ord int, bucket int, totals binary"), "totals")
-    release(spark)
+    totals = None
+    for k in range(1, order + 1):  # one order after the other, so that only its n-grams lie on disk
+        counted = by_block.mapInArrow(_count(k, buckets), "blk long, ord int, bucket int, grams binary, counts binary")
+        cells = counted.withColumn("cell", F.col("ord") * buckets + F.col("bucket")).repartition(buckets, "cell").sortWithinPartitions("cell")
+        part = saved(cells.mapInArrow(_total(min_count), "blk long, ord int, bucket int, totals binary"), "totals")
+        totals = totals.unionByName(part) if totals is not None else part
+        release(spark)
     both = rows.select("blk", "doc_id", "text", F.lit(None).cast("int").alias("ord"), F.lit(None).cast("int").alias("bucket"), F.lit(None).cast("binary").alias("totals"))
     both = both.unionByName(totals, allowMissingColumns=True).repartition(blocks, "blk").sortWithinPartitions("blk")
     scored = saved(both.mapInArrow(_score(order, alpha), "doc_id long, n_words long, n_unigram long, raw double"), "scores")
@@ -195,7 +197,7 @@ def backoff_scores(docs: DataFrame, bytes_in: float, order: int = ORDER, alpha:
 
 def op4_backoff_scores(spark, sf_dir: str) -> DataFrame:
     docs = documents(spark, sf_dir)
-    out = backoff_scores(docs, docs.agg(F.sum("n_chars")).first()[0] or 0)
+    out = backoff_scores(docs, docs.agg(F.sum("n_chars")).first()[0] or 0, OP4_ORDER, min_count=OP4_MIN_COUNT)
     return out.select("doc_id", "n_words", "n_unigram", F.round("log_score", 4).alias("log_score"))
 
 

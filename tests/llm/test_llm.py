@@ -227,6 +227,43 @@ def test_backoff(docs, empty):
     assert backoff.backoff_scores(empty, 0).count() == 0
 
 
+def test_backoff_query_counts_all_trigrams(spark, docs, tmp_path):
+    """The registered query against brute force over all n-grams up to three words, single ones too."""
+    import math
+    from collections import Counter
+
+    docs.write.parquet(f"{tmp_path}/documents.parquet")
+    w = {i * 3: words(t) for i, t in enumerate(TEXTS)}
+    n = [Counter(tuple(v[j : j + k]) for v in w.values() for j in range(len(v) - k + 1)) for k in (1, 2, 3)]
+    total = sum(n[0].values())
+    got = {r.doc_id: (r.n_words, r.n_unigram, r.log_score) for r in backoff.op4_backoff_scores(spark, str(tmp_path)).collect()}
+    for i, v in w.items():
+        s = 0.0
+        for j in range(len(v)):
+            g = tuple(v[max(0, j - 2) : j + 1])
+            s += math.log(n[len(g) - 1][g] / (n[len(g) - 2][g[:-1]] if j else total))
+        assert got[i][:2] == (len(v), min(1, len(v))) and abs(got[i][2] - s) < 1e-3
+
+
+def test_backoff_of_order_three(docs):
+    """Steps back word by word where n-grams are struck."""
+    import math
+    from collections import Counter
+
+    w = {i * 3: words(t) for i, t in enumerate(TEXTS)}
+    n = [Counter(tuple(v[j : j + k]) for v in w.values() for j in range(len(v) - k + 1)) for k in (1, 2, 3)]
+    total = sum(n[0].values())
+
+    def share(g):
+        if len(g) == 1:
+            return n[0][g] / total
+        return n[len(g) - 1][g] / n[len(g) - 2][g[:-1]] if n[len(g) - 1][g] >= 2 else 0.4 * share(g[1:])
+
+    got = {r.doc_id: r.log_score for r in backoff.backoff_scores(docs, 1e4, order=3).collect()}
+    for i, v in w.items():
+        assert abs(got[i] - sum(math.log(share(tuple(v[max(0, j - 2) : j + 1]))) for j in range(len(v)))) < 1e-6
+
+
 def test_mixing(docs, empty):
     rows = mixing.mix(docs).collect()
     assert len(rows) == len(TEXTS)
