@@ -202,13 +202,14 @@ def _(spark, d):
 e AS (SELECT a.vec_id AS a, b.vec_id AS b FROM embeddings a JOIN embeddings b ON a.label = b.label AND a.vec_id < b.vec_id WHERE b.vec_id < 64)
 SELECT p.i - 1 AS component, round(sum((p.x - q.x) * (p.x - q.x)) / 2, 4) AS value FROM e JOIN v p ON p.vec_id = a JOIN v q ON q.vec_id = b AND q.i = p.i WHERE p.i > 4 GROUP BY p.i""")
 def _(spark, d):
-    """The graph term of each tail component: rows are vectors, linked when they share a label."""
-    e = table(spark, d, "embeddings").where("vec_id < 64")
-    v = e.select("vec_id", "label", F.posexplode(doubles("embedding")).alias("component", "x")).where("component >= 4")
-    a = v.select("label", "component", F.col("vec_id").alias("i"), F.col("x").alias("xi"))
-    b = v.select("label", "component", F.col("vec_id").alias("j"), F.col("x").alias("xj"))
-    pairs = a.join(b, ["label", "component"]).where("i < j")
-    return pairs.groupBy(F.col("component").cast("long").alias("component")).agg(F.round(F.sum((F.col("xi") - F.col("xj")) * (F.col("xi") - F.col("xj"))) / 2, 4).alias("value"))
+    """The graph term of each tail component: rows are vectors, linked when they share a label.
+
+    The squared differences of all n(n-1)/2 pairs of a label sum up to n * n times its variance, so no pair is made.
+    """
+    v = table(spark, d, "embeddings").where("label is not null").select("label", F.posexplode(doubles("embedding")).alias("component", "x")).where("component >= 4")
+    n = F.count("x").cast("double")
+    by_label = v.groupBy("label", F.col("component").cast("long").alias("component")).agg(n.alias("n"), (n * n * F.var_pop("x")).alias("pairs")).where("n > 1")
+    return by_label.groupBy("component").agg(F.round(F.sum("pairs") / 2, 4).alias("value"))
 
 
 _EMB = "WITH v AS (SELECT vec_id % 50 AS g, vec_id AS source_id, unnest(list_transform(embedding, lambda x: x::DOUBLE)) AS x, unnest(generate_series(0, 63)) AS c FROM embeddings), s AS (SELECT g, source_id, sum(abs(x)) / count(*) AS raw FROM v WHERE c >= 4 GROUP BY g, source_id)"

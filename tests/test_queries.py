@@ -35,6 +35,18 @@ def test_query_equals_sql(spark, duck, name):
     assert rounded(got) == rounded(want)
 
 
+def test_graph_term_links_all_vectors(spark, duck):
+    """Against numpy over every pair of the whole table."""
+    import numpy as np
+
+    label, v = map(np.array, zip(*duck.execute("select label, embedding::DOUBLE[] from embeddings").fetchall()))
+    i, j = np.triu_indices(len(v), 1)
+    linked = label[i] == label[j]
+    want = np.square(v[i[linked]] - v[j[linked]]).sum(0)[4:] / 2
+    got = {r.component: r.value for r in registry.queries()["m08_graph_term"](spark, SF).collect()}
+    assert sorted(got) == list(range(4, 64)) and all(abs(got[c] - want[c - 4]) < 1e-3 for c in got)
+
+
 def test_every_oracle_has_its_query():
     assert set(registry.oracle_sql()) <= set(registry.queries())
 
