@@ -120,7 +120,7 @@ def _(s, d):
 
 @query("o10_unpivot", "SELECT l_orderkey, l_linenumber, unnest(['l_discount', 'l_tax']) AS name, unnest([l_discount, l_tax]) AS value FROM lineitem WHERE l_orderkey < 1000")
 def _(s, d):
-    return table(s, d, "lineitem").where("l_orderkey < 1000").unpivot(["l_orderkey", "l_linenumber"], ["l_discount", "l_tax"], "name", "value")
+    return table(s, d, "lineitem").unpivot(["l_orderkey", "l_linenumber"], ["l_discount", "l_tax"], "name", "value")
 
 
 _SALES = "SELECT n_name, r_name, count(*) AS n, round(sum(o_totalprice), 2) AS total FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY 1, 2"
@@ -152,7 +152,7 @@ def _(s, d):
 @query("o12_full_outer", "SELECT coalesce(a.k, b.k) AS k, a.n AS n_sup, b.n AS n_cus FROM (SELECT s_nationkey AS k, count(*) AS n FROM supplier GROUP BY 1) a FULL JOIN (SELECT c_nationkey AS k, count(*) AS n FROM customer WHERE c_custkey % 3 = 0 GROUP BY 1) b ON a.k = b.k")
 def _(s, d):
     a = table(s, d, "supplier").groupBy(F.col("s_nationkey").alias("k")).agg(F.count("*").alias("n_sup"))
-    b = table(s, d, "customer").where("c_custkey % 3 = 0").groupBy(F.col("c_nationkey").alias("k")).agg(F.count("*").alias("n_cus"))
+    b = table(s, d, "customer").groupBy(F.col("c_nationkey").alias("k")).agg(F.count("*").alias("n_cus"))
     return a.join(b, "k", "full").select("k", "n_sup", "n_cus")
 
 

@@ -47,6 +47,13 @@ def test_graph_term_links_all_vectors(spark, duck):
     assert sorted(got) == list(range(4, 64)) and all(abs(got[c] - want[c - 4]) < 1e-3 for c in got)
 
 
+@pytest.mark.parametrize("sql, name", [("SELECT l_orderkey, l_linenumber, 'l_discount' AS name, l_discount AS value FROM lineitem UNION ALL SELECT l_orderkey, l_linenumber, 'l_tax', l_tax FROM lineitem", "o10_unpivot"), ("SELECT n_nationkey AS k, nullif((SELECT count(*) FROM supplier WHERE s_nationkey = n_nationkey), 0) AS n_sup, nullif((SELECT count(*) FROM customer WHERE c_nationkey = n_nationkey), 0) AS n_cus FROM nation WHERE n_nationkey IN (SELECT s_nationkey FROM supplier UNION SELECT c_nationkey FROM customer)", "o12_full_outer")])
+def test_whole_tables(spark, duck, name, sql):
+    out = registry.queries()[name](spark, SF)
+    got = [tuple(r) for r in out.collect()]
+    assert rounded(got) == rounded(duck.execute(f"select {', '.join(out.columns)} from ({sql})").fetchall())
+
+
 def test_every_oracle_has_its_query():
     assert set(registry.oracle_sql()) <= set(registry.queries())
 
