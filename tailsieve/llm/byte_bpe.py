@@ -1,10 +1,12 @@
 """Byte-level BPE by monoid tree reduction.
 
-A piece (one match of the pattern) is encoded by halves. Two encoded neighbours are
-joined by encoding again a window of tokens around their border that grows until it
-provably stabilises: if the window's result begins and ends with a token of each side
-that did not change, every merge that the whole would make lies inside the two sides
-or inside the window (see join()). Decoding concatenates bytes up the same tree.
+A piece (one match of the pattern) is encoded by halves, down to single bytes and
+single ranks. Two encoded neighbours are joined by encoding again a window of tokens
+around their border that grows until it provably stabilises: if the window's result
+begins and ends with a token of each side that did not change, every merge that the
+whole would make lies inside the two sides or inside the window (see Ranks.join()).
+Short spans, windows and pairs of tokens come back all the time, so a worker remembers
+their results within a bound. Decoding concatenates bytes up a tree.
 """
 
 from __future__ import annotations
@@ -18,10 +20,12 @@ from pyspark.sql import functions as F
 
 from tailsieve.llm.common import chunks, documents
 
-#: Bytes below which a piece is encoded in one go.
-LEAF = 32
-#: Distinct pieces whose ids a Python worker remembers.
+#: Distinct pieces, spans and pairs of tokens whose results a Python worker remembers, each.
 MEMORY = 250_000
+#: Bytes of the longest piece or span that is remembered.
+SHORT = 64
+#: Children of a node of the decoding tree.
+FAN = 16
 
 
 def ranks_path() -> str:
@@ -78,45 +82,77 @@ def merge_all(piece: bytes, ranks: dict[bytes, int]) -> list[bytes]:
     return [t for t in tok if t is not None]
 
 
-def _settled(a: bytes, b: bytes, ranks: dict[bytes, int]) -> bool:
-    """Whether two tokens stay apart when only they are encoded: then no merge ever crosses their border."""
-    return merge_all(a + b, ranks) == [a, b] and a + b not in ranks
-
-
-def join(left: list[bytes], right: list[bytes], ranks: dict[bytes, int]) -> list[bytes]:
-    """Tokens of the concatenation of what two token lists spell.
-
-    A list of tokens is the encoding of its bytes if each two neighbours alone encode to
-    themselves. So it is enough to encode again a window around the border and to grow
-    it on a side until its outermost token and the untouched one beside it settle.
-    """
-    if not left or not right:
-        return left or right
-    i, j = 1, 1
-    while True:
-        window = merge_all(b"".join(left[-i:]) + b"".join(right[:j]), ranks)
-        more_left = i < len(left) and not _settled(left[-i - 1], window[0], ranks)
-        more_right = j < len(right) and not _settled(window[-1], right[j], ranks)
-        if not more_left and not more_right:
-            return left[: len(left) - i] + window + right[j:]
-        i, j = min(len(left), i * 2) if more_left else i, min(len(right), j * 2) if more_right else j
-
-
-def encode_piece(piece: bytes, ranks: dict[bytes, int]) -> list[bytes]:
-    if piece in ranks:
-        return [piece]
-    if len(piece) <= LEAF:
-        return merge_all(piece, ranks)
-    half = len(piece) // 2
-    return join(encode_piece(piece[:half], ranks), encode_piece(piece[half:], ranks), ranks)
+class Ranks:
+    """The merges of a vocabulary and the tree that encodes by them."""
+
+    def __init__(self, ranks: dict[bytes, int]):
+        self.ranks = ranks
+        self.spans: dict[bytes, list[bytes]] = {}
+        self.pairs: dict[tuple[bytes, bytes], bool] = {}
+        self.windows: dict[bytes, list[bytes]] = {}
+
+    def settled(self, a: bytes, b: bytes) -> bool:
+        """Whether two tokens stay apart when only they are encoded: then no merge ever crosses their border."""
+        known = self.pairs.get((a, b))
+        if known is None:
+            if len(self.pairs) > MEMORY:
+                self.pairs.clear()
+            known = self.pairs[a, b] = self.window(a + b) == [a, b]
+        return known
+
+    def window(self, span: bytes) -> list[bytes]:
+        """The tokens of a few neighbouring tokens' bytes, by merging."""
+        known = self.windows.get(span)
+        if known is None:
+            known = merge_all(span, self.ranks)
+            if len(span) <= SHORT:
+                if len(self.windows) > MEMORY:
+                    self.windows.clear()
+                self.windows[span] = known
+        return known
+
+    def join(self, left: list[bytes], right: list[bytes]) -> list[bytes]:
+        """Tokens of the concatenation of what two token lists spell.
+
+        A list of tokens is the encoding of its bytes if each two neighbours alone encode to
+        themselves. So two sides whose border settles are simply put together; otherwise it is
+        enough to encode again a window around the border and to grow it on a side until its
+        outermost token and the untouched one beside it settle.
+        """
+        if not left or not right:
+            return left or right
+        if self.settled(left[-1], right[0]):
+            return left + right
+        i, j = 1, 1
+        while True:
+            window = self.window(b"".join(left[-i:]) + b"".join(right[:j]))
+            more_left = i < len(left) and not self.settled(left[-i - 1], window[0])
+            more_right = j < len(right) and not self.settled(window[-1], right[j])
+            if not more_left and not more_right:
+                return left[: len(left) - i] + window + right[j:]
+            i, j = min(len(left), i * 2) if more_left else i, min(len(right), j * 2) if more_right else j
+
+    def encode(self, piece: bytes) -> list[bytes]:
+        """The tokens of a piece: a single rank or byte is a leaf, everything else joins its halves."""
+        if len(piece) <= 1 or piece in self.ranks:
+            return [piece] if piece else []
+        known = self.spans.get(piece)
+        if known is None:
+            half = len(piece) // 2
+            known = self.join(self.encode(piece[:half]), self.encode(piece[half:]))
+            if len(piece) <= SHORT:
+                if len(self.spans) > MEMORY:
+                    self.spans.clear()
+                self.spans[piece] = known
+        return known
 
 
 def decode_tree(ids: list[int], table: list[bytes]) -> bytes:
-    """Bytes of ids, concatenated up a balanced tree; leaves are runs of ids."""
-    if len(ids) <= 4096:
-        return b"".join([table[i] for i in ids])
-    half = len(ids) // 2
-    return decode_tree(ids[:half], table) + decode_tree(ids[half:], table)
+    """Bytes of ids: a leaf an id, each node the concatenation of its children, level by level."""
+    parts = [table[i] for i in ids]
+    while len(parts) > 1:
+        parts = [b"".join(parts[i : i + FAN]) for i in range(0, len(parts), FAN)]
+    return parts[0] if parts else b""
 
 
 class Codec:
@@ -124,6 +160,7 @@ class Codec:
         import regex
 
         self.ranks = load_ranks(path)
+        self.tree = Ranks(self.ranks)
         self.table = [b""] * (max(self.ranks.values()) + 1)
         for token, i in self.ranks.items():
             self.table[i] = token
@@ -132,17 +169,21 @@ class Codec:
 
     def packed(self, text: str) -> bytes:
         """Ids as little-endian unsigned 32-bit integers."""
+        return b"".join(self.pieces(text))
+
+    def pieces(self, text: str) -> list[bytes]:
+        """The same, piece by piece."""
         known, out = self.known, []
         if len(known) > MEMORY:
             known.clear()
         for piece in self.find(text):
             got = known.get(piece)
             if got is None:
-                got = array("I", [self.ranks[t] for t in encode_piece(piece.encode(), self.ranks)]).tobytes()
-                if len(piece) <= 64:
+                got = array("I", [self.ranks[t] for t in self.tree.encode(piece.encode())]).tobytes()
+                if len(piece) <= SHORT:
                     known[piece] = got
             out.append(got)
-        return b"".join(out)
+        return out
 
     def encode(self, text: str) -> list[int]:
         return array("I", self.packed(text)).tolist()
@@ -167,13 +208,16 @@ def _run(path: str, pat: str):
 
         codec = byte_bpe.codec_of(path, pat)
         for batch in chunks(batches):
-            n, ids_sha, text_sha = [], [], []
+            n, joined, ids_sha, text_sha = [], [], [], []
             for text in batch.column("text").to_pylist():
-                raw = codec.packed(text or "")
+                pieces = codec.pieces(text or "")
+                raw = b"".join(pieces)
                 n.append(len(raw) // 4)
+                joined.append(len(pieces) - list(map(len, pieces)).count(4))
                 ids_sha.append(hashlib.sha256(raw).hexdigest())
                 text_sha.append(hashlib.sha256(codec.decode(array("I", raw).tolist())).hexdigest())
-            yield pa.record_batch([batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(ids_sha, pa.string()), pa.array(text_sha, pa.string())], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
+            columns = [batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(ids_sha, pa.string()), pa.array(text_sha, pa.string()), pa.array(joined, pa.int64())]
+            yield pa.record_batch(columns, ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256", "n_joined"])
 
     return run
 
@@ -223,8 +267,12 @@ def decode(ids: DataFrame) -> DataFrame:
 
 
 def digests(docs: DataFrame) -> DataFrame:
-    """(doc_id, n_tokens, ids_sha256, decoded_sha256): encodes each text, decodes the ids, and digests both."""
-    return _narrow(docs).mapInArrow(_run(ranks_path(), pattern()), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    """(doc_id, n_tokens, ids_sha256, decoded_sha256, n_joined): encodes each text, decodes the ids, and digests both.
+
+    n_joined counts the pieces of several tokens, those that the tree puts together. Every row
+    is kept, repeated ids and null ids too; a null text counts as empty and has no ids.
+    """
+    return _narrow(docs).mapInArrow(_run(ranks_path(), pattern()), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string, n_joined long")
 
 
 def op9_byte_bpe(spark, sf_dir: str) -> DataFrame:

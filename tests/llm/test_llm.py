@@ -360,11 +360,29 @@ def test_byte_bpe(docs, empty):
     for t in TEXTS + ["".join(R.choice("aab") for _ in range(R.randint(30, 300))) for _ in range(100)]:
         ids = codec.encode(t or "")
         assert ids == ref.encode_ordinary(t or "") and codec.decode(ids) == (t or "").encode()
+    assert sum(r.n_joined for r in byte_bpe.digests(docs).collect()) > 100
     ids = byte_bpe.encode(docs)
     assert {r.doc_id: bytes(r.bytes) for r in byte_bpe.decode(ids).collect()} == {3 * i: (t or "").encode() for i, t in enumerate(TEXTS)}
     assert byte_bpe.digests(empty).count() == 0
 
 
+def test_tree_equals_library_on_hard_pieces():
+    """Pieces without borders, so that the tree alone cuts them; every token of the vocabulary stays whole."""
+    import tiktoken
+
+    ranks = byte_bpe.load_ranks(byte_bpe.ranks_path())
+    ref = tiktoken.Encoding("own", pat_str=r"(?s:.+)", mergeable_ranks=ranks, special_tokens={})
+    tree = byte_bpe.Ranks(ranks)
+    for t in R.sample([t for t in sorted(ranks) if len(t) > 1], 500):  # without its own rank a token is two tokens: it is reached by merging
+        assert len(byte_bpe.merge_all(t, {t[i:j]: r for i in range(len(t)) for j in range(i + 1, len(t) + 1) if t[i:j] != t and (r := ranks.get(t[i:j])) is not None})) == 2
+    for _ in range(300):
+        text = "".join(R.choice([" the", "ing", "aaaa", "er", "zq", "é", "漢", "  ", "1234", "ation", "x"]) for _ in range(R.randint(1, 200)))
+        assert [ranks[t] for t in tree.encode(text.encode())] == ref.encode_ordinary(text)
+    codec = byte_bpe.Codec(byte_bpe.ranks_path(), r"(?s:.+)")
+    long = "".join(R.choice("abc ") for _ in range(60_000))
+    assert codec.decode(codec.encode(long)) == long.encode() and codec.encode(long) == ref.encode_ordinary(long)
+
+
 def test_toxicity(spark, docs, empty):
     rows, labels = [], []
     for i in range(600):
