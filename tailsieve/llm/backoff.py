@@ -5,6 +5,11 @@ each distinct one once, with its count, to the hash bucket it belongs to; rows h
 sorted n-grams of one block and bucket as an array, packed. A bucket sums the counts of
 all blocks (its part of the count table) and joins them to the same rows, which go back
 to their blocks and meet the documents again; there scores are summed per document.
+
+A row exists only where a block has an n-gram of the bucket, so there are never more rows
+than distinct n-grams of blocks; a frequent n-gram is one entry a block, however often it
+occurs, so no bucket grows with it. By default a document is scored by what the others
+say: its own occurrences are taken off every count. Counts are whole, also those of 1.
 """
 
 from __future__ import annotations
@@ -14,10 +19,10 @@ from pyspark.sql import functions as F
 
 from tailsieve.llm.common import documents, partitions, release, saved, trim
 
-ORDER, ALPHA, MIN_COUNT = 2, 0.4, 2
-#: What op4 runs with: trigrams, and no n-gram is struck from the tables.
-OP4_ORDER, OP4_MIN_COUNT = 3, 1
+ORDER, ALPHA, MIN_COUNT = 3, 0.4, 1
 BLOCK_BYTES = 8e6
+#: Bytes of packed n-grams that go into one Arrow batch.
+BATCH_BYTES = 4 << 20
 
 
 def _groups(batches, key: str):
@@ -82,50 +87,66 @@ def unpack(blob: bytes):
     return np.cumsum(np.concatenate((head, wide.view("<u8").ravel())))
 
 
+def _batched(rows, names: list[str], kinds: list):
+    """Tuples whose last but one entry is a blob, gathered to Arrow batches of some size."""
+    import pyarrow as pa
+
+    held, size = [], 0
+    for row in rows:
+        held.append(row)
+        size += sum(len(x) for x in row if isinstance(x, bytes)) + 64
+        if size > BATCH_BYTES:
+            yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*held), kinds)], names)
+            held, size = [], 0
+    if held:
+        yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*held), kinds)], names)
+
+
 def _count(k: int, buckets: int):
-    def run(batches):
+    def cells(batches):
         import zlib
 
         import numpy as np
-        import pyarrow as pa
 
         from tailsieve.llm import kernels as K
 
-        names = ["blk", "ord", "bucket", "grams", "counts"]
         for blk, t in _groups(batches, "blk"):
             h = _grams(t.column("text"), k)[0][-1][1]
             keys, n = np.unique(h, return_counts=True)
             cut = np.searchsorted((keys >> K.U(32)) * K.U(buckets) >> K.U(32), np.arange(buckets + 1, dtype=K.U))
             for b in np.flatnonzero(np.diff(cut)).tolist():
                 part = slice(cut[b], cut[b + 1])
-                yield pa.record_batch([pa.array([blk], pa.int64()), pa.array([k], pa.int32()), pa.array([b], pa.int32()), pa.array([pack(keys[part])], pa.binary()), pa.array([zlib.compress(n[part].astype("<u4").tobytes(), 1)], pa.binary())], names)
+                yield blk, k, b, pack(keys[part]), zlib.compress(n[part].astype("<u4").tobytes(), 1)
+
+    def run(batches):
+        import pyarrow as pa
+
+        yield from _batched(cells(batches), ["blk", "ord", "bucket", "grams", "counts"], [pa.int64(), pa.int32(), pa.int32(), pa.binary(), pa.binary()])
 
     return run
 
 
-def _total(min_count: int):
-    def run(batches):
-        import zlib
+def _total(batches):
+    """The sums of a bucket's n-grams over all blocks, given back to each block's row."""
+    import zlib
 
-        import numpy as np
-        import pyarrow as pa
+    import numpy as np
+    import pyarrow as pa
 
+    def cells():
         for _, t in _groups(batches, "cell"):
             keys = [unpack(x) for x in t.column("grams").to_pylist()]
             n = np.concatenate([np.frombuffer(zlib.decompress(x), "<u4") for x in t.column("counts").to_pylist()])
             sizes = [len(k) for k in keys]
             _, at = np.unique(np.concatenate(keys), return_inverse=True)
-            total = np.bincount(at, n)
-            if t.column("ord")[0].as_py() > 1:
-                total[total < min_count] = 0
-            total = np.split(total[at].astype("<u8"), np.cumsum(sizes)[:-1])
-            for i, x in enumerate(total):
-                yield pa.record_batch([*(t.column(c).slice(i, 1).combine_chunks() for c in ("blk", "ord", "bucket")), pa.array([zlib.compress(x.tobytes(), 1)], pa.binary())], ["blk", "ord", "bucket", "totals"])
+            total = np.split(np.bincount(at, n)[at].astype("<u8"), np.cumsum(sizes)[:-1])
+            rows = zip(*(t.column(c).to_pylist() for c in ("blk", "ord", "bucket")))
+            yield from ((*r, zlib.compress(x.tobytes(), 1)) for r, x in zip(rows, total))
 
-    return run
+    yield from _batched(cells(), ["blk", "ord", "bucket", "totals"], [pa.int64(), pa.int32(), pa.int32(), pa.binary()])
 
 
-def _score(order: int, alpha: float):
+def _score(order: int, alpha: float, min_count: int, leave_out: bool):
     def run(batches):
         import zlib
 
@@ -143,12 +164,17 @@ def _score(order: int, alpha: float):
                 found.setdefault(k, {})[b] = x
             grams, counts = _grams(docs.column("text"), order)
             words = int(counts.sum())
+            row = np.repeat(np.arange(len(counts)), counts)
             count = []
             for k, (ends_here, h) in enumerate(grams, 1):
                 c = np.zeros(words)
                 if len(h):
-                    _, at = np.unique(h, return_inverse=True)
-                    c[ends_here] = np.concatenate([np.frombuffer(zlib.decompress(found[k][b]), "<u8") for b in sorted(found[k])])[at]
+                    keys, at = np.unique(h, return_inverse=True)
+                    total = np.concatenate([np.frombuffer(zlib.decompress(found[k][b]), "<u8") for b in sorted(found[k])])[at]
+                    if leave_out:
+                        _, same, own = np.unique(row[ends_here] * len(keys) + at, return_inverse=True, return_counts=True)
+                        total = total - own[same]
+                    c[ends_here] = total if k == 1 else np.where(total >= min_count, total, 0)
                 count.append(c)
             score = np.log(np.maximum(count[0], 1))  # log of the number of words is taken off at the end
             alone = np.ones(words, bool)
@@ -158,21 +184,21 @@ def _score(order: int, alpha: float):
                 score[here] += np.log(alpha)
                 score[hit] = np.log(count[k - 1][hit]) - np.log(count[k - 2][hit - 1])
                 alone[hit] = False
-            row = np.repeat(np.arange(len(counts)), counts)
-            yield pa.record_batch([docs.column("doc_id").combine_chunks(), pa.array(counts.astype(np.int64)), pa.array(np.bincount(row[alone], minlength=len(counts)).astype(np.int64)), pa.array(np.bincount(row, score, len(counts)))], ["doc_id", "n_words", "n_unigram", "raw"])
+            yield pa.record_batch([docs.column("doc_id").combine_chunks(), pa.array(counts.astype(np.int64)), pa.array(np.bincount(row[alone], minlength=len(counts)).astype(np.int64)), pa.array(np.bincount(row, score, len(counts)).astype(np.float64))], ["doc_id", "n_words", "n_unigram", "raw"])
 
     return run
 
 
-def backoff_scores(docs: DataFrame, bytes_in: float, order: int = ORDER, alpha: float = ALPHA, min_count: int = MIN_COUNT) -> DataFrame:
+def backoff_scores(docs: DataFrame, bytes_in: float, order: int = ORDER, alpha: float = ALPHA, min_count: int = MIN_COUNT, leave_out: bool = True) -> DataFrame:
     """(doc_id, n_words, n_unigram, log_score, mean_log) for each row of docs (doc_id, text).
 
-    Counts are those of the whole table; n-grams of two words and more that occur less than
-    min_count times are not in the tables. S(word | context) is the relative count where the
-    n-gram is known, else alpha times S with a context shorter by a word, down to the word's
-    share of all words. log_score sums over the document's words, n_unigram counts words
-    scored without context. Null and wordless texts have 0 words, score 0, mean null. Every
-    row counts, repeated ids too; other columns are ignored.
+    Counts are those of the whole table, less the row's own occurrences if leave_out; n-grams
+    of two words and more with a count below min_count are unknown. S(word | context) is the
+    relative count where the n-gram is known, else alpha times S with a context shorter by a
+    word, down to the word's share of all words (a word with no count has one occurrence).
+    log_score sums over the document's words, n_unigram counts words scored without context.
+    Null and wordless texts have 0 words, score 0, mean null. Every row counts, repeated ids
+    too; other columns are ignored.
     """
     spark = docs.sparkSession
     blocks = int(max(1, bytes_in // BLOCK_BYTES + 1))
@@ -183,34 +209,36 @@ def backoff_scores(docs: DataFrame, bytes_in: float, order: int = ORDER, alpha:
     for k in range(1, order + 1):  # one order after the other, so that only its n-grams lie on disk
         counted = by_block.mapInArrow(_count(k, buckets), "blk long, ord int, bucket int, grams binary, counts binary")
         cells = counted.withColumn("cell", F.col("ord") * buckets + F.col("bucket")).repartition(buckets, "cell").sortWithinPartitions("cell")
-        part = saved(cells.mapInArrow(_total(min_count), "blk long, ord int, bucket int, totals binary"), "totals")
+        part = saved(cells.mapInArrow(_total, "blk long, ord int, bucket int, totals binary"), "totals")
         totals = totals.unionByName(part) if totals is not None else part
         release(spark)
     both = rows.select("blk", "doc_id", "text", F.lit(None).cast("int").alias("ord"), F.lit(None).cast("int").alias("bucket"), F.lit(None).cast("binary").alias("totals"))
     both = both.unionByName(totals, allowMissingColumns=True).repartition(blocks, "blk").sortWithinPartitions("blk")
-    scored = saved(both.mapInArrow(_score(order, alpha), "doc_id long, n_words long, n_unigram long, raw double"), "scores")
+    scored = saved(both.mapInArrow(_score(order, alpha, min_count, leave_out), "doc_id long, n_words long, n_unigram long, raw double"), "scores")
     n = scored.agg(F.sum("n_words").cast("double").alias("n"))
-    log_score = F.when(F.col("n_words") > 0, F.col("raw") - F.col("n_unigram") * F.log("n")).otherwise(0.0)
+    words = F.greatest(F.col("n") - (F.col("n_words") if leave_out else F.lit(0)), F.lit(1.0))
+    log_score = F.when(F.col("n_words") > 0, F.col("raw") - F.col("n_unigram") * F.log(words)).otherwise(0.0)
     out = scored.join(F.broadcast(n)).withColumn("log_score", log_score)  # n is a single row
     return out.select("doc_id", "n_words", "n_unigram", "log_score", F.when(F.col("n_words") > 0, F.col("log_score") / F.col("n_words")).alias("mean_log"))
 
 
 def op4_backoff_scores(spark, sf_dir: str) -> DataFrame:
     docs = documents(spark, sf_dir)
-    out = backoff_scores(docs, docs.agg(F.sum("n_chars")).first()[0] or 0, OP4_ORDER, min_count=OP4_MIN_COUNT)
+    out = backoff_scores(docs, docs.agg(F.sum("n_chars")).first()[0] or 0)
     return out.select("doc_id", "n_words", "n_unigram", F.round("log_score", 4).alias("log_score"))
 
 
+#: DuckDB: counts of one to three words less those of the document itself, by window sums.
 SQL = """
 WITH d AS (SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+') AS ws FROM documents),
 w AS (SELECT doc_id, unnest(ws) AS w, unnest(generate_series(1, len(ws))) AS i FROM d),
-p AS (SELECT *, lag(w) OVER (PARTITION BY doc_id ORDER BY i) AS v FROM w),
-c1 AS (SELECT w, count(*) AS n FROM w GROUP BY w),
-c2 AS (SELECT v, w, count(*) AS n FROM p WHERE v IS NOT NULL GROUP BY v, w HAVING count(*) >= 2),
-t AS (SELECT count(*) AS n FROM w),
-s AS (SELECT p.doc_id, c2.n IS NULL AS alone, CASE WHEN c2.n IS NOT NULL THEN ln(c2.n) - ln(x.n)
-        ELSE ln(y.n) - ln(t.n) + CASE WHEN p.v IS NULL THEN 0 ELSE ln(0.4) END END AS l
-      FROM p CROSS JOIN t JOIN c1 y ON y.w = p.w LEFT JOIN c2 ON c2.v = p.v AND c2.w = p.w LEFT JOIN c1 x ON x.w = p.v)
+p AS (SELECT *, lag(w) OVER o AS v, lag(w, 2) OVER o AS u FROM w WINDOW o AS (PARTITION BY doc_id ORDER BY i)),
+c AS (SELECT doc_id, i, count(*) OVER (PARTITION BY w) - count(*) OVER (PARTITION BY doc_id, w) AS n1,
+  CASE WHEN v IS NULL THEN 0 ELSE count(*) OVER (PARTITION BY v, w) - count(*) OVER (PARTITION BY doc_id, v, w) END AS n2,
+  CASE WHEN u IS NULL THEN 0 ELSE count(*) OVER (PARTITION BY u, v, w) - count(*) OVER (PARTITION BY doc_id, u, v, w) END AS n3,
+  (SELECT count(*) FROM w) - count(*) OVER (PARTITION BY doc_id) AS others FROM p),
+s AS (SELECT doc_id, n2 = 0 AND n3 = 0 AS alone, CASE WHEN n3 > 0 THEN ln(n3) - ln(lag(n2) OVER o) WHEN n2 > 0 THEN ln(n2) - ln(lag(n1) OVER o) + CASE WHEN i > 2 THEN ln(0.4) ELSE 0 END
+  ELSE ln(greatest(n1, 1)) - ln(greatest(others, 1)) + least(i - 1, 2) * ln(0.4) END AS l FROM c WINDOW o AS (PARTITION BY doc_id ORDER BY i))
 SELECT d.doc_id, len(ws)::BIGINT AS n_words, (count(*) FILTER (alone))::BIGINT AS n_unigram, round(coalesce(sum(l), 0), 4) AS log_score
 FROM d LEFT JOIN s USING (doc_id) GROUP BY d.doc_id, len(ws)
 """

@@ -208,60 +208,47 @@ def test_links_of_many_sets():
     assert set(label[:60]) == {0} and label[60:].tolist() == [60, 61, 62]
 
 
-def test_backoff(docs, empty):
+def brute_backoff(rows, order, alpha, least, leave_out):
+    """(words, words without context, log score) of each row, word by word."""
     import math
     from collections import Counter
 
-    w = {i * 3: words(t) for i, t in enumerate(TEXTS)}
-    one = Counter(x for v in w.values() for x in v)
-    two = Counter(p for v in w.values() for p in zip(v, v[1:]))
-    n = sum(one.values())
-    got = {r.doc_id: r.log_score for r in backoff.backoff_scores(docs, 1e4).collect()}
-    for i, v in w.items():
-        s = 0.0
-        for j, x in enumerate(v):
-            p = (v[j - 1], x) if j else None
-            s += math.log(two[p] / one[p[0]]) if p and two[p] >= 2 else math.log(one[x] / n) + (math.log(0.4) if p else 0)
-        assert abs(got[i] - s) < 1e-6
-    assert backoff.backoff_scores(docs, 1e4, order=3).count() == len(TEXTS)
-    assert backoff.backoff_scores(empty, 0).count() == 0
-
-
-def test_backoff_query_counts_all_trigrams(spark, docs, tmp_path):
-    """The registered query against brute force over all n-grams up to three words, single ones too."""
-    import math
-    from collections import Counter
-
-    docs.write.parquet(f"{tmp_path}/documents.parquet")
-    w = {i * 3: words(t) for i, t in enumerate(TEXTS)}
-    n = [Counter(tuple(v[j : j + k]) for v in w.values() for j in range(len(v) - k + 1)) for k in (1, 2, 3)]
-    total = sum(n[0].values())
-    got = {r.doc_id: (r.n_words, r.n_unigram, r.log_score) for r in backoff.op4_backoff_scores(spark, str(tmp_path)).collect()}
-    for i, v in w.items():
-        s = 0.0
+    grams = lambda v: Counter(tuple(v[j : j + k]) for k in range(1, order + 1) for j in range(len(v) - k + 1))
+    each = {i: grams(words(t)) for i, t in rows}
+    total = sum(each.values(), Counter())
+    size = sum(len(words(t)) for _, t in rows)
+    out = {}
+    for i, t in rows:
+        v, own = words(t), each[i] if leave_out else Counter()
+        n = lambda g: total[g] - own[g]
+        score, alone = 0.0, 0
         for j in range(len(v)):
-            g = tuple(v[max(0, j - 2) : j + 1])
-            s += math.log(n[len(g) - 1][g] / (n[len(g) - 2][g[:-1]] if j else total))
-        assert got[i][:2] == (len(v), min(1, len(v))) and abs(got[i][2] - s) < 1e-3
-
-
-def test_backoff_of_order_three(docs):
-    """Steps back word by word where n-grams are struck."""
-    import math
-    from collections import Counter
-
-    w = {i * 3: words(t) for i, t in enumerate(TEXTS)}
-    n = [Counter(tuple(v[j : j + k]) for v in w.values() for j in range(len(v) - k + 1)) for k in (1, 2, 3)]
-    total = sum(n[0].values())
-
-    def share(g):
-        if len(g) == 1:
-            return n[0][g] / total
-        return n[len(g) - 1][g] / n[len(g) - 2][g[:-1]] if n[len(g) - 1][g] >= 2 else 0.4 * share(g[1:])
-
-    got = {r.doc_id: r.log_score for r in backoff.backoff_scores(docs, 1e4, order=3).collect()}
-    for i, v in w.items():
-        assert abs(got[i] - sum(math.log(share(tuple(v[max(0, j - 2) : j + 1]))) for j in range(len(v)))) < 1e-6
+            k = min(order, j + 1)
+            while k > 1 and n(tuple(v[j - k + 1 : j + 1])) < least:
+                score, k = score + math.log(alpha), k - 1
+            g = tuple(v[j - k + 1 : j + 1])
+            score += math.log(n(g) / n(g[:-1])) if k > 1 else math.log(max(1, n(g)) / max(1, size - (len(v) if leave_out else 0)))
+            alone += k == 1
+        out[i] = (len(v), alone, score)
+    return out
+
+
+@pytest.mark.parametrize("order, least, leave_out", [(3, 1, True), (3, 2, False), (2, 2, False), (4, 1, True), (1, 1, False)])
+def test_backoff(docs, empty, order, least, leave_out):
+    got = {r.doc_id: (r.n_words, r.n_unigram, r.log_score) for r in backoff.backoff_scores(docs, 1e4, order, min_count=least, leave_out=leave_out).collect()}
+    want = brute_backoff([(i * 3, t) for i, t in enumerate(TEXTS)], order, 0.4, least, leave_out)
+    assert got.keys() == want.keys()
+    assert all(got[i][:2] == want[i][:2] and abs(got[i][2] - want[i][2]) < 1e-6 for i in want)
+    assert backoff.backoff_scores(empty, 0, order).count() == 0
+
+
+def test_backoff_of_many_blocks(docs, monkeypatch):
+    """The same scores from one document a block, small batches and many buckets."""
+    monkeypatch.setattr(backoff, "BLOCK_BYTES", 1e3)
+    monkeypatch.setattr(backoff, "BATCH_BYTES", 1 << 10)
+    got = {r.doc_id: r.log_score for r in backoff.backoff_scores(docs, 1e4).collect()}
+    want = brute_backoff([(i * 3, t) for i, t in enumerate(TEXTS)], 3, 0.4, 1, True)
+    assert all(abs(got[i] - want[i][2]) < 1e-6 for i in want)
 
 
 def test_mixing(docs, empty):
