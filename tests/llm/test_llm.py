@@ -275,10 +275,76 @@ def test_mixing_fills_until_nothing_fits(spark):
     assert {r.doc_id for r in out} == set(range(len(sizes)))
     for s in ("s", None):
         mine = [r for r in out if r.source == s]
-        base = min(r.copies for r in mine)
         gap = mine[0].target - sum(r.taken for r in mine)
-        assert -0.01 <= gap and not [r for r in mine if r.copies == base and 0 < r.size <= gap - 0.01]
-        assert max(r.copies for r in mine) <= base + 1
+        whole = lambda r: int(r.rate + 1e-9)
+        assert -0.01 <= gap and not [r for r in mine if r.copies == whole(r) < 2 and 0 < r.size <= gap - 0.01]
+        assert all(whole(r) <= r.copies <= min(2, whole(r) + 1) for r in mine)
+
+
+def balanced_rates(size, source, target, cap):
+    """The same dual by bisection: lambda of each source inside, mu outside."""
+    import numpy as np
+
+    x = np.log1p(size) - np.sum(size * np.log1p(size)) / size.sum()
+
+    def rates(mu):
+        out = np.zeros(len(size))
+        for s, t in target.items():
+            mine = source == s
+            if t >= cap * size[mine].sum() * (1 - 1e-12):
+                out[mine] = cap
+                continue
+            lo, hi = -60.0, 60.0
+            for _ in range(200):
+                mid = (lo + hi) / 2
+                if np.sum(size[mine] * np.minimum(cap, np.exp(np.clip(mid + mu * x[mine], -700, 700)))) < t:
+                    lo = mid
+                else:
+                    hi = mid
+            out[mine] = np.minimum(cap, np.exp(np.clip(lo + mu * x[mine], -700, 700)))
+        return out
+
+    lo, hi = -20.0, 20.0
+    for _ in range(100):
+        mid = (lo + hi) / 2
+        if np.sum(size * x * rates(mid)) < 0:
+            lo = mid
+        else:
+            hi = mid
+    return rates(lo), lo
+
+
+def test_mixing_balances_lengths(spark):
+    """Rates equal those of another solver of the same dual; lengths and sources are balanced and documents are tilted."""
+    import numpy as np
+
+    rand = random.Random(11)
+    rows = []
+    for i in range(600):
+        s = rand.choice("abcd")
+        rows.append((i, " ".join(["w"] * max(1, int(rand.lognormvariate({"a": 3, "b": 5, "c": 4, "d": 2}[s], 0.7)))), s))
+    out = sorted(mixing.mix(spark.createDataFrame(rows, "doc_id long, text string, source string")).collect(), key=lambda r: r.doc_id)
+    size, source = np.array([r.size for r in out], float), np.array([r.source for r in out])
+    want, mu = balanced_rates(size, source, {r.source: r.target for r in out}, 2.0)
+    got = np.array([r.rate for r in out])
+    assert abs(mu) > 0.01 and np.abs(got - want).max() < 1e-6 and all(r.balanced for r in out)
+    assert all(len(set(np.round(got[source == s], 9))) > 5 for s in set(source) if got[source == s].min() < 2)
+    for s in set(source):
+        t = out[int(np.flatnonzero(source == s)[0])].target
+        assert abs(np.sum(size * got * (source == s)) - t) < 1e-6 * t
+        assert 0 <= t - sum(r.taken for r in out if r.source == s) + 0.01 <= 20
+
+
+def test_mixing_of_clashing_columns_and_repeated_ids(spark):
+    names = ("u", "k", "cell", "base", "fill", "until", "filled", "row", "lam", "rate", "can")
+    rows = [(i, "w " * (i % 9), "ab"[i % 2], *[f"{n}{i}" for n in names]) for i in range(60)]
+    out = mixing.mix(spark.createDataFrame(rows, "doc_id long, text string, source string, " + ", ".join(f"{n} string" for n in names))).collect()
+    assert len(out) == 60 and all(r[n] == f"{n}{r.doc_id}" for r in out for n in names if n != "rate")
+    same = [(7, "w " * 11, "a")] * 6 + [(9, "w " * 5, "a"), (10, None, None), (None, "w w", "b"), (None, "w w w", None)]
+    out = mixing.mix(spark.createDataFrame(same, "doc_id long, text string, source string"), weights=(1,), share=0.5).collect()
+    for s in {r.source for r in out}:
+        assert sum(r.taken for r in out if r.source == s) <= next(r.target for r in out if r.source == s) + 0.01
+    assert len(out) == 10 and len({r.copies for r in out if r.doc_id == 7}) == 1
 
 
 def test_fill_equals_one_by_one(spark):
