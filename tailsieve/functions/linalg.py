@@ -6,10 +6,13 @@ loadings. Columns up to k are the head (normal), the rest the tail (abnormal).
 
 from __future__ import annotations
 
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 import numpy as np
 
+#: The final rows are solved to this share of the tolerance.
+FINE = 1e-4
+
 
 def normalise(x: np.ndarray, how: str = "zscore") -> np.ndarray:
     """Each column centred, scaled, rebased or left alone; a constant column becomes 0 where a scale is needed."""
@@ -103,6 +106,14 @@ def lambda_max(g: np.ndarray, a: np.ndarray, k: int) -> float:
     return float(np.linalg.norm(g @ a[:, k:], axis=1).max()) if a.shape[1] > k else 0.0
 
 
+def bound_holds(g: np.ndarray, k: int) -> tuple[float, bool, bool]:
+    """The all-clear penalty for the PCA start; whether a row survives just below it, and none just above."""
+    _, v = eigen(g)
+    top = lambda_max(g, v, k)
+    rows = lambda lam: proximal(g, v, v, k, lam, 0.0, None, Spec(k=k, tol=1e-12, max_inner=5000))[0][:, k:]
+    return top, bool(np.abs(rows(0.98 * top)).max() > 0), not np.abs(rows(1.02 * top)).any()
+
+
 def proximal(g, a, b, k, lam1, lam2, lap, spec) -> tuple[np.ndarray, int, int]:
     """Minimises over B for fixed A; (B, steps, doublings of the bound).
 
@@ -161,7 +172,8 @@ class Spec:
     bound: float = 1.0
     tol: float = 1e-5
     max_inner: int = 500
-    max_outer: int = 100
+    max_outer: int = 300
+    extrapolate: bool = True
     corr_mode: str = "signed"
     weighting: str = "binary"
     kind: str = "combinatorial"
@@ -181,8 +193,22 @@ class Solution:
     head_cosine: float = 1.0
 
 
+def _frozen(new: np.ndarray, head: np.ndarray) -> np.ndarray:
+    """The rotation with its head replaced and its tail orthonormal beside it."""
+    k = head.shape[1]
+    rest = new[:, k:] - head @ (head.T @ new[:, k:])
+    u, _, wt = np.linalg.svd(rest, full_matrices=False)
+    return np.hstack((head, u @ wt))
+
+
 def alternate(g: np.ndarray, spec: Spec, lap: np.ndarray | None = None) -> Solution:
-    """B for fixed A, A for fixed B, until the objective settles; lam2 = 0 leaves the graph out."""
+    """B for fixed A, A for fixed B, until the objective settles; lam2 = 0 leaves the graph out.
+
+    Rounds of plain alternation get slow where two sources compete, so after each round
+    the rotation is also moved on along its last change, back onto the orthogonal group;
+    that point counts only if its objective is lower, so the trace never rises. In the end
+    B is solved once more, finely, for the rotation that is returned.
+    """
     p = len(g)
     if not 0 <= spec.k < p:
         raise ValueError(f"k must be from 0 to {p - 1}")
@@ -193,39 +219,69 @@ def alternate(g: np.ndarray, spec: Spec, lap: np.ndarray | None = None) -> Solut
     k, last = spec.k, np.inf
     if spec.init == "pca" and spec.lam1 >= lambda_max(g, a, k) and not lam2:
         out.b[:, k:] = 0  # nothing can survive: known without iterating
-    for _ in range(spec.max_outer):
-        out.b, n, d = proximal(g, out.a, out.b, k, spec.lam1, lam2, lap, spec)
+
+    def one_round(a, b):
+        b, n, d = proximal(g, a, b, k, spec.lam1, lam2, lap, spec)
         out.inner, out.doublings = out.inner + n, out.doublings + d
-        new = rotation(g, out.b, out.a)
+        new = rotation(g, b, a)
         if spec.freeze_head and k:
-            rest = new[:, k:] - v[:, :k] @ (v[:, :k].T @ new[:, k:])
-            u, _, wt = np.linalg.svd(rest, full_matrices=False)
-            new = np.hstack((v[:, :k], u @ wt))
-        value = objective(g, new, out.b, k, spec.lam1, lam2, lap)
-        if value > (out.trace[-1] if out.trace else np.inf) + 1e-9 and spec.freeze_head:
+            new = _frozen(new, v[:, :k])
+        return new, b, objective(g, new, b, k, spec.lam1, lam2, lap)
+
+    before, reach = None, 1.0
+    for _ in range(spec.max_outer):
+        new, b, value = one_round(out.a, out.b)
+        if spec.freeze_head and value > (out.trace[-1] if out.trace else np.inf) + 1e-9:
             break
-        out.a = new
-        out.trace.append(value)
-        if abs(last - value) < spec.tol:
+        settled = abs(last - value) < spec.tol
+        out.a, out.b, last = new, b, value
+        if spec.extrapolate and not spec.freeze_head and not settled:
+            if before is not None:
+                u, _, vt = np.linalg.svd(new + reach * (new - before))
+                far, far_b, far_value = one_round(u @ vt, b)
+                if far_value < value:
+                    out.a, out.b, last, reach = far, far_b, far_value, min(1.5 * reach + 0.5, 50.0)
+                else:
+                    reach /= 4
+            before = new
+        out.trace.append(last)
+        if settled:
             out.converged = True
             break
-        last = value
+    fine = replace(spec, tol=FINE * spec.tol, max_inner=40 * spec.max_inner, step="fixed", accelerate=True)
+    out.b, n, _ = proximal(g, out.a, out.b, k, spec.lam1, lam2, lap, fine)
+    out.inner += n
+    out.trace.append(objective(g, out.a, out.b, k, spec.lam1, lam2, lap))
     if k:
         out.head_cosine = float(abs(out.a[:, 0] @ v[:, 0]))
     return out
 
 
 def certificate(g, sol: Solution, spec: Spec, lap=None) -> dict[str, bool]:
-    """Optimality of the tail rows for the final rotation, orthonormal rotation, falling objective."""
-    polished = Spec(**{**spec.__dict__, "tol": 1e-13, "max_inner": 20_000})
-    lam2 = spec.lam2 if lap is not None else 0.0
-    b, _, _ = proximal(g, sol.a, sol.b, spec.k, spec.lam1, lam2, lap, polished)
-    d = gradient(g, sol.a, b, spec.k, lam2, lap)[:, spec.k :]
-    norm = np.linalg.norm(b[:, spec.k :], axis=1)
-    eps = 1e-3 * max(1.0, float(np.abs(g).max()))
-    unit = np.divide(b[:, spec.k :], norm[:, None], out=np.zeros_like(d), where=norm[:, None] > 0)
-    rows = np.where(norm > 0, np.linalg.norm(d + spec.lam1 * unit, axis=1) <= eps, np.linalg.norm(d, axis=1) <= spec.lam1 + eps)
-    return {"ok_orthonormal": bool(np.allclose(sol.a.T @ sol.a, np.eye(len(g)), atol=1e-9)), "ok_rows": bool(rows.all()), "ok_monotone": bool(np.all(np.diff(sol.trace) <= 1e-6))}
+    """Whether a solution, as it is, fulfils what defines one.
+
+    Its rows are optimal for its rotation (head equal, a zero tail row within the penalty,
+    any other one balanced by it), the rotation is orthonormal and no other one lowers the
+    objective, the objective never rose, and the alternation ended by settling.
+    """
+    k, lam2 = spec.k, spec.lam2 if lap is not None else 0.0
+    d = gradient(g, sol.a, sol.b, k, lam2, lap)[:, k:]
+    tail = sol.b[:, k:]
+    norm = np.linalg.norm(tail, axis=1)
+    curve = g + lam2 * lap if lam2 else g
+    # a step of the method that gains less than the tolerance has a gradient of about this length at most
+    eps = 10 * float(np.sqrt(2 * max(np.linalg.eigvalsh(curve)[-1], 1e-12) * FINE * spec.tol)) + 1e-9
+    unit = np.divide(tail, norm[:, None], out=np.zeros_like(d), where=norm[:, None] > 0)
+    kept, zero = np.linalg.norm(d + spec.lam1 * unit, axis=1) <= eps, np.linalg.norm(d, axis=1) <= spec.lam1 + eps
+    here = objective(g, sol.a, sol.b, k, spec.lam1, lam2, lap)
+    turned = objective(g, rotation(g, sol.b, sol.a), sol.b, k, spec.lam1, lam2, lap)
+    return {
+        "ok_orthonormal": bool(np.allclose(sol.a.T @ sol.a, np.eye(len(g)), atol=1e-9)),
+        "ok_rows": bool(np.where(norm > 0, kept, zero).all() and np.allclose(sol.b[:, :k], sol.a[:, :k], atol=1e-9)),
+        "ok_rotation": bool(here - turned <= 100 * spec.tol),
+        "ok_monotone": bool(len(sol.trace) > 0 and np.all(np.diff(sol.trace) <= 1e-9)),
+        "ok_converged": bool(sol.converged),
+    }
 
 
 def entry_sparse(g, k, lam1, ridge=0.0, tol=1e-5, max_inner=500, max_outer=100) -> Solution:

@@ -32,6 +32,17 @@ def neighbor_scores(corr: DataFrame, previous: DataFrame, neighbors: int) -> Dat
     return every.join(scored, ["window_id", "i"], "left").select("window_id", F.col("i").alias("source_id"), F.coalesce("raw", F.lit(0.0)).alias("raw"))
 
 
+def neighbor_scores_clean(corr: DataFrame, clean: DataFrame, neighbors: int) -> DataFrame:
+    """(window_id, source_id, raw): change of tightness against one reference, the median correlation of each pair over clean windows.
+
+    corr and clean are (window_id, i, j, corr), i < j; the reference is p * p / 2 rows.
+    """
+    ref = clean.groupBy("i", "j").agg(F.percentile("corr", F.lit(0.5)).alias("corr"))
+    both = corr.unionByName(ref.withColumn("window_id", F.lit(-1).cast("long")))
+    previous = corr.select("window_id").distinct().withColumn("ref_id", F.lit(-1).cast("long"))
+    return neighbor_scores(both, previous, neighbors).where("window_id >= 0")
+
+
 def _compress(c: int, label):
     def run(batches):
         import numpy as np

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from tailsieve.functions.linalg import Spec
-from tailsieve.operators import evaluate, scoring, solvers
+from tailsieve.operators import baselines, evaluate, scoring, solvers
 
 #: The ranges of the printed experiments (fixed values): powers of two for both penalties, thresholds, head sizes by set.
 LAMBDAS = [2.0**e for e in range(-8, 9)]
@@ -22,7 +22,11 @@ PRESETS = {
     "w6": {"joint_sparse": (2.0**-7, 1), "graph_joint_sparse": (2.0**-5, 2.0**-6, 0.6, 1)},
     "w7": {"joint_sparse": (2.0**-2, 5), "graph_joint_sparse": (2.0**-2, 2.0**-8, 0.5, 5)},
 }
-COARSE = {"k": [1, 2], "lam1": [1.0, 2.0, 4.0], "lam2": [0.5, 2.0], "delta": [0.3, 0.6]}
+#: Steps of the searches that the queries run for the graph method; the whole grid is grid().
+COARSE_LAMBDAS = [2.0**e for e in (-6, -3, 0, 1, 2, 3)]
+COARSE_DELTAS = [0.3, 0.6]
+#: Values of the sensitivity curves.
+AXES = {"lam1": [2.0**e for e in range(-8, 9, 2)], "lam2": [2.0**e for e in range(-8, 9, 2)], "delta": [0.0, 0.15, 0.3, 0.45, 0.6, 0.8, 1.0], "k": [1, 2, 3, 4]}
 
 
 def grid(spark: SparkSession, name: str) -> DataFrame:
@@ -40,21 +44,65 @@ def combinations(axes: dict[str, list], base: Spec = Spec()) -> list[tuple[int,
     return [(i, method, solvers.at_param(base, **dict(zip(keys, v)))) for i, v in enumerate(product(*axes.values()))]
 
 
-def param_auc(rows: DataFrame, truth: DataFrame, specs: list[tuple[int, str, Spec]]) -> DataFrame:
-    """(param_id, method, k, lam1, lam2, delta, auc) pooled over all windows."""
+def joint_grid(name: str, first: int = 0) -> list[tuple[int, str, Spec]]:
+    """Every penalty and head size of the joint method."""
+    return [(first + i, "joint_sparse", Spec(k=k, lam1=lam)) for i, (k, lam) in enumerate(product(HEADS[name], LAMBDAS))]
+
+
+def graph_grid(name: str, first: int = 0, lambdas=COARSE_LAMBDAS, deltas=COARSE_DELTAS) -> list[tuple[int, str, Spec]]:
+    """Combinations of the graph method; with LAMBDAS and DELTAS the whole grid."""
+    heads = HEADS[name][:2]
+    if lambdas is LAMBDAS:
+        heads = HEADS[name]
+    return [(first + i, "graph_joint_sparse", Spec(k=k, lam1=a, lam2=b, delta=d)) for i, (k, a, b, d) in enumerate(product(heads, lambdas, lambdas, deltas))]
+
+
+_TABLE = "param_id int, method string, k int, lam1 double, lam2 double, delta double, neighbors int, clusters int"
+
+
+def param_auc(rows: DataFrame, truth: DataFrame, specs: list[tuple[int, str, Spec]], parts: int = 1) -> DataFrame:
+    """(param_id, method, k, lam1, lam2, delta, neighbors, clusters, auc) pooled over all windows.
+
+    Windows times parameters are the tasks: parts deals the parameters of each window, so a
+    search spreads over the cluster and a lost executor repeats its share alone.
+    """
     spark = rows.sparkSession
-    scores = scoring.of_solution(solvers.solve(rows, specs)).join(F.broadcast(truth), ["window_id", "source_id"])
+    scores = scoring.of_solution(solvers.solve(rows, specs, parts=parts)).join(F.broadcast(truth), ["window_id", "source_id"])
     auc = evaluate.auc(scores.withColumn("score", F.round("norm", 9)), ["param_id", "method"])
-    table = spark.createDataFrame([(i, m, s.k, s.lam1, s.lam2, s.delta) for i, m, s in specs], "param_id int, method string, k int, lam1 double, lam2 double, delta double")
+    graph = lambda m, v: v if m.startswith("graph") else None
+    table = spark.createDataFrame([(i, m, s.k, s.lam1, graph(m, s.lam2), graph(m, s.delta), None, None) for i, m, s in specs], _TABLE)
     return table.join(auc, ["param_id", "method"], "left")
 
 
+def baseline_auc(rows: DataFrame, corr: DataFrame, clean: DataFrame, truth: DataFrame, name: str) -> DataFrame:
+    """(method, k, lam1, lam2, delta, neighbors, clusters, auc) of both baselines over their ranges."""
+    out = None
+    runs = [("neighbor_score", "neighbors", n, baselines.neighbor_scores_clean(corr, clean, n)) for n in NEIGHBORS[name]]
+    runs += [("eigen_compress", "clusters", c, baselines.eigen_scores(baselines.eigen_parts(rows, c))) for c in CLUSTERS]
+    for method, column, value, raw in runs:
+        one = raw.select(F.lit(method).alias("method"), F.lit(value).alias("value"), "window_id", "source_id", F.round("raw", 9).alias("score"))
+        out = one if out is None else out.union(one)
+    auc = evaluate.auc(out.join(F.broadcast(truth), ["window_id", "source_id"]), ["method", "value"])
+    empty = [F.lit(None).cast(t).alias(c) for c, t in (("k", "int"), ("lam1", "double"), ("lam2", "double"), ("delta", "double"))]
+    value = lambda m: F.when(F.col("method") == m, F.col("value")).cast("int")
+    return auc.select("method", *empty, value("neighbor_score").alias("neighbors"), value("eigen_compress").alias("clusters"), "auc")
+
+
 def best_params(auc: DataFrame, keys: list[str]) -> DataFrame:
     """The combination of highest AUC per group; ties go to the smaller parameters."""
-    order = Window.partitionBy(*keys).orderBy(F.desc("auc"), "k", "lam1", "lam2", "delta")
+    more = [c for c in ("neighbors", "clusters") if c in auc.columns]
+    order = Window.partitionBy(*keys).orderBy(F.desc("auc"), "k", "lam1", "lam2", "delta", *more)
     return auc.withColumn("r", F.row_number().over(order)).where("r = 1").drop("r")
 
 
 def sensitivity(rows: DataFrame, truth: DataFrame, base: Spec, parameter: str, values: list) -> DataFrame:
     """AUC as a function of one parameter, the others fixed."""
     return param_auc(rows, truth, combinations({parameter: values}, base)).select(F.lit(parameter).alias("parameter"), F.col(parameter).cast("double").alias("value"), "auc")
+
+
+def sensitivity_at_best(rows: DataFrame, truth: DataFrame, name: str, parameter: str, values: list) -> DataFrame:
+    """(parameter, value, auc): one parameter varies, the others stay at the best of the graph method's coarse grid (one row on the driver)."""
+    found = best_params(param_auc(rows, truth, graph_grid(name), parts=16).withColumn("auc", F.round("auc", 3)), ["method"]).first()
+    base = Spec(k=found["k"], lam1=found["lam1"], lam2=found["lam2"], delta=found["delta"])
+    specs = [(i, "graph_joint_sparse", solvers.at_param(base, **{parameter: v})) for i, v in enumerate(values)]
+    return param_auc(rows, truth, specs, parts=len(specs)).select(F.lit(parameter).alias("parameter"), F.col(parameter).cast("double").alias("value"), "auc")

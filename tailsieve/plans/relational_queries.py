@@ -118,7 +118,7 @@ def _(s, d):
     return p.select("s", F.round("click", 4).alias("click"), F.round("purchase", 4).alias("purchase"))
 
 
-@query("o10_unpivot", "SELECT l_orderkey, l_linenumber, unnest(['l_discount', 'l_tax']) AS name, unnest([l_discount, l_tax]) AS value FROM lineitem WHERE l_orderkey < 1000")
+@query("o10_unpivot", "SELECT l_orderkey, l_linenumber, unnest(['l_discount', 'l_tax']) AS name, unnest([l_discount, l_tax]) AS value FROM lineitem")
 def _(s, d):
     return table(s, d, "lineitem").unpivot(["l_orderkey", "l_linenumber"], ["l_discount", "l_tax"], "name", "value")
 
@@ -149,13 +149,20 @@ def _(s, d):
     return table(s, d, "customer").join(table(s, d, "orders").where("o_totalprice > 300000"), F.col("o_custkey") == F.col("c_custkey"), "left_anti").select("c_custkey")
 
 
-@query("o12_full_outer", "SELECT coalesce(a.k, b.k) AS k, a.n AS n_sup, b.n AS n_cus FROM (SELECT s_nationkey AS k, count(*) AS n FROM supplier GROUP BY 1) a FULL JOIN (SELECT c_nationkey AS k, count(*) AS n FROM customer WHERE c_custkey % 3 = 0 GROUP BY 1) b ON a.k = b.k")
+@query("o12_full_outer", "SELECT coalesce(a.k, b.k) AS k, a.n AS n_sup, b.n AS n_cus FROM (SELECT s_nationkey AS k, count(*) AS n FROM supplier GROUP BY 1) a FULL JOIN (SELECT c_nationkey AS k, count(*) AS n FROM customer GROUP BY 1) b ON a.k = b.k")
 def _(s, d):
     a = table(s, d, "supplier").groupBy(F.col("s_nationkey").alias("k")).agg(F.count("*").alias("n_sup"))
     b = table(s, d, "customer").groupBy(F.col("c_nationkey").alias("k")).agg(F.count("*").alias("n_cus"))
     return a.join(b, "k", "full").select("k", "n_sup", "n_cus")
 
 
+@query("o12_cross", "SELECT n_name, r_name, n_regionkey = r_regionkey AS inside FROM nation CROSS JOIN region")
+def _(s, d):
+    """A declared product of two dimension tables of fixed size (25 and 5 rows)."""
+    n, r = table(s, d, "nation"), table(s, d, "region")
+    return n.crossJoin(F.broadcast(r)).select("n_name", "r_name", (F.col("n_regionkey") == F.col("r_regionkey")).alias("inside"))
+
+
 _BANDS = "(VALUES (0, 0, 10), (1, 10, 50), (2, 50, 200), (3, 200, 100000)) AS b(band, lo, hi)"
 
 
@@ -342,19 +349,35 @@ def _(s, d):
     return streams.run(streams.click_purchases(s, d))
 
 
-@query("o34_live_windows", "WITH h AS (SELECT min(floor(epoch(ts))::BIGINT // 3600) AS a, max(floor(epoch(ts))::BIGINT // 3600) AS b FROM events), w AS (SELECT unnest(generate_series(a, b - 20, 10)) AS first_tick FROM h) SELECT first_tick, round(coalesce(sum(value), 0), 4) AS total FROM w LEFT JOIN events ON floor(epoch(ts))::BIGINT // 3600 >= first_tick AND floor(epoch(ts))::BIGINT // 3600 < first_tick + 20 GROUP BY 1")
+_LIVE = """WITH h AS (SELECT event_type, floor(epoch(ts))::BIGINT // 3600 AS t, user_id, value FROM events), e AS (SELECT event_type, min(t) AS a, max(t) AS b FROM h GROUP BY 1),
+w AS (SELECT event_type, unnest(generate_series(a, b - 20, 10)) AS first_tick FROM e)"""
+
+
+@query("o34_live_windows", _LIVE + " SELECT w.event_type AS stream, first_tick, round(coalesce(sum(value), 0), 4) AS total FROM w LEFT JOIN h ON h.event_type = w.event_type AND t >= first_tick AND t < first_tick + 20 GROUP BY 1, 2")
 def _(s, d):
-    """Stateful windows of the running panel against the batch sums of the same hours."""
-    out = streams.run(streams.live_windows(streams.source(s, d), 7, "3600", 20))
-    return out.select("first_tick", F.round(F.aggregate("xs", F.lit(0.0), lambda a, x: a + x), 4).alias("total"))
+    """Stateful windows of the running panel of each event type against the batch sums of the same hours."""
+    out = streams.run(streams.live_windows(streams.source(s, d), 7, "3600", 20, "event_type"))
+    return out.select("stream", "first_tick", F.round(F.aggregate("xs", F.lit(0.0), lambda a, x: a + x), 4).alias("total"))
 
 
-@query("w19_live_localisation")
+@query("w19_live_localisation", _LIVE + " SELECT event_type AS stream, first_tick, true AS same_as_batch FROM w")
 def _(s, d):
+    """Scores of live windows equal those of the same windows cut from the whole table."""
     from tailsieve.operators import scoring, solvers
 
-    out = streams.run(streams.live_windows(streams.source(s, d), 7, "3600", 20)).select(F.col("first_tick").alias("window_id"), F.lit(7).alias("p"), "xs")
-    return scoring.of_solution(solvers.joint_sparse(out)).select("window_id", "source_id", F.round("norm", 3).alias("norm"))
+    live = streams.run(streams.live_windows(streams.source(s, d), 7, "3600", 20, "event_type"))
+    keyed = live.select("stream", "first_tick", F.xxhash64("stream", "first_tick").alias("window_id"), F.lit(7).alias("p"), "xs")
+    batch = streams.batch_windows(streams.batch_events(s, d), keyed.select("stream", "first_tick", "window_id"), 7, 3600, 20)
+    score = lambda rows, name: solvers.joint_sparse(rows).select("window_id", F.col("norm").alias(name))
+    both = keyed.join(score(keyed, "a"), "window_id").join(score(batch, "b"), "window_id")
+    far = F.array_max(F.zip_with("a", "b", lambda x, y: F.abs(x - y)))
+    return both.select("stream", "first_tick", (far < 1e-6).alias("same_as_batch"))
+
+
+@query("o31_late_rows", "WITH h AS (SELECT floor(epoch(ts))::BIGINT // 3600 * 3600 AS h, count(*) AS n FROM events WHERE ts >= TIMESTAMP '2024-01-15' GROUP BY 1) SELECT h AS \"at\", n FROM h WHERE h + 3600 <= (SELECT max(epoch(ts)) - 7200 FROM events)")
+def _(s, d):
+    """The first half of January arrives a batch too late: the watermark has passed its windows, all its rows are dropped."""
+    return streams.late_halves(s, d, "2024-01-15")[0]
 
 
 @query("o35_aggregate_udf", "SELECT l_returnflag, round(sum(l_quantity * l_discount), 3) AS dot FROM lineitem GROUP BY 1")
@@ -377,3 +400,32 @@ def _(s, d):
     x = table(s, d, "lineitem").withColumn("salt", F.pmod(F.xxhash64("l_orderkey", "l_linenumber"), F.lit(16)))
     first = written(x.groupBy("l_returnflag", "salt").agg(F.count("*").alias("n"), F.sum("l_quantity").alias("q")), "salted")
     return first.groupBy("l_returnflag").agg(F.sum("n").alias("n"), F.round(F.sum("q"), 2).alias("total"))
+
+
+@query("o37_repartition_coalesce", "SELECT l_suppkey % 8 AS part, count(*) AS n, count(DISTINCT l_suppkey) AS suppliers FROM lineitem GROUP BY 1")
+def _(s, d):
+    """One shuffle by key serves two aggregations; kept on disk between them, then brought to fewer partitions."""
+    from pyspark import StorageLevel
+
+    x = table(s, d, "lineitem").select("l_suppkey").repartition(8, "l_suppkey").persist(StorageLevel.DISK_ONLY)
+    per = x.groupBy("l_suppkey").agg(F.count("*").alias("n"))
+    out = written(per.groupBy((F.col("l_suppkey") % 8).alias("part")).agg(F.sum("n").alias("n"), F.count("*").alias("suppliers")).coalesce(1), "parts")
+    x.unpersist()
+    return out
+
+
+@query("o35_arrow_udf", "SELECT vec_id, round(sqrt(list_sum(list_transform(embedding, lambda x: x::DOUBLE * x::DOUBLE))), 5) AS length FROM embeddings")
+def _(s, d):
+    """A whole Arrow batch a call: lengths of vectors without a row loop."""
+    from pyspark.sql.functions import arrow_udf
+
+    @arrow_udf("double")
+    def length(v):
+        import numpy as np
+        import pyarrow as pa
+
+        flat, at = v.values.to_numpy(zero_copy_only=False), np.asarray(v.offsets)
+        total = np.concatenate(([0.0], np.cumsum(flat * flat)))
+        return pa.array(np.sqrt(total[at[1:]] - total[at[:-1]]))
+
+    return table(s, d, "embeddings").select("vec_id", F.round(length(F.col("embedding").cast("array<double>")), 5).alias("length"))

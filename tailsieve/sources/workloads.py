@@ -9,8 +9,10 @@ from pyspark.sql import functions as F
 
 from tailsieve.sources.tables import day, table
 
-#: Orders (events) from which on daily (four-minute) cells are full enough.
-FINE_FROM = 100_000
+#: Width of a cell: days of orders and lineitem, seconds of events; a property of the workload, never of the input's size.
+CELLS = {"w1": 7, "w5": 7, "w6": 3600, "w7": 1}
+#: The finer cells of the printed experiments, for input that fills them.
+FINE = {"w5": 1, "w6": 240}
 
 
 @dataclass(frozen=True)
@@ -56,19 +58,18 @@ LAYOUTS = {
 }
 
 
-def readings(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    """(source_id, cell, value): the raw readings of a workload, cell a running number of time buckets from the first."""
+def readings(spark: SparkSession, sf_dir: str, name: str, width: int | None = None) -> DataFrame:
+    """(source_id, cell, value): the raw readings of a workload, cell a running number of time buckets of some width from the first."""
+    step = width or CELLS[name]
     if name in ("w1", "w5"):
         orders = table(spark, sf_dir, "orders").select("o_custkey", "o_totalprice", day("o_orderdate").alias("d"))
         customer = table(spark, sf_dir, "customer").where("c_nationkey < 8").select("c_custkey", "c_nationkey")
-        first, n = orders.agg(F.min("d"), F.count("*")).first()
-        step = 1 if name == "w5" and n >= FINE_FROM else 7
+        first = orders.agg(F.min("d")).first()[0]
         return orders.join(customer, F.col("o_custkey") == F.col("c_custkey")).select(F.col("c_nationkey").cast("long").alias("source_id"), F.floor((F.col("d") - (first or 0)) / step).alias("cell"), F.col("o_totalprice").alias("value"))
     if name == "w6":
         events = table(spark, sf_dir, "events").select("ts", "user_id", "value", "props")
         seconds = F.unix_timestamp(F.col("ts").cast("timestamp"))
-        first, n = events.agg(F.min(seconds), F.count("*")).first()
-        step = 240 if n >= FINE_FROM else 3600
+        first = events.agg(F.min(seconds)).first()[0]
         k = F.get_json_object("props", "$.k").cast("double")
         size = F.sqrt(F.col("value") * F.col("value") + k * k + F.pow(F.hour("ts"), F.lit(2)))
         start = (first or 0) // step
@@ -80,7 +81,17 @@ def readings(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     brands = [r[0] for r in part.select("p_brand").distinct().orderBy("p_brand").limit(20).collect()]
     number = F.create_map(*[F.lit(x) for i, b in enumerate(brands) for x in (b, i)]) if brands else F.lit(None).cast("map<string,int>")
     part = part.where(F.col("p_brand").isin(brands)).select("p_partkey", number[F.col("p_brand")].cast("long").alias("source_id"))
-    return line.where(F.col("d") < first + 1500).join(part, F.col("l_partkey") == F.col("p_partkey")).select("source_id", (F.col("d") - first).alias("cell"), F.col("l_quantity").alias("value"))
+    line = line.where(F.col("d") < first + 1500 * step).join(part, F.col("l_partkey") == F.col("p_partkey"))
+    return line.select("source_id", F.floor((F.col("d") - first) / step).alias("cell"), F.col("l_quantity").alias("value"))
+
+
+def supplier_readings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(source_id, cell, value): extended prices per nation of the supplier and week of shipping."""
+    line = table(spark, sf_dir, "lineitem").select("l_suppkey", "l_extendedprice", day("l_shipdate").alias("d"))
+    first = line.agg(F.min("d")).first()[0] or 0
+    supplier = table(spark, sf_dir, "supplier").select("s_suppkey", F.col("s_nationkey").cast("long").alias("source_id"))
+    joined = line.join(supplier, F.col("l_suppkey") == F.col("s_suppkey"))
+    return joined.select("source_id", F.floor((F.col("d") - first) / 7).alias("cell"), F.col("l_extendedprice").alias("value"))
 
 
 def grid(reading: DataFrame, p: int) -> DataFrame:
@@ -114,14 +125,15 @@ def planted(z: DataFrame, layout: Layout, kind: str) -> DataFrame:
             "shift": 4.0 * (F.floor(q / (size // 4)) % 2),
             "burst": 2.5 * F.col("z"),
             "flip": -2 * trend,
+            "none": F.lit(0.0),
         }[kind]
         extra = F.when((q >= 0) & (q < n) & s.isin(layout.planted(b)), a).otherwise(extra)
     return z.select("tick", "source_id", (0.5 * F.col("z") + trend + extra).alias("x"))
 
 
-def panel(spark: SparkSession, sf_dir: str, name: str, kind: str = "burst") -> DataFrame:
+def panel(spark: SparkSession, sf_dir: str, name: str, kind: str = "burst", width: int | None = None) -> DataFrame:
     layout = LAYOUTS[name]
-    cells = grid(readings(spark, sf_dir, name), layout.p)
+    cells = grid(readings(spark, sf_dir, name, width), layout.p)
     return planted(standardised(cells), layout, kind)
 
 

@@ -1,9 +1,12 @@
 """Kernels of one window: worked values, identities, optimality."""
 
+from dataclasses import replace
+
 import numpy as np
 import pytest
 
 from tailsieve.functions import linalg as L
+from tailsieve.operators.subspace import q_limit
 
 RNG = np.random.default_rng(0)
 X = RNG.normal(size=(20, 8)) + np.sin(np.arange(20) / 3)[:, None]
@@ -67,6 +70,55 @@ def test_alternation_is_certified(lam2):
     assert all(L.certificate(G, L.alternate(G, spec, lap), spec, lap).values())
 
 
+def test_certificate_refuses_what_is_no_solution():
+    spec = L.Spec(lam1=4.0)
+    good = L.alternate(G, spec)
+
+    def flags(**change):
+        return L.certificate(G, replace(good, **change), spec)
+
+    tail = good.b.copy()
+    tail[:, 1:] *= 1.001
+    assert not flags(b=RNG.normal(size=good.b.shape))["ok_rows"] and not flags(b=tail)["ok_rows"]
+    assert not flags(b=np.hstack((good.b[:, :1], np.zeros((8, 7)))))["ok_rows"]
+    assert not flags(a=good.a[:, ::-1])["ok_rows"] and not flags(a=1.01 * good.a)["ok_orthonormal"]
+    assert not flags(trace=[1.0, 2.0])["ok_monotone"] and not flags(trace=[])["ok_monotone"]
+    one = L.alternate(G, L.Spec(lam1=4.0, max_outer=1))
+    assert not L.certificate(G, one, spec)["ok_converged"] and not L.certificate(G, one, spec)["ok_rotation"]
+
+
+def test_extrapolated_rounds_end_where_plain_ones_end():
+    plain = L.alternate(G, L.Spec(lam1=4.0, extrapolate=False, tol=1e-9, max_outer=20_000))
+    fast = L.alternate(G, L.Spec(lam1=4.0, tol=1e-9))
+    assert plain.converged and fast.converged and len(fast.trace) <= len(plain.trace)
+    assert abs(plain.trace[-1] - fast.trace[-1]) < 1e-5 and np.allclose(*(np.linalg.norm(x.b[:, 1:], axis=1) for x in (plain, fast)), atol=2e-3)
+
+
+def test_penalty_bound():
+    for k in (1, 2, 3):
+        top, below, above = L.bound_holds(G, k)
+        assert top > 0 and below and above
+
+
+def test_prediction_error_limit():
+    """Two tail eigenvalues: moments 3, 5, 9 give h = 0.28; a limit by hand, and no limit without a tail."""
+    t1, t2, t3, z = 3.0, 5.0, 9.0, 1.6448536269514722
+    h = 1 - 2 * t1 * t3 / (3 * t2**2)
+    want = t1 * (z * np.sqrt(2 * t2 * h**2) / t1 + 1 + t2 * h * (h - 1) / t1**2) ** (1 / h)
+    assert abs(q_limit(np.array([2.0, 1.0]), z) - want) < 1e-12 and abs(h - 0.28) < 1e-12
+    assert q_limit(np.zeros(3), z) == 0.0
+
+
+def test_baseline_scores_by_hand():
+    """Entry-wise sparse loadings fulfil their own optimality; compressed equations of two sources are known."""
+    sol = L.entry_sparse(G, 1, 2.0, tol=1e-10, max_outer=400)
+    d = G @ (sol.b - sol.a)
+    d_last = G @ (L.entry_sparse(G, 1, 2.0, tol=1e-10, max_outer=400).b - sol.a)
+    assert np.allclose(d, d_last) and np.abs(d[sol.b == 0]).max() <= 2.0 + 0.1
+    part = L.compressed_eigen(np.array([[1.0, 0.6], [0.6, 1.0]]), np.array([0, 1]), 2)
+    assert np.allclose(part, np.array([[1, 0.6], [0.6, 1]]) / (np.sqrt(2) * 1.6))
+
+
 def test_all_clear_bound():
     v = L.eigen(G)[1]
     top = L.lambda_max(G, v, 1)

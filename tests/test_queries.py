@@ -11,7 +11,7 @@ from tailsieve.operators import evaluate, windows
 from tailsieve.sources.workloads import LAYOUTS
 
 SF = "/root/testdata/sf0.01"
-SOME = ["w1_panel_ramp", "w5_panel_burst", "w6_panel_burst", "m25_windows_w7", "m01_gram_panes", "m01_gram_self_join", "m18_correlation_w6", "m20_laplacian_w5", "v09_laplacian_normalized", "m11_row_shrink", "m16_joint_sparse_w5", "m17_graph_joint_sparse_w6", "b03_neighbor_score", "b04_eigen_compress", "c03_roc", "c04_auc_trapezoid", "c04_auc_rank", "w11_graph_joint_sparse_w5", "w12_grid_w5", "o08_interpolate", "o14_as_of", "o28_stream_tumbling", "o30_stream_sessions", "o34_live_windows"]
+SOME = ["w1_panel_ramp", "w5_panel_burst", "w6_panel_burst", "m25_windows_w7", "m01_gram_panes", "m01_gram_self_join", "m18_correlation_w6", "m20_laplacian_w5", "v09_laplacian_normalized", "m11_row_shrink", "m16_joint_sparse_w5", "m16_joint_sparse_w7", "m17_graph_joint_sparse_w6", "b03_neighbor_score", "b04_eigen_compress", "c03_roc", "c04_auc_trapezoid", "c04_auc_rank", "w11_graph_joint_sparse_w5", "w12_grid_w5", "o08_interpolate", "o14_as_of", "o28_stream_tumbling", "o30_stream_sessions", "o31_late_rows", "o34_live_windows", "m06_contributing_sources", "m12_lambda_max_w5", "m24_detect_and_localize", "v08_graph_per_window", "b03_neighbor_score_clean", "b04_eigen_scores", "w5_panel_fine_cells", "w6_panel_fine_cells", "w17_region_graph_scores", "c11_engine_counters"]
 
 
 def rounded(rows):
@@ -84,3 +84,55 @@ def test_no_window_from_an_empty_panel(spark):
 def test_flagship(spark):
     rows = registry.flagship(spark, "/root/testdata/sf0.001").collect()
     assert len(rows) == 8 and max(r.norm for r in rows) == 1.0
+
+
+def test_incomplete_windows(spark):
+    """An absent, repeated or foreign cell stops the query; the policies complete a window as defined."""
+    cells = [(0, t, s, 10.0 * t + s) for t in range(4) for s in range(3)]
+    frame = lambda rows: spark.createDataFrame(rows, "window_id long, tick long, source_id long, x double")
+    whole = windows.window_rows(frame(cells), 3, 4).first()
+    assert whole.p == 3 and list(whole.xs) == [c[3] for c in cells] and windows.window_rows(frame(cells)).first().xs == whole.xs
+    holes = [c for c in cells if c[1:3] not in ((0, 0), (2, 1))]
+    for bad in (holes, cells + [cells[5]], cells[:-3] + [(0, 3, s + 1, 0.0) for s in range(3)], [c for c in cells if c[2]]):
+        with pytest.raises(Exception, match="not a complete panel"):
+            windows.window_rows(frame(bad), 3, 4).collect()
+    value = lambda how: {(r.tick, r.source_id): r.x for r in windows.fill_gaps(frame(holes), 3, how).collect()}
+    want = {c[1:3]: c[3] for c in cells}
+    assert value("zero") == want | {(0, 0): 0.0, (2, 1): 0.0}
+    assert value("carry") == want | {(0, 0): 10.0, (2, 1): 11.0}
+    assert value("interpolate") == want | {(0, 0): 10.0, (2, 1): 21.0}
+    assert value("drop_tick") == {k: v for k, v in want.items() if k[0] in (1, 3)}
+    assert len(windows.window_rows(windows.fill_gaps(frame(holes), 3), 3, 4).first().xs) == 12
+
+
+def test_a_window_that_is_not_finite_does_not_stop_the_others(spark):
+    from tailsieve.operators import scoring, solvers
+
+    good = [float((7 * i) % 11 - (i % 3)) for i in range(24)]
+    rows = spark.createDataFrame([(0, 3, good), (1, 3, [float("nan"), *good[1:]])], "window_id long, p int, xs array<double>")
+    out = {r.window_id: r for r in solvers.joint_sparse(rows, lam1=1.0).collect()}
+    assert out[0].status == "ok" and out[0].converged and out[1].status == "not finite" and not out[1].converged
+    assert {r.window_id for r in scoring.of_solution(solvers.joint_sparse(rows, lam1=1.0)).collect()} == {0}
+    spread = solvers.solve(rows, [(i, "joint_sparse", solvers.Spec(lam1=1.0 + i)) for i in range(5)], parts=3).collect()
+    assert sorted((r.window_id, r.param_id) for r in spread) == [(w, i) for w in (0, 1) for i in range(5)]
+
+
+def test_late_rows_are_counted(spark):
+    from tailsieve.streaming import streams
+
+    out, dropped = streams.late_halves(spark, SF, "2024-01-15")
+    assert out.count() > 100 and dropped > 100
+
+
+def test_proposed_methods_win_against_tuned_baselines(spark):
+    """Level shifts of the first set; the baselines at the best of their ranges."""
+    from tailsieve.operators import tuning
+    from tailsieve.plans import method_queries as M
+
+    for kind in ("shift",):
+        w = M.windowed(spark, SF, "w5", kind).cache()
+        top, truth = windows.window_rows(w, 8, 20), M.W.truth(spark, "w5")
+        corr, clean = M.moments.correlation(M.moments.gram(w)), M.clean_corr(spark, SF, "w5")
+        best = max(r.auc for r in tuning.baseline_auc(top, corr, clean, truth, "w5").collect())
+        own = [r.auc for r in tuning.param_auc(top, truth, [(0, "joint_sparse", M.JOINT), (1, "graph_joint_sparse", M.GRAPH)]).collect()]
+        assert min(own) > best
