@@ -5,8 +5,9 @@ variable-bitrate stream, then frames of digital silence. Their side information
 that no bit belongs to the sound, so all bytes behind it are ancillary data that
 decoders skip; they hold the payload. Every frame is protected by a checksum. The
 reader knows nothing of the writer: it skips the tag, resynchronises on frame
-headers, verifies checksums, compares the table with the frames that it found, and
-derives exact durations and the byte offset of each frame.
+headers, verifies checksums, compares the table and its seek points with the frames that
+it found, and derives exact durations and the byte offset of each frame. Only layer III of
+MPEG-1 is read.
 """
 
 from __future__ import annotations
@@ -81,23 +82,92 @@ def encode(payload: bytes) -> bytes:
     return b"ID3\4\0\0" + _syncsafe(len(tags)) + tags + first + b"".join(frames)
 
 
+#: Text encodings of tag frames by their first byte (fixed values of the format).
+ENCODINGS = ("latin-1", "utf-16", "utf-16-be", "utf-8")
+
+
+def _number(data: bytes, bits: int) -> int:
+    out = 0
+    for byte in data:
+        out = out << bits | byte & ((1 << bits) - 1)
+    return out
+
+
+def _text(body: bytes) -> str:
+    """A text frame's value: its encoding byte, then text; damaged text is read with replacement marks."""
+    if not body:
+        return ""
+    name = ENCODINGS[body[0]] if body[0] < len(ENCODINGS) else "latin-1"
+    return body[1:].decode(name, "replace").replace("\ufeff", "").rstrip("\0")
+
+
 def parse_tag(data: bytes) -> tuple[int, dict[str, str]]:
-    """Bytes of the leading tag and its text fields."""
-    if len(data) < 10 or data[:3] != b"ID3":
+    """Bytes of the leading tag (versions 2.2 to 2.4) and its text fields.
+
+    Unsynchronisation, extended headers and a footer are undone or skipped; a tag that is cut
+    off ends with the data; frames that are not text are passed over.
+    """
+    if len(data) < 10 or data[:3] != b"ID3" or data[3] not in (2, 3, 4):
         return 0, {}
-    size = data[6] << 21 | data[7] << 14 | data[8] << 7 | data[9]
-    at, out = 10, {}
-    while at + 10 <= 10 + size and data[at]:
-        key = data[at : at + 4].decode("latin-1")
-        n = data[at + 4] << 21 | data[at + 5] << 14 | data[at + 6] << 7 | data[at + 7]
-        body = data[at + 11 : at + 10 + n]
-        if key == "TXXX":
-            name, _, value = body.partition(b"\0")
-            out[name.decode()] = value.decode()
-        else:
-            out[key] = body.decode()
-        at += 10 + n
-    return 10 + size, out
+    version, flags = data[3], data[5]
+    size = _number(data[6:10], 7)
+    body = data[10 : 10 + size]
+    if flags & 0x80 and version < 4:
+        body = body.replace(b"\xff\x00", b"\xff")
+    at, out = 0, {}
+    if flags & 0x40 and version > 2:
+        at = _number(body[:4], 7) if version == 4 else 4 + _number(body[:4], 8)
+    width, head = (3, 6) if version == 2 else (4, 10)
+    while at + head <= len(body) and body[at]:
+        key = body[at : at + width].decode("latin-1")
+        n = _number(body[at + width : at + 2 * width], 7 if version == 4 else 8)
+        part = body[at + head : at + head + n]
+        if flags & 0x80 and version == 4:
+            part = part.replace(b"\xff\x00", b"\xff")
+        if key in ("TXXX", "TXX"):
+            name, _, value = _text(part).partition("\0")
+            out[name] = value
+        elif key[0] == "T":
+            out[key] = _text(part)
+        at += head + n
+    return min(len(data), 10 + size + (10 if flags & 0x10 and version == 4 else 0)), out
+
+
+def parse_tail(data: bytes, at: int) -> dict[str, str] | None:
+    """Fields of a version 1 tag that fills the rest of the data, or None."""
+    if len(data) - at != 128 or data[at : at + 3] != b"TAG":
+        return None
+    cut = lambda a, b: data[at + a : at + b].split(b"\0")[0].decode("latin-1").rstrip()
+    return {"title": cut(3, 33), "artist": cut(33, 63), "album": cut(63, 93), "year": cut(93, 97)}
+
+
+def parse_table(data: bytes, at: int, body: int) -> dict | None:
+    """The table of a variable-bitrate stream in the frame at this place: frames, bytes, and seek points, each where there is one."""
+    if data[body : body + 4] in (b"Xing", b"Info"):
+        flags = _number(data[body + 4 : body + 8], 8)
+        p, out = body + 8, {"kind": data[body : body + 4].decode(), "at": at, "frames": None, "bytes": None, "seek": b""}
+        for bit, name in ((1, "frames"), (2, "bytes")):
+            if flags & bit:
+                out[name], p = _number(data[p : p + 4], 8), p + 4
+        if flags & 4:
+            out["seek"] = data[p : p + 100]
+        return out
+    if data[at + 36 : at + 40] == b"VBRI":
+        return {"kind": "VBRI", "at": at, "bytes": _number(data[at + 46 : at + 50], 8), "frames": _number(data[at + 50 : at + 54], 8), "seek": b""}
+    return None
+
+
+def table_holds(table: dict | None, offsets: list[int], end: int) -> bool:
+    """Whether a table says what was found: number of frames, bytes from its own frame on, and every seek point."""
+    if not table or table["frames"] not in (None, len(offsets)) or table["bytes"] not in (None, end - table["at"]):
+        return False
+    if not table["seek"]:
+        return True
+    total = end - table["at"]
+    if len(table["seek"]) != 100 or not offsets:
+        return False
+    # a writer may round a point down or to the nearest
+    return all(abs(x - min(255, (offsets[i * len(offsets) // 100] - table["at"]) * 256 / total)) <= 1 for i, x in enumerate(table["seek"]))
 
 
 def parse_header(data: bytes, at: int):
@@ -113,18 +183,21 @@ def parse_header(data: bytes, at: int):
 def parse(data: bytes) -> dict:
     """What a stream holds: tags, table, frames with their offsets, damage, duration, payload.
 
-    At a place without a valid header, or with a header that neither another header nor
-    the end follows, the reader moves on by a byte and counts it as skipped. Damaged
-    checksums are counted, their frames kept.
+    At a place without a valid header, or with a header that neither another header, nor a
+    version 1 tag, nor the end follows, the reader moves on by a byte and counts it as skipped.
+    Damaged checksums are counted, their frames kept. No input raises an error.
     """
     at, tags = parse_tag(data)
-    out = {"tags": tags, "offsets": [], "samples": 0, "rate": 0, "bad_crc": 0, "skipped": 0, "table": None}
-    parts, crcs = [], {}
-    while at < len(data):
+    out = {"tags": tags, "offsets": [], "samples": 0, "rate": 0, "bad_crc": 0, "skipped": 0, "table": None, "tail": None}
+    parts, crcs, end = [], {}, len(data)
+    out["tail"] = parse_tail(data, len(data) - 128) if len(data) >= 128 else None
+    if out["tail"] is not None:
+        end -= 128
+    while at < end:
         h = parse_header(data, at)
-        if not h or at + h[0] > len(data) or (at + h[0] < len(data) and not parse_header(data, at + h[0])):
-            step = data.find(b"\xff", at + 1)
-            step = len(data) if step < 0 else step
+        if not h or at + h[0] > end or (at + h[0] < end and not parse_header(data, at + h[0])):
+            step = data.find(b"\xff", at + 1, end)
+            step = end if step < 0 else step
             out["skipped"] += step - at
             at = step
             continue
@@ -136,9 +209,9 @@ def parse(data: bytes) -> dict:
             if checked not in crcs:
                 crcs[checked] = crc16(checked)
             out["bad_crc"] += crcs[checked] != data[at + 4] << 8 | data[at + 5]
-        if data[body : body + 4] in (b"Xing", b"Info") and not out["offsets"] and out["table"] is None:
-            flags, frames, total = struct.unpack(">III", data[body + 4 : body + 16])
-            out["table"] = {"frames": frames, "bytes": total, "seek": data[body + 16 : body + 116] if flags & 4 else b""}
+        table = parse_table(data, at, body) if not out["offsets"] and out["table"] is None else None
+        if table:
+            out["table"] = table
         else:
             out["offsets"].append(at)
             out["samples"] += SAMPLES
@@ -146,8 +219,11 @@ def parse(data: bytes) -> dict:
             parts.append(data[body : at + size])
         at += size
     payload = b"".join(parts)
-    out["payload"] = payload[: int(tags["payload_bytes"])] if tags.get("payload_bytes", "").isdigit() else payload
-    out["payload_whole"] = len(out["payload"]) == int(tags.get("payload_bytes", len(payload)))
+    wanted = tags.get("payload_bytes", "")
+    known = wanted.isascii() and wanted.isdigit() and len(wanted) < 19
+    out["payload"] = payload[: int(wanted)] if known else payload
+    out["payload_whole"] = not known or len(out["payload"]) == int(wanted)
+    out["table_ok"] = table_holds(out["table"], out["offsets"], end)
     return out
 
 
@@ -176,9 +252,9 @@ def _read(batches):
         rows = []
         for doc, n, media in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).to_pylist()):
             m = parse(media)
-            p, table = m["payload"], m["table"]
+            p = m["payload"]
             level = np.frombuffer(p, np.uint8)
-            agrees = bool(table) and table["frames"] == len(m["offsets"]) and m["payload_whole"]
+            agrees = m["table_ok"] and m["payload_whole"]
             micros = m["samples"] * 1_000_000 // m["rate"] if m["rate"] else 0
             feature = f"frames={len(m['offsets'])};samples={m['samples']};hz={m['rate']};us={micros};last_at={m['offsets'][-1] if m['offsets'] else -1};bad_crc={m['bad_crc']};skipped={m['skipped']};table={'ok' if agrees else 'differs'};sum={int(level.sum(dtype=np.int64))};squares={int(np.dot(level.astype(np.int64), level.astype(np.int64)))}"
             rows.append((doc, n, len(p), hashlib.sha256(p).hexdigest(), zlib.crc32(p[-64:]), len(media), hashlib.sha256(media).hexdigest(), micros, len(m["offsets"]), m["offsets"], m["bad_crc"], m["skipped"], feature))
