@@ -4,8 +4,8 @@ Per language a model of order 5 over letters, with everything else folded into s
 spaces. The tables of all languages are stored together: for each order one sorted
 array of n-gram hashes with a column of log probabilities per language, and one sorted
 array of context hashes with the back-off weights. A text goes to the language of
-lowest cross-entropy per character; thresholds calibrated on unused training texts
-reject what fits none.
+lowest cross-entropy per character; a threshold calibrated on unused training texts to a
+stated rate of false rejections turns away what fits none.
 """
 
 from __future__ import annotations
@@ -19,8 +19,13 @@ from pyspark.sql import functions as F
 from tailsieve.llm.common import chunks, documents, held_out
 
 ORDER = 5
-#: Bound of the training sample: about so many documents of each language.
-PER_LANG = 600
+#: Bound of the training sample: about so many documents of each language, none with more characters than this.
+PER_LANG, LONGEST = 600, 50_000
+#: Share of texts of a known language that the rejection may lose; with fewer than 1 / FALSE_REJECTS
+#: texts to calibrate on, the worst of them sets the threshold, which loses one in their number.
+FALSE_REJECTS = 0.002
+#: Two standard errors of an average over n symbols whose costs spread by about 2 nats, times the root of n.
+SPREAD = 4.0
 _BASE = np.uint64(0x9E3779B97F4A7C15)
 _letters: dict[str, np.ndarray] = {}
 
@@ -173,7 +178,7 @@ class Model:
         gap = (h - least[:, None]) * np.minimum(n, self.sharp)[:, None]
         score = 1 / np.exp(-np.minimum(gap, 700)).sum(axis=1)
         none = letters == 0
-        rejected = none | (least > self.limit[best] + 4 / np.sqrt(np.maximum(n, 1)))
+        rejected = none | (least > self.limit[best] + SPREAD / np.sqrt(np.maximum(n, 1)))
         return [("und" if z else self.langs[b]) for z, b in zip(none, best)], np.where(none, 0, score), np.where(none, 0, least), rejected
 
 
@@ -225,21 +230,27 @@ def train(samples: dict[str, list[str]], order: int = ORDER) -> Model:
         m.grams.append(keys), m.logp.append(np.log(prob).astype(np.float32))
         m.contexts.append(ckeys), m.logw.append(np.log(weight).astype(np.float32))
         below, below_keys = prob, keys
-    m.limit = np.zeros(len(langs))
+    # a text departs by so much from the middle of its language; the departures of all languages give one threshold
+    m.limit, departs = np.zeros(len(langs)), []
     for j, x in enumerate(langs):
         h, n, letters = m.entropies(held[x])
-        h = h[letters > 0, j]
-        mid, high = (np.quantile(h, 0.5), np.quantile(h, 0.99)) if len(h) else (0, 99)
-        m.limit[j] = mid + 4 * (high - mid) + 0.25
+        h, n = h[letters > 0, j], n[letters > 0]
+        if len(h):
+            m.limit[j] = np.median(h)
+            departs.append(h - m.limit[j] - SPREAD / np.sqrt(n))
+    if departs:
+        departs = np.sort(np.concatenate(departs))
+        m.limit += departs[min(len(departs), int(np.ceil((len(departs) + 1) * (1 - FALSE_REJECTS)))) - 1]
     return m
 
 
 def fit(docs: DataFrame, per_lang: int = PER_LANG) -> Model:
     """Learns from rows of docs (doc_id, text, lang) that aren't held out and have a lang.
 
-    The sample is bounded: about per_lang documents of a language, chosen by a hash of the id.
+    The sample is bounded: about per_lang documents of a language, chosen by a hash of the id
+    among those of at most LONGEST characters.
     """
-    known = docs.where("lang is not null and text is not null").where(~held_out())
+    known = docs.where("lang is not null").where(F.length("text") <= LONGEST).where(~held_out())
     counts = {r["lang"]: r["n"] for r in known.groupBy("lang").agg(F.count("*").alias("n")).collect()}
     if not counts:
         return train({})
