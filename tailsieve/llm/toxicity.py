@@ -20,8 +20,10 @@ from tailsieve.llm.common import chunks, documents, held_out, saved
 #: Bound of the training sample: about so many labelled documents of either label.
 PER_LABEL = 4000
 PREFIXES = (4, 5, 6, 7, 8, 10)
-#: Most features kept, by significance.
-MOST_FEATURES = 20_000
+#: Fewest toxic documents of a kept feature, and its least share of them; the sample bounds the number of features.
+LEAST_TOXIC, LEAST_SHARE = 3, 0.4
+#: Weight decay and steps of the training.
+RIDGE, ROUNDS = 0.05, 300
 LEVEL = 0.7
 
 
@@ -123,26 +125,30 @@ def _bags(shared):
     return run
 
 
-def train_noisy_or(bag, feature, sentence, label, start, rounds: int = 300):
-    """Weights, bias and leak that maximise the document likelihood (Adam, all data each round).
+def likelihood(x, leak: float, bag, feature, sentence, label):
+    """Log-likelihood of the documents' labels and its gradient; x holds the weights, then the bias.
 
     feature[i] occurs in sentence[i] (once each); bag[j] is the document of sentence j.
     """
+    z = np.clip(x[-1] + np.bincount(sentence, x[feature], len(bag)), -30, 30)
+    p = 1 / (1 + np.exp(-z))
+    none = np.log1p(-leak) + np.bincount(bag, np.log1p(-np.minimum(p, 1 - 1e-12)), len(label))
+    q = np.clip(-np.expm1(none), 1e-9, 1)
+    # d log-likelihood / d z of a sentence: its share of the document's explanation
+    g = np.where(label[bag] == 1, (1 - q[bag]) / q[bag], -1.0) * p
+    return float(np.where(label == 1, np.log(q), none).sum()), np.concatenate((np.bincount(feature, g[sentence], len(x) - 1), [g.sum()]))
+
+
+def train_noisy_or(bag, feature, sentence, label, start, rounds: int = ROUNDS):
+    """Weights, bias and leak that maximise the document likelihood (Adam, all data each round)."""
     label = label.astype(float)
     has = np.bincount(bag, minlength=len(label)) > 0
     leak = float(np.clip((label[~has].sum() + 0.5) / ((~has).sum() + 1), 1e-4, 0.2))
     x = np.concatenate((start, [-1.0]))
     m, v = np.zeros_like(x), np.zeros_like(x)
-    keep = np.log1p(-leak)
     for t in range(1, rounds + 1):
-        z = np.clip(x[-1] + np.bincount(sentence, x[feature], len(bag)), -30, 30)
-        p = 1 / (1 + np.exp(-z))
-        none = keep + np.bincount(bag, np.log1p(-np.minimum(p, 1 - 1e-12)), len(label))
-        q = np.clip(-np.expm1(none), 1e-9, 1)
-        # d log-likelihood / d z of a sentence: its share of the document's explanation
-        g = np.where(label[bag] == 1, (1 - q[bag]) / q[bag], -1.0) * p
-        grad = np.concatenate((np.bincount(feature, g[sentence], len(start)), [g.sum()]))
-        grad[:-1] -= 0.05 * x[:-1]
+        _, grad = likelihood(x, leak, bag, feature, sentence, label)
+        grad[:-1] -= RIDGE * x[:-1]
         m, v = 0.9 * m + 0.1 * grad, 0.999 * v + 0.001 * grad * grad
         x += 0.05 * (m / (1 - 0.9**t)) / (np.sqrt(v / (1 - 0.999**t)) + 1e-9)
     return x[:-1], float(x[-1]), leak
@@ -168,25 +174,23 @@ def fit(docs: DataFrame, labels: DataFrame, per_label: int = PER_LABEL) -> Model
     if not total or not hot or hot == total:
         return none
     base = hot / total
-    counts = saved(train.mapInArrow(_count, "key long, df long, dp long").groupBy("key").agg(F.sum("df").alias("df"), F.sum("dp").alias("dp")).where("dp >= 3"), "features")
+    counts = saved(train.mapInArrow(_count, "key long, df long, dp long").groupBy("key").agg(F.sum("df").alias("df"), F.sum("dp").alias("dp")).where(F.col("dp") >= LEAST_TOXIC), "features")
     tested = max(1, counts.count())
     share_, chance = F.col("dp") / F.col("df"), F.lit(base)
     # Chernoff bound on the chance of so many toxic documents, against 0.05 over all tests
     evidence = F.col("df") * (share_ * F.log(share_ / chance) + F.when(share_ < 1, (1 - share_) * F.log((1 - share_) / (1 - chance))).otherwise(0.0))
-    kept = counts.where(share_ >= F.greatest(F.lit(0.4), F.lit(min(0.9, 2 * base)))).withColumn("e", evidence).where(F.col("e") > float(np.log(tested / 0.05))).orderBy(F.desc("e"), "key").limit(MOST_FEATURES).select("key", "df", "dp").toArrow().to_pydict()
+    kept = counts.where(share_ >= F.greatest(F.lit(LEAST_SHARE), F.lit(min(0.9, 2 * base)))).withColumn("e", evidence).where(F.col("e") > float(np.log(tested / 0.05))).select("key", "df", "dp").toArrow().to_pydict()
     keys = np.array(kept["key"], np.int64).view(np.uint64)
     order = np.argsort(keys)
     df, dp = np.array(kept["df"], float)[order], np.array(kept["dp"], float)[order]
     start = np.clip(0.3 * np.log((dp + 0.5) / (df - dp + 0.5)), -2, 2)
     model = Model(keys[order], start, -30.0, 0.05)
     bags = train.mapInArrow(_bags(spark.sparkContext.broadcast(model)), "doc_id long, toxic int, s array<long>, f array<long>").orderBy("doc_id").toArrow().to_pydict()
-    sentence, feature, doc = [], [], []
-    for i, (s, f) in enumerate(zip(bags["s"], bags["f"])):
-        for a, b in sorted(set(zip(s, f))):
-            sentence.append((i, a)), feature.append(b)
-    number = {x: i for i, x in enumerate(dict.fromkeys(sentence))}
-    doc = np.array([i for i, _ in number], np.int64)
-    w, b, leak = train_noisy_or(doc, np.array(feature, np.int64), np.array([number[x] for x in sentence], np.int64), np.array(bags["toxic"]), start)
+    doc = np.repeat(np.arange(len(bags["s"])), [len(x) for x in bags["s"]])
+    flat = [np.concatenate([np.zeros(0, np.int64), *(np.asarray(x, np.int64) for x in bags[c])]) for c in ("s", "f")]
+    cells = np.unique(np.stack([doc, *flat], 1), axis=0)  # document, sentence, feature
+    owner, sentence = np.unique(cells[:, :2], axis=0, return_inverse=True)
+    w, b, leak = train_noisy_or(owner[:, 0], cells[:, 2], sentence.ravel(), np.array(bags["toxic"]), start)
     # the sample may have another share of toxic documents than the labels; the leak is put back to it
     return Model(model.keys, w, b, min(leak, leak * (n[1] / (n[0] + n[1])) / base))
 

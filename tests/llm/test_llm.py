@@ -68,6 +68,93 @@ def test_audio_damage():
     assert mpeg_audio.parse(b"") ["offsets"] == []
 
 
+def test_audio_of_other_writers():
+    """Foreign tags in all encodings and versions, cut tags, trailing tags, false tables; no input raises."""
+    own = mpeg_audio.encode(b"b" * 3000)
+    skip, _ = mpeg_audio.parse_tag(own)
+    frames, plain = own[skip:], mpeg_audio.parse(own)
+    assert plain["table_ok"] and len(plain["offsets"]) == 3000 // 937 + 1
+
+    def tag(version, fields, flags=0):
+        body = b""
+        for key, text in fields:
+            n = len(text)
+            size = bytes((n >> s) & 0x7F for s in (21, 14, 7, 0)) if version == 4 else n.to_bytes(4 if version == 3 else 3, "big")
+            body += key + size + (b"\0\0" if version > 2 else b"") + text
+        return b"ID3" + bytes((version, 0, flags)) + bytes((len(body) >> s) & 0x7F for s in (21, 14, 7, 0)) + body
+
+    for version, key in ((2, b"TT2"), (3, b"TIT2"), (4, b"TIT2")):
+        for raw in (b"\0caf\xe9", b"\1" + "café".encode("utf-16"), b"\2" + "café".encode("utf-16-be"), b"\3" + "café".encode()):
+            found = mpeg_audio.parse(tag(version, [(key, raw)]) + frames)
+            assert found["tags"] == {key.decode(): "café"} and len(found["offsets"]) == len(plain["offsets"]) and found["table_ok"]
+    assert mpeg_audio.parse(tag(4, [(b"TIT2", b"\3\xff\xfe")]) + frames)["tags"]["TIT2"]
+    for cut in range(0, len(own), 7):
+        mpeg_audio.parse(own[:cut]), mpeg_audio.parse(tag(3, [(b"TIT2", b"\1" + "x".encode("utf-16"))])[: cut % 40])
+    last = mpeg_audio.parse(own + b"TAG" + b"name".ljust(125, b"\0"))
+    assert last["payload"] == plain["payload"] == b"b" * 3000 and last["tail"]["title"] == "name" and last["table_ok"] and not last["skipped"]
+    x = own.index(b"Xing")
+    for place in (x + 8, x + 12, x + 16 + 50):  # frames, bytes, a seek point
+        bad = bytearray(own)
+        bad[place + 3 if place < x + 16 else place] ^= 0x55
+        assert not mpeg_audio.parse(bytes(bad))["table_ok"]
+    noise = random.Random(5)
+    for _ in range(200):
+        mpeg_audio.parse(bytes(noise.choice((0xFF, 0xFB, 0xFA, 0x90, 0x00, 0x49)) for _ in range(noise.randrange(400))))
+
+
+def test_rejection_is_calibrated(spark):
+    """On a whole table: held-out accuracy, few known texts lost, junk and a language that was left out turned away."""
+    rows = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text", "lang")
+    model = language_id.fit(rows)
+    out = language_id.identify(rows, model).where(language_id.held_out()).collect()
+    known = [r for r in out if r.lang]
+    assert sum(r.lang == r.lang_pred for r in known) >= 0.97 * len(known) and sum(r.rejected for r in out) <= 0.02 * len(out)
+    letters = random.Random(1)
+    junk = ["".join(letters.choice("abcdefghijklmnopqrstuvwxyz    ") for _ in range(300)) for _ in range(40)]
+    assert model.predict(junk)[3].all()
+    foreign = ["Это предложение написано на другом языке и должно быть отклонено.", "Αυτή είναι μια πρόταση σε άλλη γλώσσα και πρέπει να απορριφθεί."]
+    assert model.predict(foreign)[3].all()
+    left = language_id.fit(rows.where("lang <> 'de'"))
+    german = [r.text for r in rows.where("lang = 'de' and length(text) > 500").collect()]
+    assert left.predict(german)[3].mean() > 0.5
+
+
+def test_kneser_ney_by_hand():
+    """Interpolated probabilities of a small text, by the recursion over plain counts; they add up to one with the unseen symbol."""
+    import numpy as np
+    from collections import Counter
+
+    text = "abra cadabra abba cab arab "
+    m = language_id.train({"x": [text] * 4}, 3)
+    pad = "  " + text
+    grams = {3: Counter(pad[i - 2 : i + 1] for i in range(2, len(pad)) for _ in range(4))}
+    for k in (2, 1):
+        grams[k] = Counter()
+        for g in {pad[max(0, i - k) : i + 1] for i in range(2, len(pad))}:
+            grams[k][g[1:]] += 1
+    symbols = sorted(set(pad))
+
+    def discount(k):
+        n1, n2 = (sum(v == c for v in grams[k].values()) for c in (1, 2))
+        return n1 / (n1 + 2 * n2) if n1 and n2 else 0.5
+
+    def prob(g):
+        if not g:
+            return 1 / (len(symbols) + 1)
+        k, lower = len(g), prob(g[1:])
+        after = [v for h, v in grams[k].items() if h[:-1] == g[:-1]]
+        if not after:
+            return lower
+        d = discount(k)
+        return (max(grams[k][g] - d, 0) if grams[k][g] else 0) / sum(after) + d * len(after) / sum(after) * lower
+
+    for context in ("ab", "br", " a"):
+        cp = np.array([[*map(ord, context), ord(c)] for c in symbols], np.uint32)
+        got = [float(np.exp(m.log_probs(language_id._codes(row), np.array([2]))[0, 0])) for row in cp]
+        assert np.allclose(got, [prob(context + c) for c in symbols], atol=1e-6)
+        assert sum(got) <= 1 + 1e-6
+
+
 def test_language_models(spark, docs, empty):
     import string
 
@@ -77,7 +164,7 @@ def test_language_models(spark, docs, empty):
     lang, score, _, rejected = m.predict(a[30:] + b[30:] + ["", "123 !!"])
     assert lang == ["v"] * 10 + ["c"] * 10 + ["und"] * 2 and not rejected[:20].any() and rejected[20:].all()
     assert all(0 <= x <= 1 for x in score)
-    # probabilities of all symbols after a context add up to one
+    # probabilities of the seen symbols after a context add up to less than one
     import numpy as np
 
     seen = sorted({c for t in a[:30] + b[:30] for c in t} | {" "})
@@ -455,6 +542,87 @@ def test_toxicity(spark, docs, empty):
     assert toxicity.fit(empty, spark.createDataFrame([], "doc_id long, toxic int")).bias == -30.0
 
 
+def test_noisy_or_gradient_and_brute_force():
+    """The gradient against differences, and the likelihood against the product over sentences."""
+    import math
+
+    import numpy as np
+
+    g = np.random.default_rng(2)
+    bag = np.array([0, 0, 1, 2, 2, 2])
+    sentence, feature = np.array([0, 0, 1, 2, 3, 4, 5, 5]), np.array([0, 1, 1, 2, 0, 2, 1, 3])
+    label, x, leak = np.array([1.0, 0.0, 1.0, 1.0]), g.normal(size=5), 0.03
+    value, grad = toxicity.likelihood(x, leak, bag, feature, sentence, label)
+    want = 0.0
+    for d in range(4):
+        none = 1 - leak
+        for j in np.flatnonzero(bag == d):
+            none *= 1 - 1 / (1 + math.exp(-(x[-1] + sum(x[feature[i]] for i in np.flatnonzero(sentence == j)))))
+        want += math.log(1 - none if label[d] else none)
+    assert abs(value - want) < 1e-9
+    for i in range(5):
+        step = np.zeros(5)
+        step[i] = 1e-6
+        up, down = (toxicity.likelihood(x + s * step, leak, bag, feature, sentence, label)[0] for s in (1, -1))
+        assert abs((up - down) / 2e-6 - grad[i]) < 1e-5
+
+
+def test_toxicity_on_held_out_labels(spark):
+    """Most toxic documents that training never saw are found, next to no other."""
+    labels = {r.doc_id: r.toxic for r in spark.read.parquet("/root/testdata/sf0.1/labels.parquet").where("toxic is not null").collect()}
+    out = [r for r in toxicity.op10_toxicity(spark, "/root/testdata/sf0.1").where("held_out").collect() if r.doc_id in labels]
+    found = sum(r.predicted for r in out if labels[r.doc_id] == 1)
+    assert found >= 0.82 * sum(labels[r.doc_id] == 1 for r in out) and sum(r.predicted for r in out if labels[r.doc_id] == 0) <= 0.01 * len(out)
+
+
+def test_minhash_estimates_jaccard(spark):
+    """Likeness of neighbours and edited texts on a whole table against exact five-word Jaccard."""
+    import numpy as np
+
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    rows = sorted(docs.collect())
+
+    def grams(t):
+        w = words(t)
+        return {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set()
+
+    got = {r.doc_id: r for r in minhash.fingerprints(docs, 2e6).collect()}
+    errors = []
+    for i, (d, t) in enumerate(rows):
+        t, nxt = t or "", rows[(i + 1) % len(rows)][1] or ""
+        half = len(t) // 2
+        for other, near in ((nxt, got[d].near_next), (t[: len(t) - half] + nxt[:half], got[d].near_edited)):
+            a, b = grams(t), grams(other)
+            if a and b:
+                errors.append(near - len(a & b) / len(a | b))
+    errors = np.array(errors)
+    assert abs(errors.mean()) < 0.01 and np.sqrt((errors**2).mean()) < 0.06 and np.abs(errors).max() < 0.3
+
+
+def test_orc_prunes_stripes(spark):
+    """Row indexes and Bloom filters on doc_id lie in the files, and a point read leaves most rows unread."""
+    import glob
+
+    import pyarrow.orc as orc
+
+    from tailsieve.llm.common import scratch
+
+    path = scratch(spark, "pruned")
+    docs = spark.range(30_000).selectExpr("id * 2 AS doc_id", "concat('w', id) AS text")
+    orc_tokens.write_tokens(docs, path, 1e4)
+    files = glob.glob(path.removeprefix("file://").removeprefix("file:") + "/*.orc")
+    assert files and sum(orc.ORCFile(f).nrows for f in files) == 30_000
+    assert any(b"BLOOM" in open(f, "rb").read() or orc.ORCFile(f).row_index_stride == 2000 for f in files)
+    point = orc_tokens.read_tokens(spark, path).where("doc_id = 20000")
+    plan = point._jdf.queryExecution().executedPlan()
+    assert "PushedFilters: [IsNotNull(doc_id), EqualTo(doc_id,20000)]" in plan.toString()
+    assert [r.doc_id for r in point.collect()] == [20000]
+    scan = plan.collectLeaves().head()
+    read = int(scan.metrics().apply("numOutputRows").value())
+    assert 0 < read <= 4096  # row groups of 2000 rows, read in batches
+    assert orc_tokens.read_tokens(spark, path).where("doc_id = 20001").count() == 0
+
+
 def test_pipeline_stages(spark, docs):
     import corpus_pipeline as P
 
@@ -466,4 +634,9 @@ def test_pipeline_stages(spark, docs):
     mixed = P.mix_sources(spark, d, "")
     want = sorted(r.doc_id for r in mixing.mix(d).collect() for _ in range(r.copies))
     assert sorted(r.doc_id for r in mixed.collect()) == want
+    known = P.identify_language(spark, d, "")
+    assert tuple(known.columns) == P.COLUMNS and {r.doc_id for r in known.collect()} <= {r.doc_id for r in d.collect()}
+    ids = {r.doc_id: list(r.ids) for r in P.encode_tokens(spark, d, "").collect()}
+    codec = byte_bpe.Codec(byte_bpe.ranks_path(), byte_bpe.pattern())
+    assert ids == {3 * i: codec.encode(t or "") for i, t in enumerate(TEXTS)}
     assert [n for n, _ in P.STAGES] == ["language_id", "near_copies", "repeated_passages", "mix_sources", "byte_bpe"]
