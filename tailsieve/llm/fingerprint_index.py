@@ -3,9 +3,10 @@
 A window is 20 consecutive words. Of the thirteen 8-word shingles in a window the one
 with the least hash is its anchor, so equal windows have equal anchors at equal places.
 The index keeps anchors: every batch adds one immutable run, bucketed and sorted by
-hash, that is merge-joined with the runs before it. Anchors seen more than once only
-nominate windows; a 128-bit hash of each nominated window's words verifies it and finds
-the first occurrence. When runs become many they are compacted to one.
+hash, that is merge-joined, bucket by bucket and without a shuffle, with the runs before
+it. Anchors seen more than once only nominate windows; a 128-bit hash of each nominated
+window's words verifies it and finds the first occurrence. When runs become many they
+are compacted to one. An index in a folder of its own outlives its session.
 """
 
 from __future__ import annotations
@@ -13,9 +14,13 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from tailsieve.llm.common import chunks, documents, partitions, release, saved, scratch
+from tailsieve.llm.common import chunks, documents, partitions, release, remove, saved, scratch
 
 WINDOW, SHINGLE = 20, 8
+#: Batches that a whole table goes through, and runs that an index keeps before it compacts them.
+BATCHES, MOST_RUNS = 4, 2
+#: Keys over which further occurrences of an anchor are dealt, so that a frequent one fills no bucket.
+SALTS = 8
 
 
 def _anchors(h, counts, window: int, shingle: int):
@@ -46,8 +51,7 @@ def _emit(names, kinds, cols, step: int = 100_000):
 
 
 def _nominate(window: int, shingle: int):
-    """Per task each distinct anchor once (again: it occurs again in this task); its other occurrences have
-    their own keys (kind 1, the anchor in hash), so that a frequent anchor fills no bucket."""
+    """Per task each distinct anchor once (salt -1; again: it occurs again in this task) and its other occurrences, salted."""
 
     def run(batches):
         import numpy as np
@@ -73,10 +77,9 @@ def _nominate(window: int, shingle: int):
         h, doc, pos = h[order], doc[order], pos[order]
         new = np.concatenate((np.ones(min(1, len(h)), bool), h[1:] != h[:-1]))
         again = np.bincount(np.cumsum(new) - 1)[np.cumsum(new) - 1] > 1 if len(h) else new
-        names, kinds = ["key", "hash", "doc_id", "pos", "again"], [pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.bool_()]
-        spread = K.mix(h ^ (doc.astype(K.U) * K.U(0xD6E8FEB86659FD93) + pos.astype(K.U)))
-        key = K.signed(np.where(new, h, spread))
-        yield from _emit(names, kinds, [key, np.ma.masked_array(K.signed(h), new), doc, pos, again])
+        spread = K.mix(doc.astype(K.U) * K.U(0xD6E8FEB86659FD93) + pos.astype(K.U)) % K.U(SALTS)
+        salt = np.where(new, -1, spread.astype(np.int64)).astype(np.int32)
+        yield from _emit(["anchor", "salt", "doc_id", "pos", "again"], [pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.bool_()], [K.signed(h), salt, doc, pos, again])
 
     return run
 
@@ -169,65 +172,143 @@ def _strip(window: int):
     return run
 
 
+RUN = "key long, anchor long, salt int, doc_id long, pos int, again boolean"
+
+
+def _key():
+    """Where a row of a run belongs: the first occurrence of an anchor by its hash, others by hash and salt."""
+    return F.when(F.col("salt") < 0, F.col("anchor")).otherwise(F.xxhash64("anchor", "salt"))
+
+
 class FingerprintIndex:
-    """Runs of anchors of all batches so far, each a table in the shared folder.
+    """Runs of anchors of all batches so far, each a bucketed table in the shared folder.
 
     add_batch() must be given batches in ascending order of ids; what an earlier batch
-    holds counts as earlier.
+    holds counts as earlier. With a folder (root) the index also keeps the batches' texts
+    and a list of its runs there, and open() of a later session goes on with it; without
+    one, history is what add_batch() was given, and close() removes the runs.
     """
 
-    def __init__(self, spark: SparkSession, bytes_in: float, window: int = WINDOW, shingle: int = SHINGLE, most_runs: int = 4):
-        self.spark, self.window, self.shingle, self.most_runs = spark, window, shingle, most_runs
-        self.buckets = partitions(spark, bytes_in)
-        self.runs: list[DataFrame] = []
+    def __init__(self, spark: SparkSession, bytes_in: float, window: int = WINDOW, shingle: int = SHINGLE, most_runs: int = MOST_RUNS, root: str | None = None, buckets: int | None = None):
+        self.spark, self.window, self.shingle, self.most_runs, self.root = spark, window, shingle, most_runs, root
+        self.buckets = buckets or partitions(spark, bytes_in)
+        self.runs: list[str] = []  # names of tables
+        self.paths: dict[str, str] = {}
+        self.texts: list[str] = []
         self.history: DataFrame | None = None
-
-    def _sorted_run(self, keys: DataFrame) -> DataFrame:
-        path = scratch(self.spark, "run")
+        self.version = 0
+        self.compactions = 0
+
+    @classmethod
+    def open(cls, spark: SparkSession, root: str) -> FingerprintIndex:
+        """The index that a former session left in a folder."""
+        last = max((r for r in spark.read.json(f"{root}/list").collect()), key=lambda r: r["version"])
+        index = cls(spark, 0, last["window"], last["shingle"], last["most_runs"], root, last["buckets"])
+        index.version = last["version"]
+        for path in last["runs"]:
+            name = "run_" + path[-32:]
+            spark.sql(f"CREATE TABLE IF NOT EXISTS {name} ({RUN}) USING PARQUET CLUSTERED BY (key) SORTED BY (key) INTO {index.buckets} BUCKETS LOCATION '{path}'")
+            index.runs.append(name)
+            index.paths[name] = path
+        index.texts = list(last["texts"])
+        if index.texts:
+            index.history = spark.read.schema("doc_id long, text string").parquet(*index.texts)
+        return index
+
+    def _note(self) -> None:
+        """Adds the present state to the folder's list; a reader takes the latest whole entry."""
+        self.version += 1
+        row = [(self.version, self.window, self.shingle, self.most_runs, self.buckets, [self.paths[n] for n in self.runs], self.texts)]
+        kinds = "version long, window int, shingle int, most_runs int, buckets int, runs array<string>, texts array<string>"
+        self.spark.createDataFrame(row, kinds).coalesce(1).write.mode("append").json(f"{self.root}/list")
+
+    def _sorted_run(self, keys: DataFrame) -> str:
+        path = scratch(self.spark, "run") if self.root is None else f"{self.root}/{scratch(self.spark, 'run').rsplit('/', 1)[1]}"
         name = "run_" + path[-32:]
         keys.repartition(self.buckets, "key").write.bucketBy(self.buckets, "key").sortBy("key").option("path", path).option("compression", "zstd").saveAsTable(name)
-        return self.spark.table(name)
+        self.paths[name] = path
+        return name
+
+    def _drop(self, names: list[str]) -> None:
+        for name in names:
+            self.spark.sql(f"DROP TABLE IF EXISTS {name}")
+            remove(self.spark, self.paths.pop(name))
 
     def compact(self) -> None:
-        """Merges all runs into one sorted run."""
-        merged = self.runs[0]
-        for r in self.runs[1:]:
-            merged = merged.union(r)
+        """Merges all runs into one sorted run and removes them."""
+        old = self.runs
+        merged = self.spark.table(old[0])
+        for r in old[1:]:
+            merged = merged.union(self.spark.table(r))
         self.runs = [self._sorted_run(merged)]
+        self.compactions += 1
+        if self.root is not None:
+            self._note()
+        self._drop(old)
+
+    def close(self) -> None:
+        """Removes the runs of an index without a folder; one with a folder only leaves the catalog."""
+        if self.root is None:
+            self._drop(self.runs)
+        else:
+            for name in self.runs:
+                self.spark.sql(f"DROP TABLE IF EXISTS {name}")
+        self.runs = []
+
+    def nominated(self, name: str) -> DataFrame:
+        """(doc_id, pos, fresh, anchor, again): anchors of the new run that occur more than once, and where they do in the older ones.
+
+        Runs have the same buckets, so every join reads two sorted buckets side by side; semi
+        joins from both sides, so occurrences are never multiplied.
+        """
+        run = self.spark.table(name)
+        mine = run.where("salt < 0")
+        n = F.count("*").over(Window.partitionBy("key"))
+        out = mine.withColumn("n", n).where("n > 1 or again").select("doc_id", "pos", F.lit(True).alias("fresh"), "anchor", F.lit(False).alias("again"))
+        for r in self.runs:
+            old = self.spark.table(r).where("salt < 0")
+            out = out.union(mine.join(old.select("key"), "key", "left_semi").select("doc_id", "pos", F.lit(True), "anchor", F.lit(False)))
+            out = out.union(old.join(mine.select("key"), "key", "left_semi").select("doc_id", "pos", F.lit(False), "anchor", "again"))
+        return out
 
     def add_batch(self, docs: DataFrame) -> DataFrame:
         """(doc_id, pos): starts of windows of docs (doc_id, text) whose words start earlier too; adds docs to the index."""
-        run = self._sorted_run(docs.mapInArrow(_nominate(self.window, self.shingle), "key long, hash long, doc_id long, pos int, again boolean"))
-        first = F.col("hash").isNull()
-        both = run.where(first).select("key", "doc_id", "pos", F.lit(True).alias("fresh"), "again")
+        if self.root is not None:
+            path = f"{self.root}/{scratch(self.spark, 'texts').rsplit('/', 1)[1]}"
+            docs.select("doc_id", "text").write.option("compression", "zstd").parquet(path)
+            self.texts.append(path)
+            docs = self.spark.read.schema("doc_id long, text string").parquet(path)
+        found = docs.mapInArrow(_nominate(self.window, self.shingle), "anchor long, salt int, doc_id long, pos int, again boolean")
+        name = self._sorted_run(found.select(_key().alias("key"), "anchor", "salt", "doc_id", "pos", "again"))
+        release(self.spark)
+        run = self.spark.table(name)
+        hit = saved(self.nominated(name), "hits")
+        every = hit.select("doc_id", "pos", "fresh").union(run.where("salt >= 0").select("doc_id", "pos", F.lit(True)))
+        # further occurrences in the history of anchors that occur now: by their salted keys, against the sorted runs
+        wanted = hit.where("again").select("anchor", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt")).select(F.xxhash64("anchor", "salt").alias("key"))
         for r in self.runs:
-            both = both.union(r.where(first).select("key", "doc_id", "pos", F.lit(False).alias("fresh"), "again"))
-        per = Window.partitionBy("key")
-        seen = both.withColumn("n", F.count("*").over(per)).withColumn("new", F.max("fresh").over(per))
-        hit = seen.where("new and (n > 1 or again)").select("key", "doc_id", "pos", "fresh")
-        if self.runs:
-            hit = saved(hit, "hits")
-            wanted = hit.where("not fresh").select(F.col("key").alias("hash"))  # with repeats: a plain semi join can be split
-            for r in self.runs:
-                hit = hit.union(r.where(~first).join(wanted, "hash", "left_semi").select("key", "doc_id", "pos", F.lit(False)))
-        hit = hit.union(run.where(~first).select("key", "doc_id", "pos", F.lit(True)))
-        places = saved(hit.groupBy("doc_id").agg(F.collect_list("pos").alias("pos"), F.max("fresh").alias("fresh")), "places")
+            every = every.union(self.spark.table(r).where("salt >= 0").join(wanted, "key", "left_semi").select("doc_id", "pos", F.lit(False)))
+        places = saved(every.groupBy("doc_id").agg(F.collect_set("pos").alias("pos"), F.max("fresh").alias("fresh")), "places")
         release(self.spark)
-        texts = docs if self.history is None else self.history.union(docs)
-        windows = texts.join(places, "doc_id").select("doc_id", "text", "pos", "fresh").mapInArrow(_verify(self.window, self.shingle), "a long, b long, fresh boolean, doc_id long, pos int, starts array<int>")
+        texts = docs.join(places.where("fresh"), "doc_id")
+        if self.history is not None:
+            texts = texts.union(self.history.join(places.where("not fresh"), "doc_id"))
+        windows = texts.select("doc_id", "text", "pos", "fresh").mapInArrow(_verify(self.window, self.shingle), "a long, b long, fresh boolean, doc_id long, pos int, starts array<int>")
         # rank, not row_number: a repeated row isn't earlier than itself
         place = F.rank().over(Window.partitionBy("a", "b").orderBy("fresh", "doc_id", "pos"))
         flagged = windows.withColumn("place", place).where("fresh and (place > 1 or starts is not null)").select("doc_id", F.coalesce("starts", F.array("pos")).alias("pos"))
         flagged = saved(flagged.groupBy("doc_id").agg(F.flatten(F.collect_list("pos")).alias("pos")), "flagged")
-        self.runs.append(run)
-        self.history = texts
+        self.runs.append(name)
+        self.history = docs if self.history is None else self.history.union(docs)
+        if self.root is not None:
+            self._note()
         if len(self.runs) > self.most_runs:
             self.compact()
         release(self.spark)
         return flagged
 
 
-def substring_dedup(docs: DataFrame, bytes_in: float, batches: int = 2, window: int = WINDOW) -> DataFrame:
+def substring_dedup(docs: DataFrame, bytes_in: float, batches: int = BATCHES, window: int = WINDOW) -> DataFrame:
     """docs (doc_id, any further columns) with text, n_words, n_removed and kept_text.
 
     text is the input's where nothing was removed, else kept_text: the kept words joined by a space.
@@ -254,6 +335,7 @@ def substring_dedup(docs: DataFrame, bytes_in: float, batches: int = 2, window:
             part = part.where(F.col("doc_id") <= hi)
         found = index.add_batch(part)
         flagged = found if flagged is None else flagged.union(found)
+    index.close()
     keep = [c for c in docs.columns if c not in ("n_words", "n_removed", "kept_text")]
     row = F.struct(*[F.col(c) for c in keep if c != "text"]).alias("row")
     joined = docs.select(F.col("doc_id").cast("long").alias("id"), row, F.col("text").cast("string").alias("text")).join(flagged.withColumnRenamed("doc_id", "id"), "id", "left")

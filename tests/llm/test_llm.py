@@ -191,7 +191,7 @@ def test_substring_dedup(spark, docs, empty):
         return out
 
     want = brute([(i * 3, t) for i, t in enumerate(TEXTS)])
-    for batches in (1, 3):
+    for batches in (1, 5):
         got = {r.doc_id: (r.n_words, r.n_removed, r.kept_text) for r in fingerprint_index.substring_dedup(docs, 1e4, batches).collect()}
         assert got == want
     assert fingerprint_index.substring_dedup(empty, 0).count() == 0
@@ -199,11 +199,37 @@ def test_substring_dedup(spark, docs, empty):
     assert {r.doc_id: r.n_removed for r in fingerprint_index.substring_dedup(twice, 1e4).collect()} == {k: v[1] for k, v in want.items()}
 
 
-def test_index_compacts(spark, docs):
-    index = fingerprint_index.FingerprintIndex(spark, 1e4, most_runs=2)
+def test_index_compacts_and_outlives_its_session(spark, docs, tmp_path):
     parts = [docs.where(f"doc_id >= {a} and doc_id < {a + 12}").select("doc_id", "text") for a in (0, 12, 24, 36)]
-    found = [sorted((r.doc_id, sorted(r.pos)) for r in index.add_batch(p).collect()) for p in parts]
-    assert len(index.runs) <= 2 and any(d == 21 for d, _ in found[1])
+    take = lambda index, some: [sorted((r.doc_id, sorted(r.pos)) for r in index.add_batch(p).collect()) for p in some]
+    index = fingerprint_index.FingerprintIndex(spark, 1e4)
+    found = take(index, parts)
+    assert index.compactions and len(index.runs) <= 2 and any(d == 21 for d, _ in found[1])
+    before = len([t for t in spark.catalog.listTables() if t.name.startswith("run_")])
+    index.close()
+    assert before and not [t for t in spark.catalog.listTables() if t.name.startswith("run_")]
+    root = f"file://{tmp_path}/index"
+    kept = fingerprint_index.FingerprintIndex(spark, 1e4, root=root)
+    first = take(kept, parts[:2])
+    kept.close()
+    later = fingerprint_index.FingerprintIndex.open(spark.newSession(), root)
+    assert first + take(later, parts[2:]) == found
+    later.close()
+
+
+def test_runs_are_merged_without_a_shuffle(spark, docs):
+    index = fingerprint_index.FingerprintIndex(spark, 1e4)
+    half = docs.select("doc_id", "text")
+    index.add_batch(half.where("doc_id < 20"))
+    found = half.where("doc_id >= 20").mapInArrow(fingerprint_index._nominate(20, 8), "anchor long, salt int, doc_id long, pos int, again boolean")
+    name = index._sorted_run(found.select(fingerprint_index._key().alias("key"), "anchor", "salt", "doc_id", "pos", "again"))
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        plan = index.nominated(name)._jdf.queryExecution().executedPlan().toString()
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+    assert plan.count("SortMergeJoin") == 2 and "Exchange" not in plan
+    index.close()
 
 
 def test_jaccard_join(docs, empty):
