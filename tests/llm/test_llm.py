@@ -310,15 +310,26 @@ def test_a_slice_counts_what_it_shares():
     assert sum(len(r["low"]) // 4 for r in part) == 5
 
 
-def test_links_of_many_sets():
-    import numpy as np
-
-    base = np.arange(300, dtype=np.uint64)
-    sets = [np.sort(np.concatenate((np.delete(base, [3 * i % 300, (7 * i) % 300]), np.array([1000 + i], np.uint64)))) for i in range(60)] + [np.arange(5000 + 400 * i, 5300 + 400 * i, dtype=np.uint64) for i in range(3)]
-    sizes = np.array([len(x) for x in sets])
-    yes = np.ones(len(sets), bool)
-    label = jaccard_join._links(sets, sizes, yes, yes, 90, 100)
-    assert set(label[:60]) == {0} and label[60:].tolist() == [60, 61, 62]
+def test_leaders_do_not_make_all_pairs(spark):
+    """A family of many near copies around several bases: few pairs, all links' groups, none between families."""
+    rows, family = [], []
+    for f in range(4):
+        base = sentence(60).split()
+        for c in range(60):
+            w = list(base)
+            w[R.randrange(60)] = f"edit{f}x{c}"
+            rows.append((len(rows), " ".join(w)))
+            family.append(f)
+    seen = []
+    old = jaccard_join.saved
+    jaccard_join.saved = lambda df, name, by=None: (seen.append(out.count()) if name == "pairs" else None, out)[1] if (out := old(df, name, by)) is not None else None
+    try:
+        got = {r.doc_id: r.component_id for r in jaccard_join.jaccard_components(spark.createDataFrame(rows, "doc_id long, text string"), k=3, num=80).collect()}
+    finally:
+        jaccard_join.saved = old
+    want = {i: c for i, (_, c) in brute_components(rows, 3, 80, 100).items()}
+    assert got == want and len(set(got.values())) <= 8
+    assert sum(seen) < 240 * 8 < 4 * 60 * 59 // 2  # against all pairs of the families
 
 
 def brute_backoff(rows, order, alpha, least, leave_out):
