@@ -1,18 +1,13 @@
 """N-gram Jaccard join by vertical partitioning.
 
 The global order of n-grams is by frequency, then by 64-bit hash. It is cut into
-fragments twice. To leave out most sets, ranges of hashes are the fragments: each counts
+fragments twice. To find candidates, ranges of hashes are the fragments: each counts
 for its part of every set the n-grams that other sets have too, and the partial counts
 are summed per document. A set can only be linked if at least num / den of its n-grams
 are shared; the few sets left are ordered by frequency, and two that are linked have an
-n-gram in common among the rarest ones (n less the least overlap, plus one) and similar
-sizes. Such pairs are verified: the overlap of a pair is counted fragment by fragment,
-and the partial overlaps are summed per pair, which decides the link exactly.
-
-Not all pairs of a group are made. In a few rounds every set is paired with one leader
-of a rare n-gram that they share; sets that links connect are one group from then on, and
-only pairs of different groups are candidates. What is left in the end, pairs that share
-a rare n-gram and are in different groups still, is verified pair by pair.
+n-gram in common among the rarest ones (n less the least overlap, plus one). To verify,
+the overlaps of the sets of one block of candidates are counted fragment by fragment
+and summed per pair, which decides the link exactly.
 """
 
 from __future__ import annotations
@@ -23,10 +18,10 @@ from pyspark.sql import functions as F
 from tailsieve.llm.common import chunks, documents, partitions, release, saved, trim
 from tailsieve.llm.graph import components
 
-#: Rounds in which every set is paired with one leader, before all pairs of different groups are.
-ROUNDS = 3
-#: Fragments of the global order over which overlaps are counted separately.
-FRAGMENTS = 16
+#: Documents per side of one verification task.
+TILE = 2000
+#: N-grams of the global order counted at a time in a verification task.
+FRAGMENT = 1 << 16
 #: N-grams of a fragment of the candidate search, about; the number of fragments grows with the input.
 RANGE = 2 << 20
 #: N-grams, and documents, that a map task resolves among themselves before it sends them out.
@@ -125,7 +120,7 @@ def _sketch(k: int, fragments: int):
             for doc, s in zip(batch.column("doc_id").to_pylist(), _sets(batch, k)):
                 spread = K.mix(s ^ K.U(0x2545F4914F6CDD1D))
                 n = len(s)
-                fp = _print(s)
+                fp = int(np.add.reduce(spread, dtype=K.U).astype(np.int64))
                 fp2 = int(np.add.reduce(K.mix(spread), dtype=K.U).astype(np.int64)) if n else doc or 0
                 rows.append((doc, n, fp, fp2))
                 if not n or doc is None or (fp, fp2) in classes:
@@ -215,107 +210,127 @@ def _survivors(num: int, den: int):
     return run
 
 
-def _print(s) -> int:
-    """A set's 64-bit name: equal for equal sets."""
-    import numpy as np
+def _grams(k: int):
+    """(doc_id, n, gram) for each n-gram of each set."""
 
-    from tailsieve.llm import kernels as K
+    def run(batches):
+        import numpy as np
+        import pyarrow as pa
+
+        from tailsieve.llm import kernels as K
 
-    return int(np.add.reduce(K.mix(s ^ K.U(0x2545F4914F6CDD1D)), dtype=K.U).astype(np.int64))
+        for batch in chunks(batches):
+            sets = list(_sets(batch, k))
+            n = np.array([len(s) for s in sets], np.int64)
+            doc = np.repeat(batch.column("doc_id").to_numpy(zero_copy_only=False), n)
+            gram, size = K.signed(np.concatenate(sets)), np.repeat(n, n)
+            for at in range(0, len(gram), 100_000):
+                yield pa.record_batch([pa.array(x[at : at + 100_000]) for x in (doc, size, gram)], ["doc_id", "n", "gram"])
 
+    return run
 
-def _blobs(k: int):
-    """(node, n, grams) of each row: the name of its set, its size, its sorted n-grams."""
 
+def _blobs(k: int):
     def run(batches):
+        import numpy as np
         import pyarrow as pa
 
         for batch in chunks(batches):
-            sets = list(_sets(batch, k))
-            yield pa.record_batch([pa.array([_print(x) for x in sets], pa.int64()), pa.array([len(x) for x in sets], pa.int64()), pa.array([x.tobytes() for x in sets], pa.binary())], ["node", "n", "grams"])
+            sets = [s.tobytes() for s in _sets(batch, k)]
+            n = np.array([len(s) // 8 for s in sets], np.int64)
+            keep = [i for i, s in enumerate(batch.schema.names) if s != "text"]
+            yield pa.record_batch([*(batch.column(i) for i in keep), pa.array(n), pa.array(sets, pa.binary())], [*(batch.schema.names[i] for i in keep), "n", "set"])
 
     return run
 
 
-def _explode(batches):
-    """(node, n, gram) of packed sets."""
+def _links(sets: list, sizes, left, right, num: int, den: int):
+    """Groups of linked rows: a label for each, the least row that links reach inside this task."""
     import numpy as np
-    import pyarrow as pa
 
-    for batch in batches:
-        if not batch.num_rows:
-            continue
-        n = batch.column("n").to_numpy()
-        grams = np.frombuffer(b"".join(batch.column("grams").to_pylist()), np.int64)
-        node, size = np.repeat(batch.column("node").to_numpy(), n), np.repeat(n, n)
-        for at in range(0, len(grams), 100_000):
-            yield pa.record_batch([pa.array(x[at : at + 100_000]) for x in (node, size, grams)], ["node", "n", "gram"])
-
-
-def _alike(num: int, den: int, a: str, b: str):
-    """Sizes that a link allows."""
-    return (F.col(a) * den >= F.col(b) * num) & (F.col(b) * den >= F.col(a) * num)
-
-
-def _grouped(prefix: DataFrame, group: DataFrame | None) -> DataFrame:
-    """prefix (gram, node, n) with the group of each node; without groups a node is its own."""
-    if group is None:
-        return prefix.withColumn("c", F.col("node"))
-    g = group.select(F.col("id").alias("node"), "comp")
-    return prefix.join(g, "node", "left").select("gram", "node", "n", F.coalesce("comp", "node").alias("c"))
-
-
-def _leaders(prefix: DataFrame, group: DataFrame | None, salt: int, num: int, den: int) -> DataFrame:
-    """(u, v, nu, nv): at most one pair for each node v, with a leader u of one of its postings that is in another group."""
-    p = _grouped(prefix, group)
-    lead = p.groupBy("gram").agg(F.min_by(F.struct("node", "n", "c"), F.struct(F.xxhash64("node", F.lit(salt)), "node")).alias("l"), F.min("c").alias("a"), F.max("c").alias("b"))
-    lead = lead.where("a < b").select("gram", F.col("l.node").alias("u"), F.col("l.n").alias("nu"), F.col("l.c").alias("cu"))
-    near = p.join(lead, "gram").where("c <> cu").where(_alike(num, den, "n", "nu"))
-    best = near.groupBy(F.col("node").alias("v")).agg(F.first("n").alias("nv"), F.min(F.struct(F.xxhash64("u", F.lit(salt)), "u", "nu")).alias("l"))
-    return best.select(F.col("l.u").alias("u"), "v", F.col("l.nu").alias("nu"), "nv")
-
-
-def _others(prefix: DataFrame, group: DataFrame, num: int, den: int) -> DataFrame:
-    """(u, v, nu, nv): every pair of nodes of different groups that share a posting; groups meet first, then their nodes."""
-    p = _grouped(prefix, group)
-    mixed = p.groupBy("gram").agg(F.min("c").alias("a"), F.max("c").alias("b")).where("a < b").select("gram")
-    p = saved(p.join(mixed, "gram"), "mixed")
-    some = p.groupBy("gram", "c").agg(F.min("n").alias("lo"), F.max("n").alias("hi"))
-    one, two = some.toDF("gram", "c", "lo", "hi"), some.toDF("gram", "d", "lo2", "hi2")
-    met = one.join(two, "gram").where("c < d").where((F.col("hi") * den >= F.col("lo2") * num) & (F.col("hi2") * den >= F.col("lo") * num)).select("gram", "c", "d")
-    left = met.join(p.select("gram", "c", F.col("node").alias("u"), F.col("n").alias("nu")), ["gram", "c"])
-    both = left.join(p.select("gram", F.col("c").alias("d"), F.col("node").alias("v"), F.col("n").alias("nv")), ["gram", "d"])
-    return both.where(_alike(num, den, "nu", "nv")).select("u", "v", "nu", "nv").distinct()
-
-
-def _verified(pairs: DataFrame, grams: DataFrame, num: int, den: int) -> DataFrame:
-    """The pairs (u, v) whose sets link: overlaps counted per fragment, summed per pair.
-
-    The n-grams of v look for themselves in u's set, so a leader with very many pairs costs
-    one row for each n-gram of theirs and no task holds them all.
-    """
-    a = pairs.join(grams.select(F.col("node").alias("v"), "gram"), "v")
-    found = a.join(grams.select(F.col("node").alias("u"), "gram"), ["u", "gram"], "left_semi")
-    fragment = F.pmod(F.shiftright("gram", 40), F.lit(FRAGMENTS))
-    partial = found.groupBy("u", "v", "nu", "nv", fragment.alias("fragment")).agg(F.count("*").alias("partial"))
-    total = partial.groupBy("u", "v", "nu", "nv").agg(F.sum("partial").alias("overlap"))
-    return total.where((num + den) * F.col("overlap") >= num * (F.col("nu") + F.col("nv"))).select("u", "v")
-
-
-def _linked(prefix: DataFrame, grams: DataFrame, num: int, den: int) -> DataFrame | None:
-    """(id, comp) of every node with a link."""
-    spark, links, group = prefix.sparkSession, None, None
-    for salt in range(ROUNDS + 1):
-        if salt == ROUNDS and group is None:  # no leader had a link: every node is its own group
-            group = spark.createDataFrame([], "id long, comp long")
-        pairs = _leaders(prefix, group, salt, num, den) if salt < ROUNDS else _others(prefix, group, num, den)
-        found = saved(_verified(saved(pairs, "pairs"), grams, num, den), "links")
-        release(spark)
-        if found.isEmpty():
-            continue
-        links = found if links is None else links.union(found)
-        group = saved(components(links), "groups")
-    return group
+    g = len(sets)
+    tokens = np.concatenate(sets)
+    row = np.repeat(np.arange(g), sizes)
+    order = np.argsort(tokens, kind="stable")
+    tokens, row = tokens[order], row[order]
+    new = np.concatenate(([True], tokens[1:] != tokens[:-1]))
+    gram = np.cumsum(new) - 1
+    shared = np.bincount(gram) > 1
+    keep = shared[gram]
+    gram, row = (np.cumsum(shared) - 1)[gram[keep]], row[keep]
+    both = np.zeros(g * g, np.float32)
+    df = np.bincount(gram) if len(gram) else np.zeros(0, np.int64)
+    first = np.cumsum(df) - df
+    # partial overlaps, fragment by fragment of the global order, summed per pair: frequent
+    # n-grams by a matrix product, the others pair by pair
+    for f in range(0, len(df), FRAGMENT):
+        part = np.arange(f, min(f + FRAGMENT, len(df)))
+        for d in np.unique(df[part]).tolist():
+            some = part[df[part] == d]
+            if d > max(8, g // 10):
+                break
+            i, j = np.triu_indices(d, 1)
+            for at in range(0, len(some), step := max(1, (1 << 20) // len(i))):
+                rows = row[first[some[at : at + step], None] + np.arange(d)]
+                np.add.at(both, (rows[:, i] * g + rows[:, j]).ravel(), 1)
+        often = part[df[part] > max(8, g // 10)]
+        for at in range(0, len(often), 2048):
+            some = often[at : at + 2048]
+            x = np.zeros((g, len(some)), np.float32)
+            n = df[some]
+            place = np.repeat(first[some] - (np.cumsum(n) - n), n) + np.arange(n.sum())
+            x[row[place], np.repeat(np.arange(len(some)), n)] = 1
+            both.reshape(g, g)[:] += np.triu(x @ x.T, 1)
+    both = both.reshape(g, g)
+    both = both + both.T
+    total = sizes[:, None] + sizes[None, :]
+    link = both.astype(np.int64) * (den + num) >= num * total
+    link &= (left[:, None] & right[None, :]) | (right[:, None] & left[None, :])
+    np.fill_diagonal(link, True)
+    label = np.full(g, -1)
+    for i in range(g):
+        if label[i] < 0:
+            seen = np.zeros(g, bool)
+            edge = np.zeros(g, bool)
+            edge[i] = seen[i] = True
+            while edge.any():
+                edge = link[edge].any(axis=0) & ~seen
+                seen |= edge
+            label[seen] = i
+    return label
+
+
+def _verify(num: int, den: int):
+    """Rows arrive sorted by (block, ti, tj); each such run is one task's matrix."""
+
+    def run(batches):
+        import numpy as np
+        import pyarrow as pa
+
+        def solve(rows):
+            rows.sort()
+            docs = np.array([r[0] for r in rows], np.int64)
+            sets = [np.frombuffer(r[3], np.uint64) for r in rows]
+            sizes = np.array([r[2] for r in rows], np.int64)
+            a, b = np.array([r[1] & 1 for r in rows], bool), np.array([r[1] & 2 for r in rows], bool)
+            label = _links(sets, sizes, a, b, num, den)
+            at = np.flatnonzero(label != np.arange(len(rows)))
+            return pa.record_batch([pa.array(docs[at]), pa.array(docs[label[at]])], ["u", "v"])
+
+        now, rows = None, []
+        for batch in batches:
+            for key, *row in zip(zip(*(batch.column(c).to_pylist() for c in ("block", "ti", "tj"))), *(batch.column(c).to_pylist() for c in ("doc_id", "side", "n", "set"))):
+                if key != now:
+                    if len(rows) > 1:
+                        yield solve(rows)
+                    now, rows = key, []
+                rows.append(tuple(row))
+        if len(rows) > 1:
+            yield solve(rows)
+        rows.clear()
+        trim()
+
+    return run
 
 
 def _texts(docs: DataFrame, some: DataFrame) -> DataFrame:
@@ -344,35 +359,38 @@ def jaccard_components(docs: DataFrame, k: int = 3, num: int = 90, den: int = 10
     release(spark)
     # the least id stands for all documents with its set
     class_of = made.where("kind = 2 and n > 0").groupBy("key", "key2").agg(F.min("doc").alias("m"))
-    member = made.where("kind = 2").select("doc", "n", "key", "key2").join(class_of, ["key", "key2"], "left").select("doc", "n", F.coalesce("m", "doc").alias("rep"), "key")
+    member = made.where("kind = 2").select("doc", "n", "key", "key2").join(class_of, ["key", "key2"], "left").select("doc", "n", F.coalesce("m", "doc").alias("rep"))
     member = saved(member, "member")
     by_slice = made.where("kind in (5, 6)").select("kind", "key", "at", "len", "low").repartition("key").sortWithinPartitions("key", "kind")
     alive = by_slice.mapInArrow(_survivors(num, den), "doc_id long")
     # a task's own representative of a set that has a smaller id elsewhere leads to that one
     alive = saved(alive.join(member, F.col("doc_id") == F.col("doc")).select(F.col("rep").alias("doc_id")).distinct(), "alive")
-    # one copy of each set, whatever number of rows has it
-    sets = _texts(docs, alive).mapInArrow(_blobs(k), "node long, n long, grams binary").where("n > 0")
-    sets = sets.groupBy("node").agg(F.first("n").alias("n"), F.first("grams").alias("grams"))
-    grams = saved(sets.mapInArrow(_explode, "node long, n long, gram long"), "grams")
+    grams = _texts(docs, alive).mapInArrow(_grams(k), "doc_id long, n long, gram long")
+    grams = saved(grams, "grams")
     often = grams.groupBy("gram").agg(F.count("*").alias("df")).where("df > 1")
     least = F.ceil(F.col("n") * num / den).cast("long")
     # n-grams of one set only come first in the order: they shorten what is left of the prefix
     shared = grams.join(often, "gram")
-    own = Window.partitionBy("node")
-    place = F.row_number().over(own.orderBy("df", "gram"))
-    alone = F.col("n") - F.count("*").over(own)
-    prefix = shared.select("node", "gram", (place + alone).alias("place"), least.alias("least"), "n").where("place <= n - least + 1")
-    prefix = saved(prefix.select("gram", "node", "n"), "prefix")
-    release(spark)
-    linked = _linked(prefix, grams, num, den)
+    # (rows that repeat an id and a size share a partition, which only makes the prefix longer)
+    place = F.row_number().over(Window.partitionBy("doc_id", "n").orderBy("df", "gram"))
+    alone = F.col("n") - F.count("*").over(Window.partitionBy("doc_id", "n"))
+    prefix = shared.select("doc_id", "gram", (place + alone).alias("place"), least.alias("least"), "n").where("place <= n - least + 1")
+    prefix = saved(prefix.select("doc_id", "gram"), "prefix")
+    star = prefix.groupBy("gram").agg(F.min("doc_id").alias("m"), F.count("*").alias("c")).where("c > 1")
+    block = components(prefix.join(star, "gram").select(F.col("doc_id").alias("u"), F.col("m").alias("v")))
+    inside = block.select("comp", F.col("id").alias("doc_id"))
+    size = inside.groupBy("comp").agg(F.count("*").alias("b")).where("b > 1")
+    inside = saved(inside.join(size, "comp").select("doc_id", F.xxhash64("comp").alias("block"), F.ceil(F.col("b") / TILE).cast("int").alias("tiles")), "blocks")
+    text = _texts(docs, inside)
+    sets = text.mapInArrow(_blobs(k), "doc_id long, block long, tiles int, n long, set binary")
+    t = F.pmod(F.xxhash64("doc_id"), F.col("tiles")).cast("int")
+    tiled = sets.withColumn("t", t).withColumn("o", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1)))
+    tiled = tiled.select("block", F.least("t", "o").alias("ti"), F.greatest("t", "o").alias("tj"), "doc_id", F.expr("if(t = o, 3, if(t < o, 1, 2))").alias("side"), "n", "set")
+    tiled = tiled.repartition("block", "ti", "tj").sortWithinPartitions("block", "ti", "tj")
+    linked = components(tiled.mapInArrow(_verify(num, den), "u long, v long"))
+    out = member.join(linked, member["rep"] == linked["id"], "left").select(F.col("doc").alias("doc_id"), F.col("n").alias("n_shingles"), F.coalesce("comp", "rep").alias("component_id"))
     lone = made.where("kind = 4").select(F.lit(None).cast("long"), "n", F.lit(None).cast("long"))
-    if linked is None:
-        return member.select(F.col("doc").alias("doc_id"), F.col("n").alias("n_shingles"), F.col("rep").alias("component_id")).union(lone)
-    reps = linked.join(class_of.select(F.col("key").alias("id"), "m"), "id")
-    least_of = reps.groupBy("comp").agg(F.min("m").alias("least"))
-    smallest = saved(linked.join(least_of, "comp").select("id", "least"), "least")
-    out = member.join(smallest, (member["key"] == smallest["id"]) & (F.col("n") > 0), "left")
-    return out.select(F.col("doc").alias("doc_id"), F.col("n").alias("n_shingles"), F.coalesce("least", "rep").alias("component_id")).union(lone)
+    return out.union(lone)
 
 
 def op8_jaccard_join(spark, sf_dir: str) -> DataFrame:
