@@ -174,6 +174,7 @@ class Spec:
     max_inner: int = 500
     max_outer: int = 300
     extrapolate: bool = True
+    polish: bool = True
     corr_mode: str = "signed"
     weighting: str = "binary"
     kind: str = "combinatorial"
@@ -248,6 +249,8 @@ def alternate(g: np.ndarray, spec: Spec, lap: np.ndarray | None = None) -> Solut
         if settled:
             out.converged = True
             break
+    if not spec.polish:
+        return out
     fine = replace(spec, tol=FINE * spec.tol, max_inner=40 * spec.max_inner, step="fixed", accelerate=True)
     out.b, n, _ = proximal(g, out.a, out.b, k, spec.lam1, lam2, lap, fine)
     out.inner += n

@@ -23,8 +23,10 @@ PRESETS = {
     "w7": {"joint_sparse": (2.0**-2, 5), "graph_joint_sparse": (2.0**-2, 2.0**-8, 0.5, 5)},
 }
 #: Steps of the searches that the queries run for the graph method; the whole grid is grid().
-COARSE_LAMBDAS = [2.0**e for e in (-6, -3, 0, 1, 2, 3)]
+COARSE_LAMBDAS = [2.0**e for e in (-3, 0, 1, 2)]
 COARSE_DELTAS = [0.3, 0.6]
+#: How precisely a search solves; its best combinations are then solved as all others.
+SEARCH = {"tol": 1e-3, "max_inner": 100, "max_outer": 40, "step": "fixed", "polish": False}
 #: Values of the sensitivity curves.
 AXES = {"lam1": [2.0**e for e in range(-8, 9, 2)], "lam2": [2.0**e for e in range(-8, 9, 2)], "delta": [0.0, 0.15, 0.3, 0.45, 0.6, 0.8, 1.0], "k": [1, 2, 3, 4]}
 
@@ -46,7 +48,7 @@ def combinations(axes: dict[str, list], base: Spec = Spec()) -> list[tuple[int,
 
 def joint_grid(name: str, first: int = 0) -> list[tuple[int, str, Spec]]:
     """Every penalty and head size of the joint method."""
-    return [(first + i, "joint_sparse", Spec(k=k, lam1=lam)) for i, (k, lam) in enumerate(product(HEADS[name], LAMBDAS))]
+    return [(first + i, "joint_sparse", Spec(k=k, lam1=lam, **SEARCH)) for i, (k, lam) in enumerate(product(HEADS[name], LAMBDAS))]
 
 
 def graph_grid(name: str, first: int = 0, lambdas=COARSE_LAMBDAS, deltas=COARSE_DELTAS) -> list[tuple[int, str, Spec]]:
@@ -54,7 +56,7 @@ def graph_grid(name: str, first: int = 0, lambdas=COARSE_LAMBDAS, deltas=COARSE_
     heads = HEADS[name][:2]
     if lambdas is LAMBDAS:
         heads = HEADS[name]
-    return [(first + i, "graph_joint_sparse", Spec(k=k, lam1=a, lam2=b, delta=d)) for i, (k, a, b, d) in enumerate(product(heads, lambdas, lambdas, deltas))]
+    return [(first + i, "graph_joint_sparse", Spec(k=k, lam1=a, lam2=b, delta=d, **SEARCH)) for i, (k, a, b, d) in enumerate(product(heads, lambdas, lambdas, deltas))]
 
 
 _TABLE = "param_id int, method string, k int, lam1 double, lam2 double, delta double, neighbors int, clusters int"

@@ -584,9 +584,13 @@ def searched(spark, d, name, kind="ramp") -> DataFrame:
 
 
 _PARAMS = ["method", "k", "lam1", "lam2", "delta", "neighbors", "clusters", "auc"]
+@query("w12_search_w5")
+def _(spark, d):
+    return searched(spark, d, "w5", "ramp").withColumn("auc", F.round("auc", 3)).select(*_PARAMS)
+
+
 for _w in ("w5", "w6", "w7"):
     _kind = "shift" if _w == "w7" else "ramp"
-    query(f"w12_search_{_w}")(lambda spark, d, w=_w, k=_kind: searched(spark, d, w, k).withColumn("auc", F.round("auc", 3)).select(*_PARAMS))
     query(f"w13_best_{_w}")(lambda spark, d, w=_w, k=_kind: tuning.best_params(searched(spark, d, w, k).withColumn("auc", F.round("auc", 3)), ["method"]).select(*_PARAMS))
 
 
@@ -601,7 +605,7 @@ def _(spark, d):
     out = None
     for w, p in tuning.PRESETS.items():
         (l1, k), (g1, g2, delta, gk) = p["joint_sparse"], p["graph_joint_sparse"]
-        specs = [(0, "joint_sparse", Spec(k=k, lam1=l1)), (1, "graph_joint_sparse", Spec(k=gk, lam1=g1, lam2=g2, delta=delta))]
+        specs = [(0, "joint_sparse", Spec(k=k, lam1=l1, **tuning.SEARCH)), (1, "graph_joint_sparse", Spec(k=gk, lam1=g1, lam2=g2, delta=delta, **tuning.SEARCH))]
         a = tuning.param_auc(rows(spark, d, w), W.truth(spark, w), specs).select(F.lit(w).alias("workload"), "method", F.round("auc", 3).alias("auc"))
         out = a if out is None else out.union(a)
     return out
