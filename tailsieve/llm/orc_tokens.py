@@ -139,10 +139,11 @@ def write_tokens(docs: DataFrame, path: str, bytes_in: float, tokenizer: str | N
 
     Files hold consecutive ranges of ids, rows are sorted inside, so stripe and row-group
     statistics and the Bloom filters let readers of few documents skip the rest. A null
-    text has the end id only; null ids come first; rows that repeat an id are all written.
+    text has the end id only; null ids come first; rows that repeat an
+    id are all written, in the order of their texts, so a task run again writes the same.
     """
     n = partitions(docs.sparkSession, bytes_in, 48e6)
-    ordered = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).repartitionByRange(n, "doc_id").sortWithinPartitions("doc_id")
+    ordered = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).repartitionByRange(n, "doc_id").sortWithinPartitions("doc_id", "text")
     made = ordered.mapInArrow(_encode(tokenizer or tokenizer_path(), end), "doc_id long, part int, start_in_part long, ids array<int>")
     made.write.option("compression", "zstd").option("orc.stripe.size", 16 << 20).option("orc.row.index.stride", 2000).option("orc.bloom.filter.columns", "doc_id").option("orc.bloom.filter.fpp", 0.01).orc(path)
 

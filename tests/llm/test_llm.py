@@ -646,7 +646,24 @@ def test_orc_prunes_stripes(spark):
     scan = plan.collectLeaves().head()
     read = int(scan.metrics().apply("numOutputRows").value())
     assert 0 < read <= 4096  # row groups of 2000 rows, read in batches
-    assert orc_tokens.read_tokens(spark, path).where("doc_id = 20001").count() == 0
+    absent = orc_tokens.read_tokens(spark, path).where("doc_id = 20001")  # inside the ranges of a row group, so only a Bloom filter can skip it
+    plan = absent._jdf.queryExecution().executedPlan()
+    assert absent.collect() == []
+    assert int(plan.collectLeaves().head().metrics().apply("numOutputRows").value()) == 0
+
+
+def test_orc_order_of_repeated_ids(spark):
+    """Rows of one id follow each other by text, null first, however they are dealt."""
+    rows = [(1, "b"), (None, "x"), (1, None), (0, "first row"), (1, "a longer text"), (1, "b"), (2, "last")]
+    from tailsieve.llm.common import scratch
+
+    got = []
+    for some in (rows, rows[::-1], R.sample(rows, len(rows))):
+        path = scratch(spark, "ties")
+        orc_tokens.write_tokens(spark.createDataFrame(some, "doc_id long, text string").repartition(3), path, 1e4)
+        got.append([tuple(r) for r in orc_tokens.token_index(spark, path).orderBy("start").collect()])
+    assert got[0] == got[1] == got[2] and [r[0] for r in got[0]] == [None, 0, 1, 1, 1, 1, 2]
+    assert [r[1] for r in got[0]] == [sum(r[2] for r in got[0][:i]) for i in range(len(rows))] and got[0][2][2] == 1
 
 
 def test_pipeline_stages(spark, docs):
