@@ -683,3 +683,60 @@ def test_pipeline_stages(spark, docs):
     codec = byte_bpe.Codec(byte_bpe.ranks_path(), byte_bpe.pattern())
     assert ids == {3 * i: codec.encode(t or "") for i, t in enumerate(TEXTS)}
     assert [n for n, _ in P.STAGES] == ["language_id", "near_copies", "repeated_passages", "mix_sources", "byte_bpe"]
+
+
+def test_pipeline_as_a_whole(spark, tmp_path):
+    """run() on a whole table with planted rows against the stages done by brute force, one after the other."""
+    import corpus_pipeline as P
+
+    own = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select(*P.COLUMNS).collect()
+    assert len({r.doc_id for r in own}) == len(own)
+    a, b, c = sorted((r for r in own if r.lang == "en"), key=lambda r: (-len(words(r.text)), r.doc_id))[:3]
+    copy = words(a.text)
+    copy[len(copy) // 2] = "changed"
+    planted = [a.text, " ".join(copy), " ".join(words(b.text)[:40] + words(c.text)[5:65]), None, "", "12 345"]
+    rows = [tuple(r) for r in own] + [(10**6 + i, t, None, "planted" if i % 2 else None, len(t or "")) for i, t in enumerate(planted)]
+    table = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
+    table.write.parquet(f"file://{tmp_path}/documents.parquet")
+
+    model = language_id.fit(table.select("doc_id", "text", "lang"))
+    lang, _, _, rejected = model.predict([r[1] or "" for r in rows])
+    left = sorted((r[0], r[1], r[2] or x, r[3]) for r, x, no in zip(rows, lang, rejected) if not no)
+    assert {10**6 + 3, 10**6 + 4, 10**6 + 5}.isdisjoint({r[0] for r in left})
+
+    def shingles(t):
+        w = ["".join(chr(ord(x) + 32) if "A" <= x <= "Z" else x for x in v) for v in words(t)]
+        return {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set()
+
+    sets, top = {r[0]: shingles(r[1]) for r in left}, {r[0]: r[0] for r in left}
+
+    def root(i):
+        while top[i] != i:
+            i = top[i]
+        return i
+
+    for i in sets:
+        for j in sets:
+            if i < j and sets[i] & sets[j] and 100 * len(sets[i] & sets[j]) >= 80 * len(sets[i] | sets[j]):
+                x, y = sorted((root(i), root(j)))
+                top[y] = x
+    left = [r for r in left if root(r[0]) == r[0]]
+    assert {10**6, 10**6 + 1}.isdisjoint({r[0] for r in left})
+
+    seen, cut = set(), []
+    for i, t, x, s in left:
+        w, gone = words(t), set()
+        for at in range(len(w) - 19):
+            k = tuple(w[at : at + 20])
+            if k in seen:
+                gone |= set(range(at, at + 20))
+            seen.add(k)
+        cut.append((i, " ".join(v for j, v in enumerate(w) if j not in gone) if gone else t, x, s))
+    changed = {r[0] for r, was in zip(cut, left) if r[1] != was[1]}
+    assert 10**6 + 2 in changed
+
+    mixed = mixing.mix(spark.createDataFrame([(*r, len(r[1])) for r in cut], "doc_id long, text string, lang string, source string, n_chars long"))
+    codec = byte_bpe.Codec(byte_bpe.ranks_path(), byte_bpe.pattern())
+    want = sorted((r.doc_id, tuple(codec.encode(r.text))) for r in mixed.select("doc_id", "text", "copies").collect() for _ in range(int(r.copies)))
+    got = sorted((r.doc_id, tuple(r.ids)) for r in P.run(spark, f"file://{tmp_path}").collect())
+    assert got == want and len(got) > len(cut) // 2
