@@ -11,6 +11,8 @@ are compacted to one. An index in a folder of its own outlives its session.
 
 from __future__ import annotations
 
+from contextlib import contextmanager
+
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -180,6 +182,18 @@ def _key():
     return F.when(F.col("salt") < 0, F.col("anchor")).otherwise(F.xxhash64("anchor", "salt"))
 
 
+@contextmanager
+def sorted_scans(spark: SparkSession):
+    """Within, plans take a bucket that is one file as sorted, as it was written; runs are then merged without another sort."""
+    name = "spark.sql.legacy.bucketedTableScan.outputOrdering"
+    before = spark.conf.get(name, "false")
+    spark.conf.set(name, "true")
+    try:
+        yield
+    finally:
+        spark.conf.set(name, before)
+
+
 class FingerprintIndex:
     """Runs of anchors of all batches so far, each a bucketed table in the shared folder.
 
@@ -282,13 +296,15 @@ class FingerprintIndex:
         name = self._sorted_run(found.select(_key().alias("key"), "anchor", "salt", "doc_id", "pos", "again"))
         release(self.spark)
         run = self.spark.table(name)
-        hit = saved(self.nominated(name), "hits")
+        with sorted_scans(self.spark):
+            hit = saved(self.nominated(name), "hits")
         every = hit.select("doc_id", "pos", "fresh").union(run.where("salt >= 0").select("doc_id", "pos", F.lit(True)))
         # further occurrences in the history of anchors that occur now: by their salted keys, against the sorted runs
         wanted = hit.where("again").select("anchor", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt")).select(F.xxhash64("anchor", "salt").alias("key"))
         for r in self.runs:
             every = every.union(self.spark.table(r).where("salt >= 0").join(wanted, "key", "left_semi").select("doc_id", "pos", F.lit(False)))
-        places = saved(every.groupBy("doc_id").agg(F.collect_set("pos").alias("pos"), F.max("fresh").alias("fresh")), "places")
+        with sorted_scans(self.spark):
+            places = saved(every.groupBy("doc_id").agg(F.collect_set("pos").alias("pos"), F.max("fresh").alias("fresh")), "places")
         release(self.spark)
         texts = docs.join(places.where("fresh"), "doc_id")
         if self.history is not None:

@@ -225,10 +225,11 @@ def test_runs_are_merged_without_a_shuffle(spark, docs):
     name = index._sorted_run(found.select(fingerprint_index._key().alias("key"), "anchor", "salt", "doc_id", "pos", "again"))
     spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
     try:
-        plan = index.nominated(name)._jdf.queryExecution().executedPlan().toString()
+        with fingerprint_index.sorted_scans(spark):
+            plan = index.nominated(name)._jdf.queryExecution().executedPlan().toString()
     finally:
         spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
-    assert plan.count("SortMergeJoin") == 2 and "Exchange" not in plan
+    assert plan.count("SortMergeJoin") == 2 and "Exchange" not in plan and "Sort [" not in plan
     index.close()
 
 
