@@ -294,7 +294,6 @@ class FingerprintIndex:
             docs = self.spark.read.schema("doc_id long, text string").parquet(path)
         found = docs.mapInArrow(_nominate(self.window, self.shingle), "anchor long, salt int, doc_id long, pos int, again boolean")
         name = self._sorted_run(found.select(_key().alias("key"), "anchor", "salt", "doc_id", "pos", "again"))
-        release(self.spark)
         run = self.spark.table(name)
         with sorted_scans(self.spark):
             hit = saved(self.nominated(name), "hits")
@@ -319,8 +318,9 @@ class FingerprintIndex:
         if self.root is not None:
             self._note()
         if len(self.runs) > self.most_runs:
+            release(self.spark)
             self.compact()
-        release(self.spark)
+            release(self.spark)
         return flagged
 
 
