@@ -174,7 +174,8 @@ def _strip(window: int):
     return run
 
 
-RUN = "key long, anchor long, salt int, doc_id long, pos int, again boolean"
+#: Columns of a run; the key of a first occurrence (salt -1) is the anchor itself, which is not stored again.
+RUN = "key long, salt int, doc_id long, pos int, again boolean"
 
 
 def _key():
@@ -278,11 +279,11 @@ class FingerprintIndex:
         run = self.spark.table(name)
         mine = run.where("salt < 0")
         n = F.count("*").over(Window.partitionBy("key"))
-        out = mine.withColumn("n", n).where("n > 1 or again").select("doc_id", "pos", F.lit(True).alias("fresh"), "anchor", F.lit(False).alias("again"))
+        out = mine.withColumn("n", n).where("n > 1 or again").select("doc_id", "pos", F.lit(True).alias("fresh"), F.col("key").alias("anchor"), F.lit(False).alias("again"))
         for r in self.runs:
             old = self.spark.table(r).where("salt < 0")
-            out = out.union(mine.join(old.select("key"), "key", "left_semi").select("doc_id", "pos", F.lit(True), "anchor", F.lit(False)))
-            out = out.union(old.join(mine.select("key"), "key", "left_semi").select("doc_id", "pos", F.lit(False), "anchor", "again"))
+            out = out.union(mine.join(old.select("key"), "key", "left_semi").select("doc_id", "pos", F.lit(True), "key", F.lit(False)))
+            out = out.union(old.join(mine.select("key"), "key", "left_semi").select("doc_id", "pos", F.lit(False), "key", "again"))
         return out
 
     def add_batch(self, docs: DataFrame) -> DataFrame:
@@ -293,7 +294,7 @@ class FingerprintIndex:
             self.texts.append(path)
             docs = self.spark.read.schema("doc_id long, text string").parquet(path)
         found = docs.mapInArrow(_nominate(self.window, self.shingle), "anchor long, salt int, doc_id long, pos int, again boolean")
-        name = self._sorted_run(found.select(_key().alias("key"), "anchor", "salt", "doc_id", "pos", "again"))
+        name = self._sorted_run(found.select(_key().alias("key"), "salt", "doc_id", "pos", "again"))
         run = self.spark.table(name)
         with sorted_scans(self.spark):
             hit = saved(self.nominated(name), "hits")

@@ -222,7 +222,7 @@ def test_runs_are_merged_without_a_shuffle(spark, docs):
     half = docs.select("doc_id", "text")
     index.add_batch(half.where("doc_id < 20"))
     found = half.where("doc_id >= 20").mapInArrow(fingerprint_index._nominate(20, 8), "anchor long, salt int, doc_id long, pos int, again boolean")
-    name = index._sorted_run(found.select(fingerprint_index._key().alias("key"), "anchor", "salt", "doc_id", "pos", "again"))
+    name = index._sorted_run(found.select(fingerprint_index._key().alias("key"), "salt", "doc_id", "pos", "again"))
     spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
     try:
         with fingerprint_index.sorted_scans(spark):
