@@ -54,6 +54,20 @@ def test_whole_tables(spark, duck, name, sql):
     assert rounded(got) == rounded(duck.execute(f"select {', '.join(out.columns)} from ({sql})").fetchall())
 
 
+@pytest.mark.parametrize("name", ["c03_roc", "c01_c02_rates"])
+def test_rates_round_ties_as_their_sql(spark, tmp_path, name):
+    """Shares of 23 letters in 40 and rates of 41 in 640 lie on ties of decimal text that binary scaling sees below."""
+    texts = [(i, "a" * 23 + "1" * 17 if i % 2 else "a" * (3 * (i // 8 % 40)) + "1" * 40) for i in range(1280)]
+    spark.createDataFrame([(i, t, "en", "x", len(t)) for i, t in texts], "doc_id long, text string, lang string, source string, n_chars long").write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([(i, i // 640, 0) for i, _ in texts], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    c = duckdb.connect()
+    for t in ("documents", "labels"):
+        c.execute(f"create view {t} as select * from read_parquet('{tmp_path}/{t}.parquet/*.parquet')")
+    out = registry.queries()[name](spark, str(tmp_path))
+    got = sorted(tuple(r) for r in out.collect())
+    assert got == sorted(c.execute(f"select {', '.join(out.columns)} from ({registry.oracle_sql()[name]})").fetchall())
+
+
 def test_every_oracle_has_its_query():
     assert set(registry.oracle_sql()) <= set(registry.queries())
 
