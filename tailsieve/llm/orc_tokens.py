@@ -29,6 +29,10 @@ PIECES = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 #: depends on their place or has marks, separators on which pattern engines differ.
 ODD = ("<|", "\u0130", "\u03a3", "\x1c", "\x1d", "\x1e", "\x1f")
 
+#: Words of characters below this one (Latin) are given to the model as they are: their lower case, normal form
+#: and classes are the same in every version of Unicode. All other words pass the library's own normaliser and pattern.
+BEYOND = "\u0250"
+
 
 class Encoder:
     """Ids of texts by the library. Words between which its merges never reach are encoded once and remembered.
@@ -40,9 +44,13 @@ class Encoder:
     def __init__(self, path: str):
         import numpy as np
         import regex
-        from tokenizers import Tokenizer
+        from tokenizers import Tokenizer, pre_tokenizers
 
         self.tok = Tokenizer.from_file(path)
+        # the same model without the search for pieces, for words that are in pieces and in lower case already
+        self.bare = Tokenizer.from_file(path)
+        self.bare.normalizer = None
+        self.bare.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.WhitespaceSplit(), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
         self.find = regex.compile(PIECES).findall
         self.joined = regex.compile(r"[.,](?<!\p{L}[.,])(?=\s)").search
         vocab = self.tok.get_vocab()
@@ -53,20 +61,23 @@ class Encoder:
 
     def learn(self, words: list[str]) -> None:
         """Encodes words side by side; a token with the end-of-word mark ends each piece of one."""
-        plain = [w for w in words if w.isalpha()]  # one piece each
-        for i in range(0, len(plain), 1000):
-            some = plain[i : i + 1000]
-            self._learn(some, " ".join(some), range(1, len(some) + 1))
-        mixed = [w for w in words if not w.isalpha()]
-        for i in range(0, len(mixed), 1000):
-            some = mixed[i : i + 1000]
-            pieces = [self.find(w) for w in some]
-            self._learn(some, " ".join([x for p in pieces for x in p]), list(accumulate(map(len, pieces))))
-
-    def _learn(self, words: list[str], text: str, upto) -> None:
+        new: dict[tuple[bool, bool], list[str]] = {}
+        for w in words:
+            new.setdefault((w.isascii() or max(w) < BEYOND, w.isalpha()), []).append(w)
+        for (common, plain), all_ in new.items():
+            tok = self.bare if common else self.tok
+            for i in range(0, len(all_), 1000):
+                some = all_[i : i + 1000]
+                if plain:  # one piece each
+                    self._learn(tok, some, " ".join(some), range(1, len(some) + 1))
+                else:
+                    pieces = [self.find(w) for w in some]
+                    self._learn(tok, some, " ".join([x for p in pieces for x in p]), list(accumulate(map(len, pieces))))
+
+    def _learn(self, tok, words: list[str], text: str, upto) -> None:
         import numpy as np
 
-        ids = np.array(self.tok.encode_batch_fast([text], add_special_tokens=False)[0].ids, np.uint32)
+        ids = np.array(tok.encode_batch_fast([text], add_special_tokens=False)[0].ids, np.uint32)
         ends = np.flatnonzero(self.last[ids]) + 1 if len(ids) else np.zeros(0, np.int64)
         if len(ends) != (upto[-1] if len(upto) else 0) or len(ends) and ends[-1] != len(ids):
             self.known.update((w, self.whole(w)) for w in words)
@@ -78,30 +89,70 @@ class Encoder:
     def whole(self, text: str) -> bytes:
         return array("I", self.tok.encode(text, add_special_tokens=False).ids).tobytes()
 
-    def words(self, text: str) -> list[str] | None:
-        """Stretches between white space, with a full stop or comma behind a letter set apart; None for odd texts."""
+    def plain(self, text: str) -> str | None:
+        """Lower-case text with a full stop or comma behind a letter set apart; None for odd texts."""
         if not is_normalized("NFC", text) or any(x in text for x in ODD):
             return None
         low = text.lower()
         if not self.joined(low):  # no other sign stands before a stop or comma at the end of a word
             low = low.replace(", ", " , ").replace(". ", " . ").replace(".\n", " .\n")
-        return low.split()
+        return low
 
-    def encode(self, texts: list[str]) -> list[bytes]:
-        """Little-endian 32-bit ids of each text."""
-        words = [self.words(x) for x in texts]
+    def _known(self, words: list[str]) -> list[bytes]:
+        """Ids of different words, remembered or learnt."""
         if len(self.known) > MEMORY:  # two generations: what is still in use moves on
             self.known, self.old = {}, self.known
         known, old = self.known, self.old
+        known[""] = b""  # before and behind white space at the borders of a text
+        values = list(map(known.get, words))
+        absent = [i for i, x in enumerate(values) if x is None]
         new = []
-        for w in set().union(*(w for w in words if w)) - known.keys():
-            if w in old:
-                known[w] = old[w]
-            else:
+        for i in absent:
+            w = words[i]
+            if (ids := old.get(w)) is None:
                 new.append(w)
+            else:
+                known[w] = ids
         self.learn(new)
-        get = known.__getitem__
-        return [b"".join(map(get, w)) if w is not None else self.whole(x) for w, x in zip(words, texts)]
+        for i in absent:
+            values[i] = known[words[i]]
+        return values
+
+    def flat(self, texts: list[str], end: list[int] = []):  # noqa: B006
+        """Ids of all texts in a row, each followed by the ids in end, and the number of ids up to each border of texts.
+
+        Words are numbered by Arrow, so Python sees each different word of these texts once.
+        """
+        import numpy as np
+        import pyarrow as pa
+        import pyarrow.compute as pc
+
+        low = [self.plain(x) for x in texts]
+        split = pc.utf8_split_whitespace(pa.array([x or "" for x in low], pa.large_string()))
+        borders = np.asarray(split.offsets).astype(np.int64)
+        words = split.flatten().dictionary_encode()
+        codes = words.indices.to_numpy()
+        values = self._known(words.dictionary.to_numpy(zero_copy_only=False).tolist())
+        # behind the words of a text: the ids of an odd text as one more word, then the end
+        odd = [i for i, x in enumerate(low) if x is None]
+        tail = np.full(len(texts), len(values))
+        stop = array("I", end).tobytes()
+        values.append(stop)
+        for i in odd:
+            tail[i] = len(values)
+            values.append(self.whole(texts[i]) + stop)
+        codes = np.insert(codes.astype(np.int64), borders[1:], tail)
+        borders += np.arange(len(borders))
+        size = np.fromiter(map(len, values), np.int64, len(values)) // 4
+        first, n = (np.cumsum(size) - size)[codes], size[codes]
+        upto = np.concatenate(([0], np.cumsum(n)))
+        at = np.repeat(first - upto[:-1], n) + np.arange(upto[-1])
+        return np.frombuffer(b"".join(values), np.uint32)[at], upto[borders]
+
+    def encode(self, texts: list[str]) -> list[bytes]:
+        """Little-endian 32-bit ids of each text."""
+        ids, upto = self.flat(texts)
+        return [ids[a:b].tobytes() for a, b in zip(upto[:-1].tolist(), upto[1:].tolist())]
 
 
 @lru_cache(1)
@@ -121,14 +172,11 @@ def _encode(path: str, end: int):
         from tailsieve.llm import orc_tokens
 
         enc = orc_tokens.encoder(path)
-        part, before, stop = TaskContext.get().partitionId(), 0, array("I", [end]).tobytes()
-        for batch in chunks(batches, most=2 << 20):
-            ids = enc.encode([x or "" for x in batch.column("text").to_pylist()])
-            n = np.array([len(x) // 4 + 1 for x in ids], np.int64)
-            flat = np.frombuffer(b"".join([y for x in ids for y in (x, stop)]), np.int32)
-            offsets = np.concatenate(([0], np.cumsum(n)))
-            out = pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(flat))
-            yield pa.record_batch([batch.column("doc_id"), pa.array(np.full(len(n), part, np.int32)), pa.array(before + offsets[:-1]), out], ["doc_id", "part", "start_in_part", "ids"])
+        part, before = TaskContext.get().partitionId(), 0
+        for batch in chunks(batches, most=8 << 20):
+            flat, offsets = enc.flat([x or "" for x in batch.column("text").to_pylist()], [end])
+            out = pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(flat.view(np.int32)))
+            yield pa.record_batch([batch.column("doc_id"), pa.array(np.full(batch.num_rows, part, np.int32)), pa.array(before + offsets[:-1]), out], ["doc_id", "part", "start_in_part", "ids"])
             before += int(offsets[-1])
 
     return run

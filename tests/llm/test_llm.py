@@ -517,6 +517,29 @@ def test_encoder_equals_library():
         assert enc.encode([s])[0] == enc.whole(s)
 
 
+def test_encoder_of_many_texts_equals_library(monkeypatch):
+    """All texts of a batch in one go, with the end ids, every white space, odd texts between others and words forgotten."""
+    enc = orc_tokens.Encoder(orc_tokens.tokenizer_path())
+    monkeypatch.setattr(orc_tokens, "MEMORY", 50)
+    spaces = [chr(c) for c in range(0x3001) if chr(c).isspace()]
+    pool = list("aZéÉŻǅÿ'sS.,!?\u0301İΣß²½9١漢😀ªȺɐд_-<|>") + spaces
+    for _ in range(40):
+        texts = ["".join(R.choice(pool) for _ in range(R.randint(0, 60))) for _ in range(20)] + ["", " ", "a<|b"]
+        R.shuffle(texts)
+        ids, upto = enc.flat(texts, [1, 7])
+        want = [enc.tok.encode(x, add_special_tokens=False).ids for x in texts]
+        assert [ids[a:b].tolist() for a, b in zip(upto, upto[1:])] == [x + [1, 7] for x in want]
+        assert enc.encode(texts) == [enc.whole(x) for x in texts]
+    assert enc.flat([])[1].tolist() == [0]
+
+
+def test_latin_words_skip_the_library_s_pattern():
+    enc = orc_tokens.Encoder(orc_tokens.tokenizer_path())
+    want = enc.whole("Señor O'Neil-x, naïve; été 12 words.")
+    enc.tok = None
+    assert enc.encode(["Señor O'Neil-x, naïve; été 12 words."]) == [want]
+
+
 def test_byte_bpe(docs, empty):
     from tailsieve import _tokenizer_assets as P
     import tiktoken
