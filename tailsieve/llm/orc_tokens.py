@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 from array import array
 from functools import lru_cache
 from itertools import accumulate
@@ -13,6 +14,8 @@ from pyspark.sql import functions as F
 from tailsieve.llm.common import chunks, documents, partitions, scratch
 
 END = 1
+#: Columns of the files; a range's length follows from end_in_part without its ids.
+ROWS = "doc_id long, part int, start_in_part long, end_in_part long, ids array<int>"
 #: Distinct words whose ids a Python worker remembers, in each of two generations.
 MEMORY = 350_000
 
@@ -29,9 +32,9 @@ PIECES = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 #: depends on their place or has marks, separators on which pattern engines differ.
 ODD = ("<|", "\u0130", "\u03a3", "\x1c", "\x1d", "\x1e", "\x1f")
 
-#: Words of characters below this one (Latin) are given to the model as they are: their lower case, normal form
-#: and classes are the same in every version of Unicode. All other words pass the library's own normaliser and pattern.
-BEYOND = "\u0250"
+#: Finds characters behind Latin. Words without any are given to the model as they are: their lower case, normal form and
+#: classes are the same in every version of Unicode. All other words pass the library's own normaliser and pattern.
+BEYOND = re.compile("[\u0250-\U0010ffff]").search
 
 
 class Encoder:
@@ -48,8 +51,7 @@ class Encoder:
 
         self.tok = Tokenizer.from_file(path)
         # the same model without the search for pieces, for words that are in pieces and in lower case already
-        self.bare = Tokenizer.from_file(path)
-        self.bare.normalizer = None
+        self.bare = Tokenizer(self.tok.model)
         self.bare.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.WhitespaceSplit(), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
         self.find = regex.compile(PIECES).findall
         self.joined = regex.compile(r"[.,](?<!\p{L}[.,])(?=\s)").search
@@ -61,18 +63,23 @@ class Encoder:
 
     def learn(self, words: list[str]) -> None:
         """Encodes words side by side; a token with the end-of-word mark ends each piece of one."""
-        new: dict[tuple[bool, bool], list[str]] = {}
-        for w in words:
-            new.setdefault((w.isascii() or max(w) < BEYOND, w.isalpha()), []).append(w)
-        for (common, plain), all_ in new.items():
-            tok = self.bare if common else self.tok
-            for i in range(0, len(all_), 1000):
-                some = all_[i : i + 1000]
-                if plain:  # one piece each
-                    self._learn(tok, some, " ".join(some), range(1, len(some) + 1))
-                else:
-                    pieces = [self.find(w) for w in some]
-                    self._learn(tok, some, " ".join([x for p in pieces for x in p]), list(accumulate(map(len, pieces))))
+        other: list[str] = []
+        if BEYOND("".join(words)):
+            other = [w for w in words if BEYOND(w)]
+            words = [w for w in words if not BEYOND(w)]
+        for tok, some in ((self.bare, words), (self.tok, other)):
+            self._learn_all(tok, some)
+
+    def _learn_all(self, tok, words: list[str]) -> None:
+        plain = [w for w in words if w.isalpha()]  # one piece each
+        for i in range(0, len(plain), 1000):
+            some = plain[i : i + 1000]
+            self._learn(tok, some, " ".join(some), range(1, len(some) + 1))
+        mixed = [w for w in words if not w.isalpha()]
+        for i in range(0, len(mixed), 1000):
+            some = mixed[i : i + 1000]
+            pieces = [self.find(w) for w in some]
+            self._learn(tok, some, " ".join([x for p in pieces for x in p]), list(accumulate(map(len, pieces))))
 
     def _learn(self, tok, words: list[str], text: str, upto) -> None:
         import numpy as np
@@ -176,14 +183,14 @@ def _encode(path: str, end: int):
         for batch in chunks(batches, most=8 << 20):
             flat, offsets = enc.flat([x or "" for x in batch.column("text").to_pylist()], [end])
             out = pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(flat.view(np.int32)))
-            yield pa.record_batch([batch.column("doc_id"), pa.array(np.full(batch.num_rows, part, np.int32)), pa.array(before + offsets[:-1]), out], ["doc_id", "part", "start_in_part", "ids"])
+            yield pa.record_batch([batch.column("doc_id"), pa.array(np.full(batch.num_rows, part, np.int32)), pa.array(before + offsets[:-1]), pa.array(before + offsets[1:]), out], ["doc_id", "part", "start_in_part", "end_in_part", "ids"])
             before += int(offsets[-1])
 
     return run
 
 
 def write_tokens(docs: DataFrame, path: str, bytes_in: float, tokenizer: str | None = None, end: int = END) -> None:
-    """Writes (doc_id, part, start_in_part, ids) of docs (doc_id, text) as ORC files in ascending doc_id order.
+    """Writes (doc_id, part, start_in_part, end_in_part, ids) of docs (doc_id, text) as ORC files in ascending doc_id order.
 
     Files hold consecutive ranges of ids, rows are sorted inside, so stripe and row-group
     statistics and the Bloom filters let readers of few documents skip the rest. A null
@@ -192,13 +199,13 @@ def write_tokens(docs: DataFrame, path: str, bytes_in: float, tokenizer: str | N
     """
     n = partitions(docs.sparkSession, bytes_in, 48e6)
     ordered = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).repartitionByRange(n, "doc_id").sortWithinPartitions("doc_id", "text")
-    made = ordered.mapInArrow(_encode(tokenizer or tokenizer_path(), end), "doc_id long, part int, start_in_part long, ids array<int>")
+    made = ordered.mapInArrow(_encode(tokenizer or tokenizer_path(), end), ROWS)
     made.write.option("compression", "zstd").option("orc.stripe.size", 16 << 20).option("orc.row.index.stride", 2000).option("orc.bloom.filter.columns", "doc_id").option("orc.bloom.filter.fpp", 0.01).orc(path)
 
 
 def read_tokens(spark: SparkSession, path: str) -> DataFrame:
     """The rows of write_tokens(); stripes are read in parallel, filters on doc_id prune by metadata."""
-    return spark.read.schema("doc_id long, part int, start_in_part long, ids array<int>").orc(path)
+    return spark.read.schema(ROWS).orc(path)
 
 
 def _digest(batches):
@@ -221,9 +228,9 @@ def token_index(spark: SparkSession, path: str) -> DataFrame:
 
     tokens = read_tokens(spark, path)
     # one row per file range; the running sum goes over ranges, never over documents
-    parts = tokens.groupBy("part").agg(F.max(F.col("start_in_part") + F.size("ids")).alias("held"))
+    parts = tokens.groupBy("part").agg(F.max("end_in_part").alias("held"))
     before = F.coalesce(F.sum("held").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    rows = tokens.mapInArrow(_digest, "doc_id long, part int, start_in_part long, n_tokens long, ids_crc32 long")
+    rows = tokens.drop("end_in_part").mapInArrow(_digest, "doc_id long, part int, start_in_part long, n_tokens long, ids_crc32 long")
     return rows.join(F.broadcast(parts.select("part", before.alias("base"))), "part").select("doc_id", (F.col("base") + F.col("start_in_part")).alias("start"), "n_tokens", "ids_crc32")
 
 

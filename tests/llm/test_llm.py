@@ -676,6 +676,15 @@ def test_orc_prunes_stripes(spark):
     assert int(plan.collectLeaves().head().metrics().apply("numOutputRows").value()) == 0
 
 
+def test_orc_ranges_are_summed_without_their_ids(spark, docs):
+    from tailsieve.llm.common import scratch
+
+    path = scratch(spark, "ranges")
+    orc_tokens.write_tokens(docs, path, 1e4)
+    assert "ReadSchema: struct<part:int,end_in_part:bigint>" in orc_tokens.token_index(spark, path)._jdf.queryExecution().executedPlan().toString()
+    assert all(r.end_in_part - r.start_in_part == len(r.ids) for r in orc_tokens.read_tokens(spark, path).collect())
+
+
 def test_orc_order_of_repeated_ids(spark):
     """Rows of one id follow each other by text, null first, however they are dealt."""
     rows = [(1, "b"), (None, "x"), (1, None), (0, "first row"), (1, "a longer text"), (1, "b"), (2, "last")]
